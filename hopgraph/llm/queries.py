@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from hopgraph.llm import tokenio
+from hopgraph.llm import packing, tokenio
 
 QUERIES = {
+    "op4_retrieval_packing": packing.op4_retrieval_packing,
     "op8_token_binary": tokenio.op8_token_binary,
 }
 
