@@ -1 +1 @@
-
+"""Operators over DataFrames that several methods share."""
