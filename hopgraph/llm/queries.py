@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from hopgraph.llm import packing, tokenio
+from hopgraph.llm import neardup, packing, tokenio
 
 QUERIES = {
     "op4_retrieval_packing": packing.op4_retrieval_packing,
+    "op5_minhash_neardup": neardup.op5_minhash_neardup,
     "op8_token_binary": tokenio.op8_token_binary,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op5_minhash_neardup": neardup.OP5_SQL,
+}
