@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from hopgraph.llm import neardup, packing, tokenio
+from hopgraph.llm import jpeg, langid, neardup, packing, tokenio
 
 QUERIES = {
+    "op2_jpeg_media": jpeg.op2_jpeg_media,
+    "op3_language_id": langid.op3_language_id,
     "op4_retrieval_packing": packing.op4_retrieval_packing,
     "op5_minhash_neardup": neardup.op5_minhash_neardup,
     "op8_token_binary": tokenio.op8_token_binary,
