@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-from hopgraph.llm import jpeg, langid, neardup, packing, tokenio
+from hopgraph.llm import jpeg, langid, linededup, neardup, packing, tokenio
 
 QUERIES = {
     "op2_jpeg_media": jpeg.op2_jpeg_media,
     "op3_language_id": langid.op3_language_id,
     "op4_retrieval_packing": packing.op4_retrieval_packing,
     "op5_minhash_neardup": neardup.op5_minhash_neardup,
+    "op6_line_windows": linededup.op6_line_windows,
     "op8_token_binary": tokenio.op8_token_binary,
 }
 
 ORACLES: dict[str, str] = {
     "op5_minhash_neardup": neardup.OP5_SQL,
+    "op6_line_windows": linededup.OP6_SQL,
 }
