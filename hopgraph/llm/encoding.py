@@ -9,7 +9,6 @@ from __future__ import annotations
 
 import os
 from array import array
-from itertools import filterfalse, islice
 
 import numpy as np
 
@@ -21,6 +20,38 @@ _PRINTABLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
 BYTE_CHARS = {b: 256 + k for k, b in enumerate(sorted(set(range(256)) - set(_PRINTABLE)))}
 
 
+class _Pieces(dict):
+    """Ids of pieces, worked out when first asked for; None for a piece whose cut isn't safe."""
+
+    def __init__(self, owner: PieceEncoder, lead: str):
+        super().__init__()
+        self.owner, self.lead = owner, lead  # lead: the space before the piece, or nothing
+
+    def _word(self, word: str) -> bytes:
+        """A run of letters, with its lead, is one word to the pre-tokenizer."""
+        seen = word if word.isascii() else word.encode().decode("latin-1").translate(BYTE_CHARS)
+        return array("I", [token.id for token in self.owner.model.tokenize("Ġ" + seen if self.lead else seen)]).tobytes()
+
+    def __missing__(self, piece: str) -> bytes | None:
+        if piece.isalpha():
+            ids = self._word(piece)
+        elif not piece or piece[0].isspace() or piece[-1].isspace():
+            ids = None
+        elif (mark := self.owner.marks.get(piece[-1])) is not None and (core := piece[:-1]).isalpha():
+            ids = self[core] + mark
+        elif "\n" in piece and None not in (parts := self._lines(piece)):
+            return self.owner.newline.join(parts)  # seldom seen again, so not remembered
+        else:
+            (ids,) = self.owner.plain([self.lead + piece])
+        self[piece] = ids
+        return ids
+
+    def _lines(self, piece: str) -> list[bytes | None]:
+        """A line feed between characters other than white space is a word of its own."""
+        first, *rest = piece.split("\n")
+        return [self[first], *map(self.owner.heads.__getitem__, rest)]
+
+
 class PieceEncoder:
     """Ids of texts as little-endian unsigned 32-bit integers."""
 
@@ -32,59 +63,31 @@ class PieceEncoder:
         self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
         self.model = self.tokenizer.model
         self.n_ids = self.tokenizer.get_vocab_size()
-        self.cache: dict[str, bytes | None] = {}
-        self.marks = dict(zip(".,;:!?", self._plain(list(".,;:!?")), strict=True))
         self.cache_pieces = cache_pieces
+        self.marks = dict(zip(".,;:!?", self.plain(list(".,;:!?")), strict=True))
+        (self.newline,) = self.plain(["\n"])
+        self.spaced, self.heads = _Pieces(self, " "), _Pieces(self, "")
 
-    def _plain(self, texts: list[str]) -> list[bytes]:
+    def plain(self, texts: list[str]) -> list[bytes]:
+        """The same ids without any memory."""
         found = self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)
         return [np.array(e.ids, dtype="<u4").tobytes() for e in found]
 
-    def _word(self, word: str) -> bytes:
-        """Ids of a space and a run of letters, which is one word to the pre-tokenizer."""
-        seen = "Ġ" + (word if word.isascii() else word.encode().decode("latin-1").translate(BYTE_CHARS))
-        return array("I", [token.id for token in self.model.tokenize(seen)]).tobytes()
-
-    def _learn(self, pieces: set[str]) -> None:
-        """Remember the ids of unseen pieces; a piece with white space at an end gets None."""
-        cache, word, other = self.cache, self._word, []
-        for piece in pieces:
-            if piece.isalpha():
-                cache[piece] = word(piece)
-            elif not piece or piece[0].isspace() or piece[-1].isspace():
-                cache[piece] = None
-            elif (mark := piece[-1]) in self.marks and (core := piece[:-1]).isalpha():
-                if (known := cache.get(core)) is None:
-                    known = cache[core] = word(core)
-                cache[piece] = known + self.marks[mark]
-            else:
-                other.append(piece)
-        cache.update(zip(other, self._plain([" " + p for p in other]), strict=True))
+    def _one(self, text: str) -> bytes:
+        head, *rest = text.split(" ")
+        if rest or head:
+            try:
+                return self.heads[head] + b"".join(map(self.spaced.__getitem__, rest))
+            except TypeError:  # None: a cut beside other white space would not be safe
+                pass
+        return self.plain([text])[0]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """One bytes object of ids for each text; an empty text has none."""
-        if len(self.cache) > self.cache_pieces:
-            self.cache.clear()
-        out: list[bytes] = []
-        for at in range(0, len(texts), 64):
-            some = texts[at : at + 64]
-            parts = [t.split(" ") for t in some]
-            unseen: set[str] = set()
-            for p in parts:
-                unseen.update(filterfalse(self.cache.__contains__, islice(p, 1, None)))
-            if unseen:
-                self._learn(unseen)
-            heads = self._plain([p[0] for p in parts])
-            get = self.cache.__getitem__
-            for text, p, head in zip(some, parts, heads, strict=True):
-                if len(p) > 1 and (not p[0] or p[0][-1].isspace()):
-                    out += self._plain([text])
-                    continue
-                try:
-                    out.append(head + b"".join(map(get, islice(p, 1, None))))
-                except TypeError:  # None: a cut beside other white space would not be safe
-                    out += self._plain([text])
-        return out
+        if len(self.spaced) + len(self.heads) > self.cache_pieces:
+            self.spaced.clear()
+            self.heads.clear()
+        return [self._one(t) for t in texts]
 
 
 _held: dict[str, PieceEncoder] = {}
