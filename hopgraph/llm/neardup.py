@@ -7,10 +7,14 @@ Bands of bins are bucket keys. Equal sets are one class before any bucket is for
 
 Within a bucket only stars are candidates: members against hubs, never all pairs. Links are confirmed on
 full sets. A bucket is settled once its members lie in one component; the others get more hubs each round
-(1, 4, 16, ...), until every two members are linked, in one component, too unlike in size, or compared. So no link
-between members of a bucket is lost, and the work grows with what is not settled.
+(4, 32, 256, ...), until every two members are in one component, ruled out or compared. So no link between
+members of a bucket is lost, and the work grows with what is not settled.
 
-With 48 bands of 8 bins, two sets of similarity 0.85 share no bucket with a probability of 2e-7.
+What rules a pair out is exact. A shingle that no other unsettled set holds cannot be shared, so a set's shared
+shingles, counted in 16 parts of the hash range, bound every intersection: no more than the sum of the parts'
+lesser counts. In a large group of near copies that have drifted apart, few pairs outlive this bound.
+
+With 32 bands of 6 bins, two sets of similarity 0.85 share no bucket with a probability of 3e-7.
 
 Defined cases: a null text has no word; a null id never is a component's id unless all its members have
 none; rows that repeat are members of one class; an empty table gives no row; extra columns are ignored.
@@ -33,6 +37,8 @@ from hopgraph.session import discard, stage
 
 #: Rows up to which the candidates' ids are sent to every executor; beyond, both sides are shuffled.
 BROADCAST_ROWS = 2_000_000
+#: Parts of the hash range in which shared shingles are counted.
+PARTS = 16
 
 
 def shingle_sets(texts: list[bytes], size: int) -> list[np.ndarray]:
@@ -92,7 +98,7 @@ def _set_key(shingles: np.ndarray) -> bytes:
 
 
 def signatures(docs: DataFrame, doc_id: str, text: str, shingle: int, bands: int, rows: int) -> DataFrame:
-    """row, doc_id, n_shingles, set_key, bands of every document; `row` numbers the rows of one run."""
+    """row, doc_id, text_hash, n_shingles, set_key, bands of every document; `row` numbers the rows of one run."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -103,12 +109,12 @@ def signatures(docs: DataFrame, doc_id: str, text: str, shingle: int, bands: int
                 batch = whole.slice(at, 256)
                 sets = shingle_sets([(t or "").encode() for t in batch.column(1).to_pylist()], shingle)
                 keys = [sign(s).view(np.int64) if s.size else None for s in sets]
-                out = [pa.array(np.arange(row, row + len(sets))), batch.column(0), pa.array([s.size for s in sets], pa.int64()), pa.array([_set_key(s) for s in sets], pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
+                out = [pa.array(np.arange(row, row + len(sets))), batch.column(0), batch.column(2), pa.array([s.size for s in sets], pa.int64()), pa.array([_set_key(s) for s in sets], pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
                 row += len(sets)
-                yield pa.RecordBatch.from_arrays(out, ["row", "doc_id", "n_shingles", "set_key", "bands"])
+                yield pa.RecordBatch.from_arrays(out, ["row", "doc_id", "text_hash", "n_shingles", "set_key", "bands"])
 
-    chosen = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return chosen.mapInArrow(run, "row long, doc_id long, n_shingles long, set_key binary, bands array<long>")
+    chosen = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("text_hash"))
+    return chosen.mapInArrow(run, "row long, doc_id long, text_hash long, n_shingles long, set_key binary, bands array<long>")
 
 
 def _candidate_sets(docs: DataFrame, doc_id: str, text: str, shingle: int, nodes: DataFrame) -> DataFrame:
@@ -148,8 +154,24 @@ def _compare(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.select("a", "b", "x", "y").mapInArrow(run, "a long, b long, linked boolean")
 
 
-def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", shingle: int = 5, percent: int = 85, bands: int = 48, rows: int = 8) -> DataFrame:
-    """One row a document: doc_id, n_shingles, component_id (the least id reachable over links), kept."""
+def _shared_profiles(sets: DataFrame, nodes: DataFrame) -> DataFrame:
+    """(node, s0 ... s15): how many shingles of a set another set in `nodes` holds too, by parts of the hash range."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for node, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                shingles = np.frombuffer(raw, np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(shingles.size, node)), pa.array(shingles)], ["node", "shingle"])
+
+    held = sets.join(nodes, "node", "left_semi").mapInArrow(run, "node long, shingle long")
+    several = held.groupBy("shingle").agg(F.count("*").alias("k")).where("k > 1").select("shingle")
+    part = F.shiftrightunsigned("shingle", 60)
+    return held.join(several, "shingle").groupBy("node").agg(*(F.count(F.when(part == k, 1)).alias(f"s{k}") for k in range(PARTS)))
+
+
+def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", shingle: int = 5, percent: int = 85, bands: int = 32, rows: int = 6) -> DataFrame:
+    """One row a document: doc_id, n_shingles, component_id (the least id reachable over links), kept, and
+    text_hash, by which rows of one id are told apart."""
     spark = docs.sparkSession
     signed = stage(signatures(docs, doc_id, text, shingle, bands, rows), "dup-signed")
     full = signed.where("n_shingles > 0")
@@ -169,18 +191,29 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     tested = stage(_compare(first, sets, percent), "dup-tested")
     member = member.drop("hub")
     labels = stage(star_components(tested.where("linked")), "dup-labels")
-    hubs_each = 1
+    profiles, hubs_each = None, 4
+    parts = [f"s{k}" for k in range(PARTS)]
+    reach = lambda most, n: most * (100 + percent) >= n * percent  # noqa: E731  whether so large an intersection would link
     while True:
-        named = member.join(labels, "node", "left").select("bucket", "node", "n", F.coalesce("label", "node").alias("label"))
-        open_buckets = named.groupBy("bucket").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("bucket")
+        named = member.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+        open_buckets = named.groupBy("bucket").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.min("n").alias("least_n")).where("low < high").select("bucket", "least_n")
         unsettled = stage(named.join(open_buckets, "bucket"), "dup-open")
         if unsettled.isEmpty():
             break
+        if profiles is None:
+            profiles = stage(_shared_profiles(sets, unsettled.select("node").distinct()), "dup-profiles")
+            # a set whose shared shingles reach no partner of the least fitting size has no link there
+            smallest = F.greatest("least_n", F.ceil(F.col("n") * percent / 100))
+            able = reach(sum(map(F.col, parts)), F.col("n") + smallest)
+            member = stage(unsettled.join(profiles, "node").where(able).drop("label", "least_n"), "dup-able")
+            discard(spark, unsettled)
+            continue
         group = unsettled.groupBy("bucket", "label").agg(F.count("*").alias("size"))
         ranked = unsettled.join(group, ["bucket", "label"]).withColumn("place", F.row_number().over(Window.partitionBy("bucket").orderBy("size", F.xxhash64("bucket", "node"))))
-        chosen = ranked.where(F.col("place") <= hubs_each).select("bucket", F.col("node").alias("hub"), F.col("n").alias("hub_n"), F.col("label").alias("hub_label"))
+        chosen = ranked.where(F.col("place") <= hubs_each).select("bucket", F.col("node").alias("hub"), F.col("n").alias("hub_n"), F.col("label").alias("hub_label"), *(F.col(c).alias(f"hub_{c}") for c in parts))
         chosen = stage(chosen, "dup-hubs")
-        star = unsettled.join(chosen, "bucket").where("label <> hub_label").where(alike)
+        common = sum((F.least(F.col(c), F.col(f"hub_{c}")) for c in parts), F.lit(0))
+        star = unsettled.join(chosen, "bucket").where((F.col("label") != F.col("hub_label")) & alike & reach(common, F.col("n") + F.col("hub_n")))
         edges = star.select(F.greatest("node", "hub").alias("a"), F.least("node", "hub").alias("b")).distinct()
         edges = edges.join(tested, ["a", "b"], "left_anti")
         more = stage(_compare(edges, sets, percent), "dup-tested")
@@ -194,20 +227,31 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
             fresh = merged.select(F.col("old").alias("node"), F.col("new").alias("label")).join(labels, "node", "left_anti")
             labels = stage(known.union(fresh), "dup-labels")
         tested = tested.union(more)
-        rest = stage(unsettled.join(chosen, (unsettled.bucket == chosen.bucket) & (unsettled.node == chosen.hub), "left_anti").select("bucket", "node", "n"), "dup-rest")
+        rest = unsettled.join(chosen.select("bucket", F.col("hub").alias("node")), ["bucket", "node"], "left_anti")
+        member = stage(rest.select("bucket", "node", "n", *parts), "dup-rest")
         discard(spark, unsettled, chosen)
-        member, hubs_each = rest, hubs_each * 4
+        hubs_each *= 8
     named = classes.join(labels, "node", "left").select("set_key", "least", F.coalesce("label", "node").alias("label"))
     least = named.groupBy("label").agg(F.min("least").alias("component_id"))
     of = named.join(least, "label").select("set_key", "component_id")
-    out = signed.select("doc_id", "n_shingles", "set_key").join(of, "set_key", "left")
+    out = signed.select("doc_id", "text_hash", "n_shingles", "set_key").join(of, "set_key", "left")
     component = F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
-    return out.select("doc_id", "n_shingles", component.alias("component_id")).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
+    return out.select("doc_id", "n_shingles", component.alias("component_id"), "text_hash").withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
 def op5_minhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Near duplicates among all documents, similarity 0.85 on five-word shingles."""
-    return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    found = near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    return found.select("doc_id", "n_shingles", "component_id", "kept")
+
+
+def drop_near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", **settings: int) -> DataFrame:
+    """`docs` without the documents that aren't the first of their group; rows that repeat one id and text stay
+    or go together."""
+    found = stage(near_duplicates(docs, doc_id, text, **settings), "dup-found")
+    gone = found.where("not kept").select(F.col("doc_id").alias("__id"), F.col("text_hash").alias("__hash")).distinct()
+    gone = F.broadcast(gone) if gone.count() <= BROADCAST_ROWS else gone
+    return docs.join(gone, docs[doc_id].eqNullSafe(F.col("__id")) & (F.xxhash64(docs[text]) == F.col("__hash")), "left_anti")
 
 
 OP5_SQL = r"""
