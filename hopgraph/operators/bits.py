@@ -80,7 +80,7 @@ def khop_tiles(packed: DataFrame, queries: DataFrame, k: int) -> DataFrame:
 
     packed: (pid, src_lo, src_hi, csr) as `layout.pack` makes them.
     """
-    ranges = packed.select("pid", "src_lo", "src_hi").distinct()
+    ranges = packed.select(F.col("pid").alias("part"), "src_lo", "src_hi").distinct()
 
     def walk(tiles: pd.DataFrame, frontier: pd.DataFrame) -> pd.DataFrame:
         parts = []
@@ -109,8 +109,8 @@ def khop_tiles(packed: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     out, visited = level, level.drop("depth")
     for depth in range(1, k + 1):
         # the frontier goes to the partition that owns the vertex; there are as many ranges as tile rows
-        owned = level.join(F.broadcast(ranges), F.col("v").between(F.col("src_lo"), F.col("src_hi"))).select("pid", "v", "lane", "mask").distinct()
-        come = arrays.groupBy("pid").cogroup(owned.groupBy("pid")).applyInPandas(walk, "v long, lane int, mask long")
+        owned = level.join(F.broadcast(ranges), F.col("v").between(F.col("src_lo"), F.col("src_hi"))).select("part", "v", "lane", "mask").distinct()
+        come = arrays.groupBy("pid").cogroup(owned.groupBy("part")).applyInPandas(walk, "v long, lane int, mask long")
         arrived = come.groupBy("v", "lane").agg(F.bit_or("mask").alias("mask")).join(visited.withColumnRenamed("mask", "old"), ["v", "lane"], "left")
         level = stage(arrived.withColumn("mask", F.expr("mask & ~coalesce(old, 0L)")).where("mask <> 0").select("v", "lane", "mask", F.lit(depth).alias("depth")), "tiles")
         out = out.union(level)

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -61,16 +63,26 @@ def consolidate(tiles: DataFrame, axis: str = "h", min_edges: int = 1) -> DataFr
 def pack(tiled: DataFrame, fmt: str = "csr", keys: tuple[str, ...] = ("pid", "trow", "tcol")) -> DataFrame:
     """One row a tile: its ranges and offsets, targets and weights as arrays over local ids.
 
-    CSR has an offset for each source from src_lo to src_hi; CSC the same for destinations. A tile is of a chosen size,
-    so one row holds it.
+    CSR has an offset for each source from src_lo to src_hi, and one more; CSC the same for destinations. A tile is of a
+    chosen size, so one task sorts it.
     """
     mine, other = ("src", "dst") if fmt == "csr" else ("dst", "src")
-    rows = tiled.groupBy(*keys).agg(F.array_sort(F.collect_list(F.struct(mine, other, "w"))).alias("e"), *(f(c).alias(f"{c}_{n}") for c in ("src", "dst") for f, n in ((F.min, "lo"), (F.max, "hi"))), F.count("*").alias("n_edges"))
-    degree = F.expr(f"map_from_entries(transform(array_distinct(transform(e, x -> x.{mine})), v -> struct(v, size(filter(e, x -> x.{mine} = v)))))")
-    offsets = F.expr(f"aggregate(sequence({mine}_lo, {mine}_hi), array(0), (acc, v) -> concat(acc, array(element_at(acc, -1) + coalesce(try_element_at(__d, v), 0))))")
-    arrays = rows.withColumn("__d", degree).withColumn("offsets", offsets)
-    made = F.struct("offsets", F.transform("e", lambda x: x[other]).alias("targets"), F.transform("e", lambda x: x["w"]).alias("weights"))
-    return arrays.select(*keys, "src_lo", "src_hi", "dst_lo", "dst_hi", "n_edges", made.alias(fmt))
+
+    def build(table: pa.Table) -> pa.Table:
+        a, b = table[mine].to_numpy(), table[other].to_numpy()
+        order = np.lexsort((b, a))
+        a, b, w = a[order], b[order], table["w"].to_numpy()[order]
+        offsets = np.searchsorted(a, np.arange(a[0], a[-1] + 2))
+        spans = {f"{mine}_lo": a[0], f"{mine}_hi": a[-1], f"{other}_lo": b.min(), f"{other}_hi": b.max()}
+        row = {k: pa.array([table[k][0].as_py()], pa.int32()) for k in keys}
+        row |= {k: pa.array([int(spans[k])], pa.int64()) for k in ("src_lo", "src_hi", "dst_lo", "dst_hi")}
+        row["n_edges"] = pa.array([a.size], pa.int64())
+        row |= {k: pa.array([v.tolist()], pa.list_(t)) for k, v, t in (("offsets", offsets, pa.int32()), ("targets", b, pa.int64()), ("weights", w, pa.int64()))}
+        return pa.table(row)
+
+    schema = ", ".join(f"{k} int" for k in keys) + ", src_lo long, src_hi long, dst_lo long, dst_hi long, n_edges long, offsets array<int>, targets array<long>, weights array<long>"
+    rows = tiled.select(*(F.col(k).cast("int").alias(k) for k in keys), "src", "dst", "w").groupBy(*keys).applyInArrow(build, schema)
+    return rows.select(*keys, "src_lo", "src_hi", "dst_lo", "dst_hi", "n_edges", F.struct("offsets", "targets", "weights").alias(fmt))
 
 
 def unpack(packed: DataFrame, fmt: str = "csr") -> DataFrame:

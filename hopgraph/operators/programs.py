@@ -163,7 +163,9 @@ def run_program(graph: PropertyGraph, seeds: DataFrame, program: PartitionProgra
         messages.append(n)
         rows = inbox if state is None else state.union(inbox)
 
-        def work(key: tuple, own: pd.DataFrame, rows: pd.DataFrame, number: int = supersteps) -> pd.DataFrame:
+        number = supersteps
+
+        def work(key: tuple, own: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
             told = rows[rows["kind"] == 1]
             if not len(told):
                 return pd.DataFrame({"kind": [], "tid": [], "v": [], "value": []}).astype("int64")

@@ -347,7 +347,8 @@ def influence(spark, sf):
 def neighborhood_agg(spark, sf):
     found = _khop(spark, sf, 2)
     parts = graphs.table(spark, sf, "part").select("p_partkey", F.col("p_brand").alias("brand"), "p_retailprice")
-    return analytics.neighborhood_agg(found, parts, "p_partkey", ["brand"], [F.count("*").alias("n"), F.round(F.avg("p_retailprice"), 4).alias("avg_price")])
+    cents = F.sum(F.round(F.col("p_retailprice") * 100).cast("long"))
+    return analytics.neighborhood_agg(found, parts, "p_partkey", ["brand"], [F.count("*").alias("n"), cents.alias("price_cents")])
 
 
 @query
