@@ -2,7 +2,7 @@
 
 A text is cut into units that keep their ends: lines, and, within a line of more than `wrap_words` words (crawled
 text often has a whole paragraph on one line), sentences. Units that aren't blank are numbered; each three
-in a row are a window, hashed to 96 bits. A window found more than once in the corpus stays where it is first,
+in a row are a window, hashed to 128 bits. A window found more than once in the corpus stays where it is first,
 in the order of document id, text hash and place; all its later places are removed: the covered units of a
 document are merged, and what remains is put together again, unit by unit.
 
@@ -15,52 +15,93 @@ table gives no row; extra columns pass through the operator unchanged.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+import re
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hopgraph.session import stage
+
+#: Documents with removals up to which their places are sent to every executor; beyond, both sides are shuffled.
+BROADCAST_ROWS = 500_000
+
+_SENTENCE = re.compile(r"(?<=[.!?] )")
 
-def units(text: Column, wrap_words: int = 40) -> Column:
+
+def units(text: str, wrap_words: int) -> list[str]:
     """The units of a text, whose concatenation is the text."""
-    lines = F.split(F.coalesce(text, F.lit("")), r"(?<=\n)")
-    return F.flatten(F.transform(lines, lambda x: F.when(F.length(x) - F.length(F.replace(x, F.lit(" "), F.lit(""))) > wrap_words, F.split(x, r"(?<=[.!?] )")).otherwise(F.array(x))))
+    lines = text.split("\n")
+    out: list[str] = []
+    for line in [x + "\n" for x in lines[:-1]] + lines[-1:]:
+        if line.count(" ") > wrap_words:
+            out += _SENTENCE.split(line)
+        else:
+            out.append(line)
+    return out
+
 
+def solid_units(parts: list[str]) -> tuple[list[int], list[str]]:
+    """Places and contents of the units that aren't blank."""
+    bare = [x.replace("\n", " ").strip(" ") for x in parts]
+    places = [i for i, x in enumerate(bare) if x]
+    return places, [bare[i] for i in places]
 
-def _solid(parts: Column) -> Column:
-    """(place, words) of the units that aren't blank, without white space around."""
-    placed = F.transform(parts, lambda x, i: F.struct(i.alias("place"), F.trim(F.replace(x, F.lit("\n"), F.lit(" "))).alias("words")))
-    return F.filter(placed, lambda x: x["words"] != "")
 
+def window_hashes(bare: list[str]) -> np.ndarray:
+    """128 bits, as two integers, for each three units in a row."""
+    import xxhash
 
-def _windows(solid: Column) -> Column:
-    """(place number, hash, second hash) of each three units in a row."""
-    last = F.size(solid) - 3
-    three = lambda k: [solid[k]["words"], solid[k + 1]["words"], solid[k + 2]["words"]]
-    made = F.transform(F.sequence(F.lit(0), last), lambda k: F.struct(k.alias("k"), F.xxhash64(*three(k)).alias("h"), F.hash(*three(k)).alias("g")))
-    return F.when(last >= 0, made).otherwise(F.array().cast("array<struct<k:int,h:bigint,g:int>>"))
+    raw = b"".join(xxhash.xxh3_128_digest("\n".join(three)) for three in zip(bare, bare[1:], bare[2:]))  # noqa: B905
+    return np.frombuffer(raw, dtype=">i8").astype(np.int64).reshape(-1, 2)
 
 
 def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", wrap_words: int = 40, out: str = "clean_text") -> DataFrame:
     """`docs` with its columns, and `out`, n_units, n_removed."""
-    keyed = docs.select(F.col(doc_id).alias("d"), F.xxhash64(text).alias("t"), F.col(text).alias("x"))
-    solid = keyed.select("d", "t", _solid(units(F.col("x"), wrap_words)).alias("solid")).where(F.size("solid") >= 3)
-    found = solid.select("d", "t", F.explode(_windows(F.col("solid"))).alias("w")).select("d", "t", "w.k", "w.h", "w.g")
-    place = F.struct(F.col("d"), F.col("t"), F.col("k"))
+
+    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for at in range(0, whole.num_rows, 256):
+                batch = whole.slice(at, 256)
+                hashes = [window_hashes(solid_units(units(t or "", wrap_words))[1]) for t in batch.column(2).to_pylist()]
+                counts = np.array([len(h) for h in hashes])
+                if not counts.sum():
+                    continue
+                rows = pa.array(np.repeat(np.arange(len(hashes)), counts))
+                k = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
+                both = np.concatenate(hashes)
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(k.astype(np.int32)), pa.array(both[:, 0]), pa.array(both[:, 1])], ["d", "t", "k", "h", "g"])
+
+    keyed = docs.select(F.col(doc_id).cast("long").alias("d"), F.xxhash64(text).alias("t"), F.col(text).alias("x"))
+    found = keyed.mapInArrow(find, "d long, t long, k int, h long, g long")
+    place = F.struct("d", "t", "k")
     first = found.groupBy("h", "g").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").select("h", "g", "first")
     later = found.join(first, ["h", "g"]).where(~place.eqNullSafe(F.col("first")))
-    removals = later.groupBy("d", "t").agg(F.collect_set("k").alias("removed"))
-    removals = removals.select(F.col("d").alias("__d"), F.col("t").alias("__t"), F.col("removed").alias("__removed"))
-
-    joined = docs.join(removals, docs[doc_id].eqNullSafe(F.col("__d")) & (F.xxhash64(docs[text]) == F.col("__t")), "left").drop("__d", "__t")
-    parts = units(F.col(text), wrap_words)
-    solid_now = _solid(parts)
-    # merge the covered places of all removed windows, then keep the units whose place isn't among them
-    covered = F.array_distinct(F.flatten(F.transform(F.col("__removed"), lambda k: F.transform(F.sequence(F.lit(0), F.lit(2)), lambda j: F.col("__solid")[k + j]["place"]))))
-    kept = F.concat_ws("", F.filter(F.transform(F.col("__parts"), lambda x, i: F.when(~F.array_contains(F.col("__gone"), i), x)), lambda x: x.isNotNull()))
-    held = joined.withColumn("__parts", parts).withColumn("__solid", solid_now)
-    held = held.withColumn("__gone", F.when(F.col("__removed").isNotNull(), covered))
-    clean = F.when(F.col("__removed").isNull(), F.col(text)).otherwise(kept)
-    result = held.withColumn(out, clean).withColumn("n_units", F.size("__solid")).withColumn("n_removed", F.coalesce(F.size("__gone"), F.lit(0)))
-    return result.drop("__removed", "__parts", "__solid", "__gone")
+    removals = later.groupBy("d", "t").agg(F.collect_set("k").alias("__windows"))  # no more than a text has units
+    removals = stage(removals.select(F.col("d").alias("__d"), F.col("t").alias("__t"), "__windows"), "line-removals")
+    few = F.broadcast(removals) if removals.count() <= BROADCAST_ROWS else removals
+    same = docs[doc_id].cast("long").eqNullSafe(F.col("__d")) & (F.xxhash64(docs[text]) == F.col("__t"))
+    joined = docs.join(few, same, "left").select(*(docs[c] for c in docs.columns), F.col("__windows"))
+    at_text = docs.columns.index(text)
+
+    def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for at in range(0, whole.num_rows, 256):
+                batch = whole.slice(at, 256)
+                clean, n, gone = [], [], []
+                for t, windows in zip(batch.column(at_text).to_pylist(), batch.column(batch.num_columns - 1).to_pylist(), strict=True):
+                    parts = units(t or "", wrap_words)
+                    places = solid_units(parts)[0]
+                    # the covered places of all removed windows, merged
+                    covered = {places[k + j] for k in windows or () for j in range(3)}
+                    clean.append("".join(x for i, x in enumerate(parts) if i not in covered) if covered else t)
+                    n.append(len(places))
+                    gone.append(len(covered))
+                yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(clean, pa.string()), pa.array(n, pa.int64()), pa.array(gone, pa.int64())], [*batch.schema.names[:-1], out, "n_units", "n_removed"])
+
+    return joined.mapInArrow(remove, docs.select(docs.columns).schema.add(out, "string").add("n_units", "long").add("n_removed", "long"))
 
 
 def op6_line_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
