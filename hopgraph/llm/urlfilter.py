@@ -16,6 +16,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hopgraph.session import stage
+
 # The rules of the production query, as (verdict, host, path).
 RULES = (("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "example.com", "/de/"), ("allow", "org", "/fr/"))
 
@@ -81,7 +83,7 @@ def train(spark: SparkSession, labelled: list[tuple[str, int]] = LABELLED, size:
         return F.transform(F.col("dots"), change)
 
     start = F.array_repeat(F.lit(0.0), m)
-    solved = packed.withColumn("dots", dot).select("rows", F.aggregate(F.sequence(F.lit(1), F.lit(steps)), start, step).alias("alpha"))
+    solved = stage(packed.withColumn("dots", dot), "url-dots").select("rows", F.aggregate(F.sequence(F.lit(1), F.lit(steps)), start, step).alias("alpha"))
     each = solved.select(F.posexplode("alpha").alias("i", "alpha"), "rows").select("alpha", F.element_at("rows", F.col("i") + 1)["x"].alias("x"))
     spread = each.select(F.explode("x").alias("bucket"), (F.col("alpha") / F.sqrt(F.size("x").cast("double"))).alias("w"))
     weights = [0.0] * (size + 1)
