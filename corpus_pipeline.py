@@ -20,8 +20,10 @@ LEAST_SCORE = 0.5
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language is sure; `und` ones go."""
-    judged = langid.language_of(docs, [F.col(c) for c in docs.columns])
-    return judged.where((F.col("lang_pred") != langid.UNKNOWN) & (F.col("score") >= LEAST_SCORE)).select(docs.columns)
+    keep = [F.col(c).alias(f"__{i}") for i, c in enumerate(docs.columns)]  # whatever names the documents have
+    judged = langid.language_of(docs, keep)
+    sure = judged.where((F.col("lang_pred") != langid.UNKNOWN) & (F.col("score") >= LEAST_SCORE))
+    return sure.select(*(F.col(f"__{i}").alias(c) for i, c in enumerate(docs.columns)))
 
 
 def remove_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

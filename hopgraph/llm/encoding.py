@@ -13,7 +13,7 @@ from array import array
 import numpy as np
 
 #: Pieces that a worker remembers; some 200 bytes each. Beyond it the memory starts anew.
-CACHE_PIECES = 1_000_000
+CACHE_PIECES = 700_000
 
 #: The public byte alphabet of byte-level BPE: printable bytes stand for themselves, others from U+0100 on.
 _PRINTABLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
@@ -100,6 +100,13 @@ def encoder(path: str) -> PieceEncoder:
     return _held[path]
 
 
+def forget() -> None:
+    """Give back what this worker process remembers, before work that needs the memory."""
+    for held in _held.values():
+        held.spaced.clear()
+        held.heads.clear()
+
+
 def default_tokenizer() -> str:
     """The byte-level BPE file that the queries use; every operator takes another path too."""
     from hopgraph import _tokenizer_assets

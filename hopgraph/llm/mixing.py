@@ -101,14 +101,14 @@ def realise(docs: DataFrame, doc_id: str = "doc_id", source: str = "source", tex
     totals = light.groupBy("source").agg(F.sum("mix_tokens").alias("tokens"), F.count("*").alias("n"))
     planned = plan(totals.select("source", "tokens"), passes, block_tokens, **target)
     ranges = totals.select(F.col("source").alias("s"), F.greatest(F.ceil(F.col("n") / rows_per_range), F.lit(1)).cast("int").alias("n_ranges"))
-    sources = planned.join(ranges, planned.source.eqNullSafe(ranges.s)).select(F.col("source").alias("__s"), F.col("tokens").alias("__total"), F.col("budget").alias("__budget"), F.col("n_blocks").alias("__blocks"), "n_ranges")
+    sources = planned.join(ranges, planned.source.eqNullSafe(ranges.s)).select(F.col("source").alias("__s"), F.col("tokens").alias("__total"), F.col("budget").alias("__budget"), F.col("n_blocks").alias("__blocks"), F.col("n_ranges").alias("__ranges"))
     # one row a source: a table of settings, as long as the list of sources
     joined = own.join(F.broadcast(sources), own[source].eqNullSafe(F.col("__s")))
     most = F.greatest(F.ceil(F.col("__budget") / F.col("__total")).cast("int"), F.lit(1))
     taken = joined.withColumn("mix_pass", F.explode(F.sequence(F.lit(0), most - 1)))
     key = _order(seed, F.col("mix_pass"), F.col(doc_id), F.md5(F.coalesce(F.col(text), F.lit(""))))
     keyed = taken.withColumn("__key", key)
-    span = F.floor(F.conv(F.substring("__key", 1, 7), 16, 10).cast("long") * F.col("n_ranges") / F.lit(1 << 28)).cast("int")
+    span = F.floor(F.conv(F.substring("__key", 1, 7), 16, 10).cast("long") * F.col("__ranges") / F.lit(1 << 28)).cast("int")
     placed = keyed.withColumn("__range", span)
     group = ["__s", "mix_pass", "__range"]
     sums = placed.groupBy(*group).agg(F.sum("mix_tokens").alias("here"))
@@ -120,7 +120,7 @@ def realise(docs: DataFrame, doc_id: str = "doc_id", source: str = "source", tex
     begun = placed.join(before, same).withColumn("__at", at).where("__at < __budget")
     block = F.floor(F.col("__at").cast("decimal(38,0)") * F.col("__blocks") / F.col("__budget")).cast("long")
     done = begun.withColumn("mix_block", block).withColumn("mix_order", _order(seed + "/block", F.col("__key")))
-    return done.drop("__s", "__total", "__budget", "__blocks", "n_ranges", "__key", "__range", "__bs", "__bp", "__br", "__before", "__at")
+    return done.drop("__s", "__total", "__budget", "__blocks", "__ranges", "__key", "__range", "__bs", "__bp", "__br", "__before", "__at")
 
 
 #: The production target: half of the way from the natural entropy to that of equal weights.

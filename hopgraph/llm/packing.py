@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hopgraph.llm.encoding import default_tokenizer, encoder
+from hopgraph.llm.encoding import default_tokenizer, encoder, forget
 from hopgraph.session import stage
 
 K1, B = 1.2, 0.75
@@ -166,7 +166,7 @@ def pack_pieces(pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, w
     return sequences
 
 
-def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", tokenizer: str | None = None, window: int = 1024, end_id: int = 0, shard_tokens: int = 3_000_000, neighbours: int = 64, terms: int = 24) -> DataFrame:
+def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", tokenizer: str | None = None, window: int = 1024, end_id: int = 0, shard_tokens: int = 1_500_000, neighbours: int = 64, terms: int = 24) -> DataFrame:
     """One row a piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
     `window` is a power of two. A shard holds about `shard_tokens` tokens, so a task's memory doesn't grow
@@ -203,6 +203,7 @@ def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     pieces = encoded.where("not counted").select("doc_id", "ids").mapInArrow(cut, "shard long, doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids binary")
 
     def fill(shard: pa.Table) -> pa.Table:
+        forget()
         rows = list(zip(*(shard[c].to_pylist() for c in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "ids")), strict=True))
         rows.sort(key=lambda r: (r[0] is not None, r[0] or 0, r[4], r[1], r[3] or 0, r[5] or b""))
         sequence_id = shard["shard"][0].as_py() << 32
