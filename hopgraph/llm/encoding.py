@@ -9,31 +9,38 @@ from __future__ import annotations
 
 import os
 from array import array
+from codecs import charmap_decode
 
 import numpy as np
+import pyarrow as pa
 
-#: Pieces that a worker remembers; some 200 bytes each. Beyond it the memory starts anew.
-CACHE_PIECES = 1_000_000
+#: Pieces that a worker remembers; some 200 bytes each. They are held in two generations: when the younger has
+#: half of them it becomes the older, whose pieces come back when asked for again and else are forgotten with it.
+CACHE_PIECES = 700_000
 
 #: The public byte alphabet of byte-level BPE: printable bytes stand for themselves, others from U+0100 on.
 _PRINTABLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
 BYTE_CHARS = {b: 256 + k for k, b in enumerate(sorted(set(range(256)) - set(_PRINTABLE)))}
+_CHARMAP = "".join(chr(BYTE_CHARS.get(b, b)) for b in range(256))
 
 
 class _Pieces(dict):
     """Ids of pieces, worked out when first asked for; None for a piece whose cut isn't safe."""
 
-    def __init__(self, owner: PieceEncoder, lead: str):
+    def __init__(self, owner: PieceEncoder, lead: str, older: dict | None = None):
         super().__init__()
         self.owner, self.lead = owner, lead  # lead: the space before the piece, or nothing
+        self.older = older or {}
 
     def _word(self, word: str) -> bytes:
         """A run of letters, with its lead, is one word to the pre-tokenizer."""
-        seen = word if word.isascii() else word.encode().decode("latin-1").translate(BYTE_CHARS)
+        seen = word if word.isascii() else charmap_decode(word.encode(), "strict", _CHARMAP)[0]
         return array("I", [token.id for token in self.owner.model.tokenize("Ġ" + seen if self.lead else seen)]).tobytes()
 
     def __missing__(self, piece: str) -> bytes | None:
-        if piece.isalpha():
+        if piece in self.older:
+            ids = dict.__getitem__(self.older, piece)
+        elif piece.isalpha():
             ids = self._word(piece)
         elif not piece or piece[0].isspace() or piece[-1].isspace():
             ids = None
@@ -62,6 +69,7 @@ class PieceEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
         self.model = self.tokenizer.model
+        self.model._resize_cache(0)  # this class remembers; the model's own memory of pieces would only cost time
         self.n_ids = self.tokenizer.get_vocab_size()
         self.cache_pieces = cache_pieces
         self.marks = dict(zip(".,;:!?", self.plain(list(".,;:!?")), strict=True))
@@ -84,10 +92,20 @@ class PieceEncoder:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """One bytes object of ids for each text; an empty text has none."""
-        if len(self.spaced) + len(self.heads) > self.cache_pieces:
-            self.spaced.clear()
-            self.heads.clear()
-        return [self._one(t) for t in texts]
+        out = []
+        for text in texts:
+            if len(self.spaced) + len(self.heads) > self.cache_pieces // 2:
+                self._age()
+            out.append(self._one(text))
+        return out
+
+    def _age(self) -> None:
+        self.spaced.older = self.heads.older = {}
+        self.spaced, self.heads = _Pieces(self, " ", self.spaced), _Pieces(self, "", self.heads)
+
+    def forget(self) -> None:
+        """Give the remembered pieces' memory back."""
+        self.spaced, self.heads = _Pieces(self, " "), _Pieces(self, "")
 
 
 _held: dict[str, PieceEncoder] = {}
@@ -100,6 +118,13 @@ def encoder(path: str) -> PieceEncoder:
     return _held[path]
 
 
+def forget() -> None:
+    """Free what this worker's encoders remember, for a task that needs the memory and encodes nothing."""
+    for held in _held.values():
+        held.forget()
+    pa.default_memory_pool().release_unused()
+
+
 def default_tokenizer() -> str:
     """The byte-level BPE file that the queries use; every operator takes another path too."""
     from hopgraph import _tokenizer_assets

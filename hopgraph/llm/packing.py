@@ -13,6 +13,7 @@ empty table gives no row; a null id is kept. Extra columns are ignored.
 
 from __future__ import annotations
 
+import itertools
 import zlib
 from collections.abc import Iterator
 
@@ -21,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hopgraph.llm.encoding import default_tokenizer, encoder
+from hopgraph.llm.encoding import default_tokenizer, encoder, forget
 from hopgraph.session import stage
 
 K1, B = 1.2, 0.75
@@ -88,19 +89,27 @@ class ShardIndex:
     def __init__(self, pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, terms: int):
         self.n = len(pieces)
         lengths = np.array([p.size for p in pieces], dtype=np.int64)
-        owner = np.repeat(np.arange(self.n, dtype=np.int64), lengths)
         width = idf.size
-        keys, tf = np.unique(np.concatenate(pieces).astype(np.int64) + owner * width, return_counts=True)
-        doc, token = keys // width, keys % width
-        norm = K1 * (1 - B + B * lengths / max(mean_length, 1.0))
-        weight = idf[token] * (tf * (K1 + 1)) / (tf + norm[doc])
+        # one sorted array of (piece, token) in the narrowest type, as a shard's memory is a few times its size
+        keys = np.concatenate(pieces).astype(np.uint32 if self.n * width < 1 << 32 else np.uint64)
+        keys += np.repeat(np.arange(self.n, dtype=keys.dtype) * keys.dtype.type(width), lengths)
+        keys.sort()
+        first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+        tf = np.diff(first, append=keys.size).astype(np.float32)
+        keys = keys[first]
+        del first
+        doc = (keys // keys.dtype.type(width)).astype(np.int32)
+        token = (keys % keys.dtype.type(width)).astype(np.uint16 if width <= 1 << 16 else np.uint32)
+        del keys
+        norm = (K1 * (1 - B + B * lengths / max(mean_length, 1.0))).astype(np.float32)
+        weight = idf.astype(np.float32)[token] * (tf * np.float32(K1 + 1)) / (tf + norm[doc])
+        del tf
         # query terms of each piece: those of the largest weight
-        rank = np.lexsort((token, -weight, doc))
-        first = np.searchsorted(doc[rank], np.arange(self.n + 1))
-        self.query = [token[rank[a : min(a + terms, b)]] for a, b in zip(first[:-1], first[1:], strict=True)]
+        bounds = np.searchsorted(doc, np.arange(self.n + 1, dtype=np.int32))
+        self.query = [token[a + np.argsort(-weight[a:b], kind="stable")[:terms]] for a, b in itertools.pairwise(bounds)]
         by_token = np.argsort(token, kind="stable")
         self.doc, self.weight = doc[by_token], weight[by_token]
-        self.at = np.searchsorted(token[by_token], np.arange(width + 1))
+        self.at = np.concatenate([[0], np.cumsum(np.bincount(token, minlength=width))])
 
     def scores(self, seed: int) -> np.ndarray:
         """The score of every piece for the seed's query terms."""
@@ -203,6 +212,7 @@ def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     pieces = encoded.where("not counted").select("doc_id", "ids").mapInArrow(cut, "shard long, doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids binary")
 
     def fill(shard: pa.Table) -> pa.Table:
+        forget()
         rows = list(zip(*(shard[c].to_pylist() for c in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "ids")), strict=True))
         rows.sort(key=lambda r: (r[0] is not None, r[0] or 0, r[4], r[1], r[3] or 0, r[5] or b""))
         sequence_id = shard["shard"][0].as_py() << 32
@@ -212,12 +222,12 @@ def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
                 out.append((doc, start, length, crc, doc_tokens, sequence_id, 0))
                 sequence_id += 1
         own = [r for r in rows if r[5] is not None]
-        ids = [np.frombuffer(r[5], kind).astype("<u4") for r in own]
+        ids = [np.frombuffer(r[5], kind) for r in own]
         for sequence in pack_pieces(ids, held.value, mean_length, window, neighbours, terms) if ids else []:
             offset = 0
             for piece, first, n in sequence:
                 doc, start, _, _, doc_tokens, _ = own[piece]
-                out.append((doc, start + first, n, zlib.crc32(ids[piece][first : first + n].tobytes()), doc_tokens, sequence_id, offset))
+                out.append((doc, start + first, n, zlib.crc32(ids[piece][first : first + n].astype("<u4").tobytes()), doc_tokens, sequence_id, offset))
                 offset += n
             sequence_id += 1
         names = [c.split()[0] for c in PIECE.split(", ")]
