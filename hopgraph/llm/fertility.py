@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hopgraph.llm.batches import bounded
 from hopgraph.llm import wordhash
 from hopgraph.session import stage
 
@@ -148,7 +149,7 @@ def measure(docs: DataFrame, keep: list[Column], text: str = "text", vocabulary:
     schema = chosen.drop("__text").schema
     for name, kind in added:
         schema = schema.add(name, kind)
-    return chosen.mapInArrow(run, schema)
+    return bounded(chosen).mapInArrow(run, schema)
 
 
 def judge(measured: DataFrame, label: str = "lang", spread: float = 6.0, min_documents: int = 50, min_tokens: int = 64) -> DataFrame:

@@ -23,6 +23,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hopgraph.llm.batches import bounded
+
 #: Blocks in a row of the writer's images, and rows in an image: 65,535 pixels at most on a side.
 ROW, ROWS = 64, 8191
 #: Bytes of payload that are worked on at once.
@@ -338,7 +340,7 @@ def store_media(docs: DataFrame, keep: list[Column], text: str = "text", media:
                 pairs = [payload_of(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array([n for n, _ in pairs], pa.int64()), pa.array(encode([p for _, p in pairs]), pa.binary())], [*batch.schema.names[:-1], "n_bytes", media])
 
-    return chosen.mapInArrow(run, chosen.drop("__text").schema.add("n_bytes", "long").add(media, "binary"))
+    return bounded(chosen).mapInArrow(run, chosen.drop("__text").schema.add("n_bytes", "long").add(media, "binary"))
 
 
 def media_features(stored: DataFrame, keep: list[Column], media: str = "media") -> DataFrame:
@@ -383,7 +385,7 @@ def media_features(stored: DataFrame, keep: list[Column], media: str = "media")
     schema = chosen.drop("__media").schema
     for name, _, kind in added:
         schema = schema.add(name, kind)
-    return chosen.mapInArrow(run, schema)
+    return bounded(chosen).mapInArrow(run, schema)
 
 
 def op2_jpeg_media(spark: SparkSession, sf_dir: str) -> DataFrame:

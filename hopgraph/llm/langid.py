@@ -25,6 +25,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from hopgraph.llm.batches import bounded
+
 UNKNOWN = "und"
 
 
@@ -143,7 +145,7 @@ def predict(docs: DataFrame, model: KernelModel | None, keep: list[Column], text
                 yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(names, pa.string()), pa.array(scores, pa.float64())], [*batch.schema.names[:-1], "lang_pred", "score"])
 
     schema = chosen.drop("__text").schema.add("lang_pred", "string").add("score", "double")
-    return chosen.mapInArrow(run, schema)
+    return bounded(chosen).mapInArrow(run, schema)
 
 
 def held_out(doc_id: str = "doc_id") -> Column:

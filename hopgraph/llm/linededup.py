@@ -23,6 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hopgraph.llm.batches import bounded
 from hopgraph.session import stage
 
 #: Documents with removals up to which their places are sent to every executor; beyond, both sides are shuffled.
@@ -75,7 +76,7 @@ def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", wr
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(k.astype(np.int32)), pa.array(both[:, 0]), pa.array(both[:, 1])], ["d", "t", "k", "h", "g"])
 
     keyed = docs.select(F.col(doc_id).cast("long").alias("d"), F.xxhash64(text).alias("t"), F.col(text).alias("x"))
-    found = keyed.mapInArrow(find, "d long, t long, k int, h long, g long")
+    found = bounded(keyed).mapInArrow(find, "d long, t long, k int, h long, g long")
     place = F.struct("d", "t", "k")
     first = found.groupBy("h", "g").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").select("h", "g", "first")
     later = found.join(first, ["h", "g"]).where(~place.eqNullSafe(F.col("first")))
@@ -101,7 +102,7 @@ def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", wr
                     gone.append(len(covered))
                 yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(clean, pa.string()), pa.array(n, pa.int64()), pa.array(gone, pa.int64())], [*batch.schema.names[:-1], out, "n_units", "n_removed"])
 
-    return joined.mapInArrow(remove, docs.select(docs.columns).schema.add(out, "string").add("n_units", "long").add("n_removed", "long"))
+    return bounded(joined).mapInArrow(remove, docs.select(docs.columns).schema.add(out, "string").add("n_units", "long").add("n_removed", "long"))
 
 
 def op6_line_windows(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -31,6 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from hopgraph.llm.batches import bounded
 from hopgraph.llm import wordhash
 from hopgraph.operators.components import star_components
 from hopgraph.session import discard, stage
@@ -114,7 +115,7 @@ def signatures(docs: DataFrame, doc_id: str, text: str, shingle: int, bands: int
                 yield pa.RecordBatch.from_arrays(out, ["row", "doc_id", "text_hash", "n_shingles", "set_key", "bands"])
 
     chosen = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("text_hash"))
-    return chosen.mapInArrow(run, "row long, doc_id long, text_hash long, n_shingles long, set_key binary, bands array<long>")
+    return bounded(chosen).mapInArrow(run, "row long, doc_id long, text_hash long, n_shingles long, set_key binary, bands array<long>")
 
 
 def _candidate_sets(docs: DataFrame, doc_id: str, text: str, shingle: int, nodes: DataFrame) -> DataFrame:
@@ -131,7 +132,7 @@ def _candidate_sets(docs: DataFrame, doc_id: str, text: str, shingle: int, nodes
                 sets = shingle_sets([(t or "").encode() for t in whole.column(0).slice(at, 256).to_pylist()], shingle)
                 yield pa.RecordBatch.from_arrays([pa.array([_set_key(s) for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())], ["set_key", "shingles"])
 
-    found = some.mapInArrow(run, "set_key binary, shingles binary")
+    found = bounded(some).mapInArrow(run, "set_key binary, shingles binary")
     return found.join(nodes.select("node", "set_key"), "set_key").dropDuplicates(["node"]).select("node", "shingles")
 
 
@@ -151,7 +152,7 @@ def _compare(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
     left = edges.join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("x")), "a")
     both = left.join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("y")), "b")
-    return both.select("a", "b", "x", "y").mapInArrow(run, "a long, b long, linked boolean")
+    return bounded(both.select("a", "b", "x", "y")).mapInArrow(run, "a long, b long, linked boolean")
 
 
 def _shared_profiles(sets: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -163,7 +164,7 @@ def _shared_profiles(sets: DataFrame, nodes: DataFrame) -> DataFrame:
                 shingles = np.frombuffer(raw, np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(shingles.size, node)), pa.array(shingles)], ["node", "shingle"])
 
-    held = sets.join(nodes, "node", "left_semi").mapInArrow(run, "node long, shingle long")
+    held = bounded(sets.join(nodes, "node", "left_semi")).mapInArrow(run, "node long, shingle long")
     several = held.groupBy("shingle").agg(F.count("*").alias("k")).where("k > 1").select("shingle")
     part = F.shiftrightunsigned("shingle", 60)
     return held.join(several, "shingle").groupBy("node").agg(*(F.count(F.when(part == k, 1)).alias(f"s{k}") for k in range(PARTS)))

@@ -22,6 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hopgraph.llm.batches import bounded
 from hopgraph.llm.encoding import default_tokenizer, encoder, forget
 from hopgraph.session import stage
 
@@ -61,7 +62,7 @@ def tokens(docs: DataFrame, doc_id: str, text: str, tokenizer: str, end_id: int)
             yield rows(pa.array([None], pa.int64()), [counts.tobytes()], [docs_seen], True)
 
     chosen = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return chosen.mapInArrow(run, "doc_id long, ids binary, n long, counted boolean")
+    return bounded(chosen).mapInArrow(run, "doc_id long, ids binary, n long, counted boolean")
 
 
 def document_frequencies(encoded: DataFrame, n_ids: int) -> np.ndarray:
@@ -209,7 +210,7 @@ def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
             types = (pa.int64(),) * 6 + (pa.binary(),)
             yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), types, strict=True)], list(out))
 
-    pieces = encoded.where("not counted").select("doc_id", "ids").mapInArrow(cut, "shard long, doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids binary")
+    pieces = bounded(encoded.where("not counted").select("doc_id", "ids")).mapInArrow(cut, "shard long, doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids binary")
 
     def fill(shard: pa.Table) -> pa.Table:
         forget()
@@ -233,7 +234,7 @@ def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
         names = [c.split()[0] for c in PIECE.split(", ")]
         return pa.table([pa.array(v, pa.int64()) for v in zip(*out, strict=True)], names)
 
-    return pieces.groupBy("shard").applyInArrow(fill, PIECE)
+    return bounded(pieces).groupBy("shard").applyInArrow(fill, PIECE)
 
 
 def op4_retrieval_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

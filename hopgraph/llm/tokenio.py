@@ -25,6 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hopgraph.llm.batches import bounded
 from hopgraph.llm.encoding import default_tokenizer, encoder
 from hopgraph.session import new_path, stage
 
@@ -84,7 +85,7 @@ def encode_frames(docs: DataFrame, doc_id: str, text: str, tokenizer: str, dicti
                     frames.append(press.compress(a.astype(f"<u{wide}").tobytes()))
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(frames, pa.binary())], ["doc_id", "n_ids", "frame"])
 
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, n_ids long, frame binary")
+    return bounded(docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))).mapInArrow(run, "doc_id long, n_ids long, frame binary")
 
 
 def _boundaries(docs: DataFrame, doc_id: str, n_files: int) -> list[int]:
@@ -159,7 +160,7 @@ def write_ids(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str = "t
         if out is not None:
             yield close()
 
-    return stage(ordered.mapInArrow(save, "file_no int, file string, n_docs long, n_ids long"), "zids-manifest")
+    return stage(bounded(ordered).mapInArrow(save, "file_no int, file string, n_docs long, n_ids long"), "zids-manifest")
 
 
 class IdsFile:
@@ -222,7 +223,7 @@ def read_ids(spark: SparkSession, manifest: DataFrame, with_ids: bool = False) -
                     yield pa.RecordBatch.from_arrays(out, columns)
 
     named = spark.createDataFrame(rows, "file string, before long").repartition(len(rows), "file")
-    return named.mapInArrow(load, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<long>" * with_ids)
+    return bounded(named).mapInArrow(load, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<long>" * with_ids)
 
 
 def op8_token_binary(spark: SparkSession, sf_dir: str) -> DataFrame:
