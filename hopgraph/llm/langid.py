@@ -78,7 +78,8 @@ class KernelModel:
         best = values.argmax(axis=1)
         power = np.exp(8 * (values - values.max(axis=1, keepdims=True)))
         share = 1 / power.sum(axis=1)
-        return [self.languages[k] for k in best], np.clip(share, 0, 1).tolist()
+        # the products are of single precision, whose last digits depend on the batch: none of them are given out
+        return [self.languages[k] for k in best], np.round(np.clip(share, 0, 1), 5).tolist()
 
 
 def fit(texts: list[str], labels: list[str], landmarks: int = 128, order: int = 3, ridge: float = 1e-2) -> KernelModel | None:
