@@ -154,5 +154,22 @@ def test_fertility_hard_rows(spark):
     assert fertility.judge(stage(fertility.measure(empty(spark), [F.col("doc_id"), F.col("lang")]), "t")).count() == 0
 
 
+def test_fertility_bands_decide(spark):
+    """Noise, short noise and poor long texts go by the bands of their own length class; plain texts of any length stay."""
+    plain = [(1000 * n + i, prose(1000 * n + i, n), "en", "s", 1) for n in (14, 80, 400) for i in range(80)]
+    mixed = prose(7, 80).split()
+    odd = [(900001, " ".join(f"{w} ###" for w in mixed[:40]), "en", "s", 1), (900002, " ".join(f"&&&{w}q" for w in mixed[:12]), "en", "s", 1)]
+    rng = np.random.default_rng(3)
+    odd.append((900003, " ".join(["the", "fox"][k] for k in rng.integers(0, 2, 12)) + " " + " ".join(["dog", "old"][k] for k in rng.integers(0, 2, 3)), "en", "s", 1))
+    got = fertility.judge(stage(fertility.measure(spark.createDataFrame(plain + odd, SCHEMA), [F.col("doc_id"), F.col("lang")]), "t")).collect()
+    rows = {r.doc_id: r for r in got}
+    assert not any(rows[k].kept for k in (900001, 900002, 900003))
+    assert "base" not in {rows[k].reason for k in (900001, 900002)} and rows[900002].n_tokens < 64
+    judged = [rows[p[0]] for p in plain if not rows[p[0]].base_failed]
+    assert len(judged) > 150 and sum(r.kept for r in judged) >= 0.97 * len(judged)
+    assert {r.band.split(" from ")[0] for r in judged} == {"lang:en"} and len({r.band for r in judged}) >= 3
+    assert all(r.n_byte_tokens > 0 and r.chars_per_byte_token > 0 for r in judged)
+
+
 def test_scripts():
     assert [fertility.script_of(t) for t in ("Ünë", "Привет", "日本語", "שלום", "12 !", "", "ไทย", "aб", "한국")] == ["latin", "cyrillic", "han", "hebrew", "none", "none", "thai", "latin", "hangul"]
