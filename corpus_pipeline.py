@@ -16,6 +16,8 @@ from hopgraph.session import stage
 
 #: Under this score no language is sure.
 LEAST_SCORE = 0.5
+#: Near duplicates share so many hundredths of their five-word shingles. 48 bands of 5 miss a pair there seldom.
+LEAST_PERCENT, BANDS, ROWS = 80, 48, 5
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -36,8 +38,8 @@ def remove_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates."""
-    return neardup.drop_near_duplicates(docs).select(docs.columns)
+    """One document of each group of near duplicates, of similarity LEAST_PERCENT or more."""
+    return neardup.drop_near_duplicates(docs, percent=LEAST_PERCENT, bands=BANDS, rows=ROWS).select(docs.columns)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -28,6 +28,15 @@ def test_stages_over_planted_rows(spark):
     assert set(range(40)) <= ids["packing"]
 
 
+def test_near_copies_of_four_fifths_go(spark):
+    words = [f"w{i}" for i in range(200)]
+    other = [f"new{i}" if i in (30, 70, 110, 150) else w for i, w in enumerate(words)]  # 176 of 216 shingles shared: 0.815
+    further = [f"else{i}" if i in (20, 60, 90, 130, 170) else w for i, w in enumerate(words)]  # 171 of 221: 0.774
+    rows = [(1, " ".join(words), "en", "s", 1), (2, " ".join(other), "en", "s", 1), (3, " ".join(further), "en", "s", 1)]
+    kept = corpus_pipeline.STAGES[2][1](spark, spark.createDataFrame(rows, SCHEMA), "")
+    assert {r.doc_id for r in kept.collect()} == {1, 3}
+
+
 def test_stages_take_nothing_and_clashes(spark):
     for table in (empty(spark), clashing(spark)):
         for name, step in corpus_pipeline.STAGES:
