@@ -2,10 +2,16 @@
 
 Every text becomes token ids with an end id. Whole windows of a long document fill sequences of their own;
 what remains of each document goes to a shard. A shard holds a BM25 inverted index over its pieces, token
-ids being the terms. The longest unused piece seeds a window; the index returns the unused pieces nearest to
-it, which fill the window greedily. When none fits whole, the nearest one is cut and its rest stays unused,
-so that only the last tokens of a shard are left over, and these go to sequences whose lengths are powers of
-two. Inverse document frequencies and the mean length are taken over the whole corpus.
+ids being the terms. The longest unused piece seeds a window, with all its terms as the query; the index ranks the
+unused pieces, of which the nearest fill the window greedily. When none of them fits whole, the nearest one is cut and
+its rest stays unused; when they are used up, the next in the ranking follow, as far as there are scores. So only the
+last tokens of a shard are left over, and these go to sequences whose lengths are powers of two.
+
+Shards are dealt by content, so that neighbours meet. A piece's BM25 weights, projected at random to a few dimensions,
+go down a tree that was fitted on a sample: each node cuts along the direction in which its pieces differ most, where
+their tokens divide as the shards do. Equal pieces differ in a hash of their ids, so a large group of them divides too.
+
+Inverse document frequencies and the mean length are taken over the whole corpus.
 
 Defined cases: a null text is empty and has the end id alone; rows with one id are separate documents; an
 empty table gives no row; a null id is kept. Extra columns are ignored.
@@ -15,6 +21,7 @@ from __future__ import annotations
 
 import itertools
 import zlib
+from functools import cache
 from collections.abc import Iterator
 
 import numpy as np
@@ -84,10 +91,54 @@ def document_frequencies(encoded: DataFrame, n_ids: int) -> np.ndarray:
     return out
 
 
+#: Dimensions of a piece's sketch, pieces a shard that fit the tree, and the most of them in all.
+SKETCH, FIT_PIECES, MOST_FIT = 32, 256, 1 << 18
+#: How far equal pieces are drawn apart; sketches have length 1.
+APART = np.float32(1e-4)
+
+
+@cache
+def _axes(n_ids: int) -> np.ndarray:
+    return np.random.default_rng(17).standard_normal((n_ids, SKETCH), dtype=np.float32)
+
+
+def sketch(ids: np.ndarray, idf: np.ndarray, mean_length: float) -> np.ndarray:
+    """The projected BM25 weights of one piece, of length 1."""
+    held, tf = np.unique(ids, return_counts=True)
+    tf = tf.astype(np.float32)
+    weight = idf[held] * tf * np.float32(K1 + 1) / (tf + np.float32(K1 * (1 - B + B * ids.size / max(mean_length, 1.0))))
+    out = weight @ _axes(idf.size)[held]
+    return out / max(np.float32(np.linalg.norm(out)), np.float32(1e-9))
+
+
+def fit_tree(sketches: np.ndarray, apart: np.ndarray, sizes: np.ndarray, n: int, first: int = 0) -> int | tuple:
+    """A shard's number, or (direction, cut, lower tree, upper tree); `sizes` are the tokens of each sampled piece."""
+    if n == 1:
+        return first
+    low = n // 2
+    direction = np.zeros(sketches.shape[1], dtype=np.float32)
+    if len(sketches) > 1:
+        around = sketches - sketches.mean(axis=0)
+        direction = np.linalg.eigh(around.T @ around)[1][:, -1].astype(np.float32)
+    value = sketches @ direction + APART * apart
+    order = np.argsort(value, kind="stable")
+    tokens = np.cumsum(sizes[order])
+    cut = value[order[min(np.searchsorted(tokens, tokens[-1] * low / n), len(order) - 1)]] if len(order) else APART * low / n
+    under = value < cut
+    return direction, cut, fit_tree(sketches[under], apart[under], sizes[under], low, first), fit_tree(sketches[~under], apart[~under], sizes[~under], n - low, first + low)
+
+
+def shard_of(tree: int | tuple, vector: np.ndarray, apart: float) -> int:
+    while not isinstance(tree, int):
+        direction, cut, lower, upper = tree
+        tree = lower if vector @ direction + APART * np.float32(apart) < cut else upper
+    return tree
+
+
 class ShardIndex:
     """A BM25 inverted index over the pieces of one shard."""
 
-    def __init__(self, pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, terms: int):
+    def __init__(self, pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, terms: int | None = None):
         self.n = len(pieces)
         lengths = np.array([p.size for p in pieces], dtype=np.int64)
         width = idf.size
@@ -105,22 +156,50 @@ class ShardIndex:
         norm = (K1 * (1 - B + B * lengths / max(mean_length, 1.0))).astype(np.float32)
         weight = idf.astype(np.float32)[token] * (tf * np.float32(K1 + 1)) / (tf + norm[doc])
         del tf
-        # query terms of each piece: those of the largest weight
+        # query terms of each piece: all, or those of the largest weight
         bounds = np.searchsorted(doc, np.arange(self.n + 1, dtype=np.int32))
-        self.query = [token[a + np.argsort(-weight[a:b], kind="stable")[:terms]] for a, b in itertools.pairwise(bounds)]
+        self.query = [token[a:b] if terms is None else token[a + np.argsort(-weight[a:b], kind="stable")[:terms]] for a, b in itertools.pairwise(bounds)]
+        # tokens of at least an eighth of the pieces have a row of weights, the others a list of pieces
+        df = np.bincount(token, minlength=width)
+        often = np.flatnonzero(df * 8 >= self.n)
+        self.row = np.full(width, -1, dtype=np.int32)
+        self.row[often] = np.arange(often.size)
+        in_row = self.row[token] >= 0
+        self.rows = np.zeros((often.size, self.n), dtype=np.float32)
+        self.rows[self.row[token[in_row]], doc[in_row]] = weight[in_row]
+        doc, token, weight = doc[~in_row], token[~in_row], weight[~in_row]
         by_token = np.argsort(token, kind="stable")
-        self.doc, self.weight = doc[by_token], weight[by_token]
-        self.at = np.concatenate([[0], np.cumsum(np.bincount(token, minlength=width))])
+        self.doc, self.weight = doc[by_token].astype(np.intp), weight[by_token].astype(np.float64)
+        df[often] = 0
+        self.at = np.concatenate([[0], np.cumsum(df)])
+        self.pieces = np.arange(self.n)  # those that the index still holds
+
+    def forget(self, unused: np.ndarray) -> None:
+        """Leave out pieces that are used up; they score nothing from now on."""
+        held = unused[self.pieces]
+        stays = held[self.doc]
+        self.at = np.concatenate([[0], np.cumsum(stays)])[self.at]
+        self.doc, self.weight = (np.cumsum(held) - 1)[self.doc[stays]], self.weight[stays]
+        self.rows, self.pieces = np.ascontiguousarray(self.rows[:, held]), self.pieces[held]
 
     def scores(self, seed: int) -> np.ndarray:
         """The score of every piece for the seed's query terms."""
-        spans = [slice(self.at[t], self.at[t + 1]) for t in self.query[seed]]
-        if not spans:
-            return np.zeros(self.n)
-        return np.bincount(np.concatenate([self.doc[s] for s in spans]), np.concatenate([self.weight[s] for s in spans]), self.n)
-
-
-def pack_pieces(pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, window: int, neighbours: int, terms: int) -> list[list[tuple[int, int, int]]]:
+        terms = self.query[seed]
+        row = self.row[terms]
+        found = np.zeros(self.pieces.size)
+        spans = [slice(a, b) for a, b in zip(self.at[terms].tolist(), self.at[terms.astype(np.int64) + 1].tolist(), strict=True) if a < b]
+        if spans:
+            found += np.bincount(np.concatenate([self.doc[s] for s in spans]), np.concatenate([self.weight[s] for s in spans]), found.size)
+        often = np.zeros(found.size, dtype=np.float32)
+        for k in row[row >= 0].tolist():
+            often += self.rows[k]
+        found += often
+        out = np.zeros(self.n)
+        out[self.pieces] = found
+        return out
+
+
+def pack_pieces(pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, window: int, neighbours: int, terms: int | None = None) -> list[list[tuple[int, int, int]]]:
     """Sequences of (piece, first token, tokens) that hold every token once; all but a few last are full."""
     index = ShardIndex(pieces, idf, mean_length, terms)
     size = np.array([p.size for p in pieces], dtype=np.int64)
@@ -129,6 +208,7 @@ def pack_pieces(pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, w
     order = np.argsort(-size, kind="stable")
     sequences: list[list[tuple[int, int, int]]] = []
     at, left = 0, int(size.sum())
+    held = int(unused.sum())  # pieces in the index
 
     def place(sequence, piece, most):
         n = min(int(size[piece] - taken[piece]), most)
@@ -143,21 +223,32 @@ def pack_pieces(pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, w
         seed, sequence = order[at], []
         space = window - place(sequence, seed, window)
         if space:
+            n_unused = int(np.count_nonzero(unused))
+            if n_unused < 0.7 * held:
+                index.forget(unused)
+                held = n_unused
             score = np.where(unused, index.scores(seed), -1.0)
-            k = min(neighbours, score.size)
+            k, done = min(neighbours, score.size), 0
             near = np.argpartition(-score, k - 1)[:k]
             near = near[np.lexsort((near, -score[near]))]
             near = near[score[near] > 0]
-            for piece in near:
-                if size[piece] - taken[piece] <= space:
-                    space -= place(sequence, piece, space)
+            while space and near.size:
+                for piece in near:
+                    if size[piece] - taken[piece] <= space:
+                        space -= place(sequence, piece, space)
+                        if not space:
+                            break
+                for piece in near:  # none of the nearest fits whole: cut
                     if not space:
                         break
-            for piece in near:  # none of the nearest fits whole: cut
+                    if unused[piece]:
+                        space -= place(sequence, piece, space)
                 if not space:
                     break
-                if unused[piece]:
-                    space -= place(sequence, piece, space)
+                if not done:  # the nearest are used up: the whole ranking, of which they are the first
+                    ranking = np.flatnonzero((score > 0) & unused)
+                    ranking = ranking[np.lexsort((ranking, -score[ranking]))]
+                near, done = ranking[done : done + neighbours], done + neighbours
             while space:  # no neighbour is left
                 while not unused[order[at]]:
                     at += 1
@@ -176,12 +267,12 @@ def pack_pieces(pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, w
     return sequences
 
 
-def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", tokenizer: str | None = None, window: int = 1024, end_id: int = 0, shard_tokens: int = 3_000_000, neighbours: int = 64, terms: int = 24) -> DataFrame:
+def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", tokenizer: str | None = None, window: int = 1024, end_id: int = 0, shard_tokens: int = 3_000_000, neighbours: int = 64, terms: int | None = None) -> DataFrame:
     """One row a piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
     `window` is a power of two. A shard holds about `shard_tokens` tokens, so a task's memory doesn't grow
-    with the corpus and the number of shards does. Pieces are dealt to shards by a hash of their document's
-    ids, and sequence ids are the shard's number times 2^32 plus the sequence's number there.
+    with the corpus and the number of shards does. Documents are dealt to shards by the content of their
+    last piece, which is all that shards match, and sequence ids are the shard's number times 2^32 plus the sequence's number there.
     """
     tokenizer = tokenizer or default_tokenizer()
     spark = docs.sparkSession
@@ -193,15 +284,44 @@ def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     idf = np.log1p((n_docs - df + 0.5) / (df + 0.5))
     mean_length = n_all / max(n_docs, 1)
     n_shards = max(1, round(n_rest / shard_tokens))
-    held = spark.sparkContext.broadcast(idf.astype(np.float32))  # as long as the vocabulary
+    idf = idf.astype(np.float32)
+    held = spark.sparkContext.broadcast(idf)  # as long as the vocabulary
+
+    def apart_of(doc: int | None, raw: bytes) -> float:
+        return zlib.crc32(raw, 0 if doc is None else doc & 0xFFFFFFFF) / (1 << 32)
+
+    def sketches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = []
+            for doc, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                ids = np.frombuffer(raw, kind)
+                rest = ids[ids.size - ids.size % window :]
+                rows.append((sketch(rest, held.value, mean_length).tobytes(), apart_of(doc, raw), rest.size))
+            if rows:
+                v, a, n = zip(*rows, strict=True)
+                yield pa.RecordBatch.from_arrays([pa.array(v, pa.binary()), pa.array(a, pa.float64()), pa.array(n, pa.int64())], ["v", "a", "n"])
+
+    tree: int | tuple = 0
+    if n_shards > 1:
+        share = min(FIT_PIECES * n_shards, MOST_FIT) / n_docs
+        some = encoded.where(~F.col("counted") & (F.col("n") % window > 0) & (F.pmod(F.xxhash64("doc_id", "ids"), F.lit(1_000_000)) < int(share * 1_000_000) + 1))
+        fit = bounded(some.select("doc_id", "ids")).mapInArrow(sketches, "v binary, a double, n long").orderBy("a", "v").toPandas()
+        vectors = np.frombuffer(b"".join(fit["v"]), np.float32).reshape(-1, SKETCH)
+        tree = fit_tree(vectors, fit["a"].to_numpy(np.float32), fit["n"].to_numpy(np.int64), n_shards)
+    dealt = spark.sparkContext.broadcast(tree)  # a node a shard
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = {k: [] for k in ("shard", "doc_id", "start", "length", "ids_crc32", "doc_tokens", "ids")}
             for doc, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 ids = np.frombuffer(raw, kind).astype("<u4")
-                shard = zlib.crc32(raw, 0 if doc is None else doc & 0xFFFFFFFF) % n_shards
                 whole = ids.size - ids.size % window
+                if whole == ids.size:  # no piece to match
+                    shard = zlib.crc32(raw, 0 if doc is None else doc & 0xFFFFFFFF) % n_shards
+                elif n_shards > 1:
+                    shard = shard_of(dealt.value, sketch(ids[whole:], held.value, mean_length), apart_of(doc, raw))
+                else:
+                    shard = 0
                 for start in [*range(0, whole, window), *([whole] if whole < ids.size else [])]:
                     part = ids[start : start + window]
                     full = part.size == window

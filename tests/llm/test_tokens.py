@@ -106,6 +106,42 @@ def test_neighbours_share_windows():
     assert len(whole) == 9 and mixed <= 1
 
 
+def test_a_window_takes_neighbours_past_the_nearest():
+    """Short pieces of a seed's topic fill its window, though more of them are needed than are ranked at first."""
+    rng = np.random.default_rng(2)
+    topic = [np.append(rng.integers(0, 40, 8), 40).astype("<u4") for _ in range(60)]
+    seed = rng.integers(0, 40, 60).astype("<u4")
+    other = [rng.integers(100, 140, 50).astype("<u4") for _ in range(30)]
+    pieces = [seed, *topic, *other]
+    df = np.bincount(np.concatenate([np.unique(p) for p in pieces]), minlength=200)
+    first = packing.pack_pieces(pieces, np.log1p((91 - df + 0.5) / (df + 0.5)), 20, 512, 16)[0]
+    assert first[0][0] == 0 and {p for p, _, _ in first} <= set(range(61)) and sum(n for _, _, n in first) == 512
+
+
+def test_every_term_of_a_seed_scores():
+    pieces = [np.arange(60, dtype="<u4"), np.array([59, 70], "<u4"), np.array([71, 72], "<u4")]
+    scores = packing.ShardIndex(pieces, np.linspace(3, 1, 80), 20.0).scores(0)
+    assert scores[1] > 0 and scores[2] == 0
+
+
+def test_shards_hold_neighbours(spark):
+    """Pieces of one topic stay together in few shards; a large group of copies divides among several."""
+    rng = np.random.default_rng(5)
+    pieces = [rng.integers(0, 60, 40).astype("<u4") + np.uint32(60 * (i % 8)) for i in range(800)]
+    idf = np.full(480, 2.0, dtype=np.float32)
+    vectors, apart = np.stack([packing.sketch(p, idf, 40.0) for p in pieces]), rng.random(800).astype(np.float32)
+    tree = packing.fit_tree(vectors[:400], apart[:400], np.full(400, 40), 4)
+    dealt = np.array([packing.shard_of(tree, v, a) for v, a in zip(vectors, apart, strict=True)])
+    most = [np.bincount(dealt[k::8]).max() / 100 for k in range(8)]
+    assert set(dealt) == {0, 1, 2, 3} and np.bincount(dealt).max() < 300 and np.mean(most) > 0.7
+    copies = spark.createDataFrame([(i, prose(1, 200)) for i in range(400)], "doc_id long, text string")
+    found = packing.pack_documents(copies, shard_tokens=20_000).collect()
+    sizes = defaultdict(int)
+    for r in found:
+        sizes[r.sequence_id >> 32] += r.length
+    assert len(sizes) >= 3 and max(sizes.values()) < 2 * sum(sizes.values()) / len(sizes)
+
+
 def test_bm25_against_the_formula():
     pieces = [np.array(x, dtype="<u4") for x in ([1, 1, 2], [1, 3, 3, 3], [4, 4])]
     idf = np.array([0, 0.5, 1.0, 1.5, 2.0])
