@@ -2,7 +2,7 @@
 
 Each stage reads what the one before it wrote. Language identification drops documents without a sure language;
 line deduplication takes repeated passages out of texts and drops documents of which nothing is left; of each group
-of near duplicates one document stays; mixing gives each document at least one pass and documents of small sources
+of near duplicates one document stays, without passages inside lines that others hold; mixing gives each document at least one pass and documents of small sources
 more; packing cuts all tokens into sequences.
 """
 
@@ -38,8 +38,14 @@ def remove_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates, of similarity LEAST_PERCENT or more."""
-    return neardup.drop_near_duplicates(docs, percent=LEAST_PERCENT, bands=BANDS, rows=ROWS).select(docs.columns)
+    """One document of each group of near duplicates, of similarity LEAST_PERCENT or more; then the texts of those that
+    stay without passages that another holds, wherever their ends are (before, they would leave stumps of near copies)."""
+    one = stage(neardup.drop_near_duplicates(docs, percent=LEAST_PERCENT, bands=BANDS, rows=ROWS).select(docs.columns), "pipeline-one-of-each")
+    done = linededup.drop_passages(one, out="clean_text")
+    left = done.where((F.col("n_words_removed") == 0) | (F.trim(F.translate("clean_text", "\n\t\r", "   ")) != ""))
+    changed = F.col("n_words_removed") > 0
+    values = {"text": F.col("clean_text"), "n_chars": F.when(changed, F.char_length("clean_text").cast("long")).otherwise(F.col("n_chars"))}
+    return left.select(*(values.get(c, F.col(c)).alias(c) for c in docs.columns))
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

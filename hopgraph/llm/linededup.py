@@ -11,24 +11,31 @@ A removed unit always remains in an earlier place: each removed window has its f
 Defined cases: a null text stays null and has no unit; texts of fewer than three units never change; rows
 of one id and text share their places, so that neither is later than the other; null ids come first; an empty
 table gives no row; extra columns pass through the operator unchanged.
+
+`drop_passages` finds what these windows can't: a repeated run of words whose ends are no ends of units. Each run
+of `least` words is hashed, and of each `gap` runs in a row the one of the least hash is kept, so that two texts
+that share `least + gap - 1` words in a row, wherever these stand, keep a run in common. Kept runs are then treated
+as the windows are: the first in the corpus stays, later ones lose their words.
 """
 
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hopgraph.llm import wordhash
 from hopgraph.llm.batches import bounded
 from hopgraph.session import stage
 
 #: Documents with removals up to which their places are sent to every executor; beyond, both sides are shuffled.
 BROADCAST_ROWS = 500_000
 
+_WORD = re.compile("[^\x20\x09-\x0d]+")
 _SENTENCE = re.compile(r"(?<=[.!?] )")
 
 
@@ -59,6 +66,20 @@ def window_hashes(bare: list[str]) -> np.ndarray:
     return np.frombuffer(raw, dtype=">i8").astype(np.int64).reshape(-1, 2)
 
 
+def _with_later_windows(docs: DataFrame, find: Callable, doc_id: str, text: str) -> DataFrame:
+    """`docs` and `__windows`, the places of windows that stand earlier in the corpus; `find` gives places and hashes."""
+    keyed = docs.select(F.col(doc_id).cast("long").alias("d"), F.xxhash64(text).alias("t"), F.col(text).alias("x"))
+    found = bounded(keyed).mapInArrow(find, "d long, t long, k int, h long, g long")
+    place = F.struct("d", "t", "k")
+    first = found.groupBy("h", "g").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").select("h", "g", "first")
+    later = found.join(first, ["h", "g"]).where(~place.eqNullSafe(F.col("first")))
+    removals = later.groupBy("d", "t").agg(F.collect_set("k").alias("__windows"))  # no more than a text has units
+    removals = stage(removals.select(F.col("d").alias("__d"), F.col("t").alias("__t"), "__windows"), "line-removals")
+    few = F.broadcast(removals) if removals.count() <= BROADCAST_ROWS else removals
+    same = docs[doc_id].cast("long").eqNullSafe(F.col("__d")) & (F.xxhash64(docs[text]) == F.col("__t"))
+    return docs.join(few, same, "left").select(*(docs[c] for c in docs.columns), F.col("__windows"))
+
+
 def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", wrap_words: int = 40, out: str = "clean_text") -> DataFrame:
     """`docs` with its columns, and `out`, n_units, n_removed."""
 
@@ -75,16 +96,7 @@ def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", wr
                 both = np.concatenate(hashes)
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(k.astype(np.int32)), pa.array(both[:, 0]), pa.array(both[:, 1])], ["d", "t", "k", "h", "g"])
 
-    keyed = docs.select(F.col(doc_id).cast("long").alias("d"), F.xxhash64(text).alias("t"), F.col(text).alias("x"))
-    found = bounded(keyed).mapInArrow(find, "d long, t long, k int, h long, g long")
-    place = F.struct("d", "t", "k")
-    first = found.groupBy("h", "g").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").select("h", "g", "first")
-    later = found.join(first, ["h", "g"]).where(~place.eqNullSafe(F.col("first")))
-    removals = later.groupBy("d", "t").agg(F.collect_set("k").alias("__windows"))  # no more than a text has units
-    removals = stage(removals.select(F.col("d").alias("__d"), F.col("t").alias("__t"), "__windows"), "line-removals")
-    few = F.broadcast(removals) if removals.count() <= BROADCAST_ROWS else removals
-    same = docs[doc_id].cast("long").eqNullSafe(F.col("__d")) & (F.xxhash64(docs[text]) == F.col("__t"))
-    joined = docs.join(few, same, "left").select(*(docs[c] for c in docs.columns), F.col("__windows"))
+    joined = _with_later_windows(docs, find, doc_id, text)
     at_text = docs.columns.index(text)
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -105,6 +117,55 @@ def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", wr
     return bounded(joined).mapInArrow(remove, docs.select(docs.columns).schema.add(out, "string").add("n_units", "long").add("n_removed", "long"))
 
 
+def kept_runs(hashes: np.ndarray, least: int, gap: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places, and hashes of 128 bits as two integers, of the runs of `least` words that a text's word hashes keep."""
+    one = wordhash.windows(hashes, least)
+    if not one.size:
+        return np.empty(0, dtype=np.int64), np.empty((0, 2), dtype=np.int64)
+    spans = np.lib.stride_tricks.sliding_window_view(one, min(gap, one.size))
+    at = np.unique(spans.argmin(axis=1) + np.arange(len(spans)))
+    # the second hash is of other word hashes, as the first is one polynomial
+    two = wordhash.windows(wordhash.mix(hashes ^ np.uint64(0x5851F42D4C957F2D)), least)
+    return at, np.stack([one[at], two[at]], axis=1).view(np.int64)
+
+
+def without_words(text: str, places: list[int], least: int) -> tuple[str, int]:
+    """`text` without the words that runs at `places` cover, each with the white space after it; and their number."""
+    starts = [m.start() for m in _WORD.finditer(text)]
+    covered = np.zeros(len(starts) + 1, dtype=np.int64)
+    np.add.at(covered, places, 1)
+    np.add.at(covered, np.asarray(places) + least, -1)
+    gone = np.cumsum(covered[:-1]) > 0
+    ends = [*starts[1:], len(text)]
+    return text[: starts[0]] + "".join(text[a:b] for a, b, x in zip(starts, ends, gone.tolist(), strict=True) if not x), int(gone.sum())
+
+
+def drop_passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least: int = 40, gap: int = 11, out: str = "clean_text") -> DataFrame:
+    """`docs` with its columns, and `out` and n_words_removed: without passages of `least + gap - 1` words or more that
+    stand earlier in the corpus, but for less than `gap` words at each end; of shorter ones, some from `least` words."""
+
+    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for at in range(0, whole.num_rows, 256):
+                batch = whole.slice(at, 256)
+                hashes, counts = wordhash.words([(t or "").encode() for t in batch.column(2).to_pylist()])
+                found = [kept_runs(hashes[end - n : end], least, gap) for n, end in zip(counts.tolist(), np.cumsum(counts).tolist(), strict=True)]
+                rows = pa.array(np.repeat(np.arange(len(found)), [len(k) for k, _ in found]))
+                both = np.concatenate([h for _, h in found])
+                k = np.concatenate([k for k, _ in found]).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(k), pa.array(np.ascontiguousarray(both[:, 0])), pa.array(np.ascontiguousarray(both[:, 1]))], ["d", "t", "k", "h", "g"])
+
+    joined = _with_later_windows(docs, find, doc_id, text)
+    at_text = docs.columns.index(text)
+
+    def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            done = [without_words(t, places, least) if places else (t, 0) for t, places in zip(batch.column(at_text).to_pylist(), batch.column(batch.num_columns - 1).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array([t for t, _ in done], pa.string()), pa.array([n for _, n in done], pa.int64())], [*batch.schema.names[:-1], out, "n_words_removed"])
+
+    return bounded(joined).mapInArrow(remove, docs.select(docs.columns).schema.add(out, "string").add("n_words_removed", "long"))
+
+
 def op6_line_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc_id, n_units, n_removed, clean_chars, clean_sha256 of every document."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")

@@ -135,3 +135,30 @@ def test_line_hard_rows(spark):
     assert sorted(((r.doc_id, r.clean_text) for r in got), key=str) == brute_lines(rows)
     assert linededup.drop_repeats(empty(spark)).count() == 0
     assert set(hard(spark).columns) < set(linededup.drop_repeats(hard(spark)).columns)
+
+
+def test_passages_in_mid_sentence_and_in_two_long_lines(spark):
+    """Fifty shared words are found wherever they stand; the first place stays, and less than a gap remains at each end."""
+    def own(name, n):
+        return " ".join(f"{name}{i}" for i in range(n))
+    shared = [f"p{i}" for i in range(50)]
+    two = " ".join(shared[:25]) + "\n" + " ".join(shared[25:])
+    rows = [(1, f"{own('a', 70)} {' '.join(shared)} {own('b', 70)}"), (2, f"{own('c', 33)} {' '.join(shared)} {own('d', 41)}"), (3, f"{own('e', 50)} {two} {own('f', 50)}"), (4, own("g", 300)), (5, None), (6, "")]
+    docs = spark.createDataFrame([(d, t, "en", "s", 1) for d, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    whole = {r.doc_id: r for r in linededup.drop_repeats(docs).collect()}
+    assert all(whole[k].n_removed == 0 for k in (2, 3))  # what windows of units can't see
+    got = {r.doc_id: r for r in linededup.drop_passages(docs).collect()}
+    assert all(got[k].clean_text == dict(rows)[k] and got[k].n_words_removed == 0 for k in (1, 4, 5, 6))
+    for k, x, y in ((2, "c", "d"), (3, "e", "f")):
+        words = got[k].clean_text.split()
+        left = [w for w in words if w[0] == "p"]
+        assert len(left) <= 10 and got[k].n_words_removed == 50 - len(left) and {w[0] for w in words} - {"p"} == {x, y}
+        assert len(words) - len(left) == len([w for w in dict(rows)[k].split() if w[0] != "p"])
+
+
+def test_kept_runs_meet_in_every_shared_run():
+    rng = np.random.default_rng(4)
+    for _ in range(200):
+        mine, yours, both = (rng.integers(0, 2**64, int(n), dtype=np.uint64) for n in (*rng.integers(0, 90, 2), 50))
+        keys = [{tuple(h) for h in linededup.kept_runs(np.concatenate([side, both, side[::-1]]), 40, 11)[1].tolist()} for side in (mine, yours)]
+        assert keys[0] & keys[1]
