@@ -9,7 +9,7 @@ from pyspark.sql.window import Window
 from hopgraph.model import NO_LIMIT, PropertyGraph
 from hopgraph.operators import bits
 from hopgraph.operators.ingest import degrees, normalize
-from hopgraph.session import stage
+from hopgraph.session import discard, stage
 
 
 def _corners(graph: PropertyGraph) -> DataFrame:
@@ -64,18 +64,34 @@ def effective_diameter(plot: DataFrame, shares: tuple[float, ...] = (0.5, 0.9))
     return rows.agg(F.max("depth").alias("diameter"), *found)
 
 
-def hop_plot_approx(graph: PropertyGraph, hops: int, lg_k: int = 12) -> DataFrame:
+def hop_plot_approx(graph: PropertyGraph, hops: int | None = None, lg_k: int = 12) -> DataFrame:
     """(depth, n_pairs) with a sketch of the vertices within each number of hops, one to a vertex: the form for graphs
-    on which breadth-first searches from all vertices can't run. Sketches of a vertex and its out-neighbours merge."""
+    on which breadth-first searches from all vertices can't run. Sketches of a vertex and its out-neighbours merge.
+
+    Without `hops` it runs until the estimates' sum stands still: sketches that a hop leaves as they are never change
+    again. The last row is then the last depth at which something was added.
+    """
+    spark = graph.edges.sparkSession
     ids = graph.vertex_ids().select(F.col("id").alias("v"))
     now = stage(ids.groupBy("v").agg(F.hll_sketch_agg("v", F.lit(lg_k)).alias("s")), "sketch")
-    out = now.agg(F.lit(0).alias("depth"), F.sum(F.hll_sketch_estimate("s")).alias("n_pairs"))
+    pairs = lambda: now.agg(F.sum(F.hll_sketch_estimate("s"))).first()[0]
+    found = [(0, pairs())]
     edges = graph.edges.select("src", "dst")
-    for depth in range(1, hops + 1):
+    while len(found) <= hops if hops is not None else len(found) < 2 or found[-1][1] != found[-2][1]:
         come = edges.join(now.toDF("dst", "s"), "dst").select(F.col("src").alias("v"), "s")
-        now = stage(come.union(now).groupBy("v").agg(F.hll_union_agg("s").alias("s")), "sketch")
-        out = out.union(now.agg(F.lit(depth), F.sum(F.hll_sketch_estimate("s"))))
-    return out
+        before, now = now, stage(come.union(now).groupBy("v").agg(F.hll_union_agg("s").alias("s")), "sketch")
+        discard(spark, before)
+        found.append((len(found), pairs()))
+    if hops is None:
+        found.pop()
+    return spark.createDataFrame(found, "depth int, n_pairs long")
+
+
+def hop_plot_error(approx: DataFrame, plot: DataFrame) -> DataFrame:
+    """(depth, n_pairs, exact_pairs, relative_error) of `approx` against the pairs of `plot` within each depth."""
+    a, p = approx.toDF("depth", "n_pairs"), plot.select(F.col("depth").alias("d"), F.col("n_pairs").alias("exact"))
+    within = a.join(p, F.col("d") <= F.col("depth"), "left").groupBy("depth", "n_pairs").agg(F.sum("exact").alias("exact_pairs"))
+    return within.withColumn("relative_error", F.round((F.col("n_pairs") - F.col("exact_pairs")) / F.col("exact_pairs"), 6))
 
 
 def influence(result: DataFrame, decay: float = 0.5) -> DataFrame:

@@ -334,8 +334,9 @@ def effective_diameter(spark, sf):
 
 @query
 def hop_plot_approx(spark, sf):
-    """Pairs within each number of hops from sketches; an estimate, so it has no SQL."""
-    return analytics.hop_plot_approx(g2(spark, sf), 6)
+    """Pairs within each number of hops from sketches, to the last level, and their error against the exact plot; an
+    estimate, so it has no SQL."""
+    return analytics.hop_plot_error(analytics.hop_plot_approx(g2(spark, sf)), _plot(spark, sf))
 
 
 @query

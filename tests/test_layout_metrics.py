@@ -111,6 +111,15 @@ def test_sketched_plot_is_near_the_exact_one(spark):
     assert all(abs(rough[d] - exact[d]) <= 0.03 * exact[d] + 1 for d in rough)
 
 
+def test_sketched_plot_runs_to_the_last_level(spark):
+    g = graph(spark, [(i, i + 1) for i in range(1, 12)])  # a path: eleven hops
+    ids = g.vertex_ids().select(F.col("id").alias("tid"), F.col("id").alias("v"))
+    exact = analytics.hop_plot(g, ids)
+    got = analytics.hop_plot_error(analytics.hop_plot_approx(g), exact).orderBy("depth").collect()
+    assert [r.depth for r in got] == [r.depth for r in exact.orderBy("depth").collect()] == list(range(12))
+    assert got[-1].exact_pairs == 78 and all(abs(r.relative_error) <= 0.03 for r in got)
+
+
 def test_generators_keep_their_ratio(spark, sf):
     g = g1(spark, sf)
     big = generate.scale(g, 4)
