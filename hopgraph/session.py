@@ -4,7 +4,10 @@ from __future__ import annotations
 
 import getpass
 import tempfile
+import threading
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -32,16 +35,20 @@ def get_session(cpus: int | str = "*", shuffle_partitions: int = 8, **conf: str)
 def shared_dir(spark: SparkSession) -> str:
     """The folder named by spark.checkpoint.dir, which every executor reaches.
 
-    A local folder is made and set only where the session names none, as in tests.
+    A local folder is made and set only where the session names none and runs in one process, as in tests; on a
+    cluster that is an error, as executors would write to folders of their own.
     """
-    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    context = spark.sparkContext
+    named = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
     if named:
         return named.rstrip("/")
-    if (held := spark.sparkContext._jsc.sc().getCheckpointDir()).isDefined():
+    if (held := context._jsc.sc().getCheckpointDir()).isDefined():
         return held.get().rstrip("/")
+    if not context.master.startswith("local") or context.master.startswith("local-cluster"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that every executor reaches")
     own = tempfile.mkdtemp(prefix=f"hopgraph-{getpass.getuser()}-")
-    spark.sparkContext.setCheckpointDir(f"file://{own}")
-    return spark.sparkContext._jsc.sc().getCheckpointDir().get().rstrip("/")
+    context.setCheckpointDir(f"file://{own}")
+    return context._jsc.sc().getCheckpointDir().get().rstrip("/")
 
 
 def new_path(spark: SparkSession, tag: str) -> str:
@@ -49,6 +56,22 @@ def new_path(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark)}/hopgraph-{tag}-{uuid.uuid4().hex}"
 
 
+_recorders = threading.local()
+
+
+@contextmanager
+def recording() -> Iterator[list[str]]:
+    """The paths of the tables that `stage` writes within the block, in this thread."""
+    stack = _recorders.__dict__.setdefault("stack", [])
+    made: list[str] = []
+    stack.append(made)
+    try:
+        yield made
+    finally:
+        # by place, as lists of equal paths are equal
+        del stack[next(k for k, x in enumerate(stack) if x is made)]
+
+
 def stage(df: DataFrame, tag: str) -> DataFrame:
     """Write `df` as Parquet to the shared folder and read it back.
 
@@ -57,14 +80,20 @@ def stage(df: DataFrame, tag: str) -> DataFrame:
     """
     path = new_path(df.sparkSession, tag)
     df.write.parquet(path)
+    for made in _recorders.__dict__.get("stack", ()):
+        made.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def discard(spark: SparkSession, *frames: DataFrame) -> None:
-    """Delete staged tables that no later plan reads."""
+def drop_tables(spark: SparkSession, paths: list[str]) -> None:
+    """Delete staged tables by their paths."""
     jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
-    for frame in frames:
-        for folder in {f.rsplit("/", 1)[0] for f in frame.inputFiles()}:
-            path = jvm.org.apache.hadoop.fs.Path(folder)
-            if "/hopgraph-" in folder:
-                path.getFileSystem(conf).delete(path, True)
+    for path in paths:
+        if "/hopgraph-" in path:
+            place = jvm.org.apache.hadoop.fs.Path(path)
+            place.getFileSystem(conf).delete(place, True)
+
+
+def discard(spark: SparkSession, *frames: DataFrame) -> None:
+    """Delete the staged tables that `frames` read, which no later plan may read."""
+    drop_tables(spark, sorted({f.rsplit("/", 1)[0] for frame in frames for f in frame.inputFiles()}))
