@@ -15,7 +15,8 @@ Words are encoded one by one and remembered: no piece of such a vocabulary cross
 
 Defined cases: a null or empty text has no word, zero measures, and fails the base check; where documents are few (under
 `min_documents`), the band is that of the script in the length class, of all in the class, then of the language, the
-script and all in any class; repeated rows are judged alike; an empty table gives no row; extra columns are ignored.
+script and all in any class; repeated rows are judged alike; a text of any length is measured whole; an empty table
+gives no row; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -27,8 +28,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from hopgraph.llm.batches import bounded
+from hopgraph.llm.batches import bounded, trimmed
 from hopgraph.llm import wordhash
 from hopgraph.llm.encoding import PieceEncoder, default_tokenizer
 from hopgraph.session import stage
@@ -158,10 +160,10 @@ def measure(docs: DataFrame, keep: list[Column], text: str = "text", vocabulary:
                 columns = [pa.array(v, kinds[k]) for v, (_, k) in zip(zip(*rows, strict=True), added, strict=True)]
                 yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *columns], [*batch.schema.names[:-1], *(n for n, _ in added)])
 
-    schema = chosen.drop("__text").schema
+    schema = StructType(chosen.schema.fields[:-1])
     for name, kind in added:
         schema = schema.add(name, kind)
-    return bounded(chosen).mapInArrow(run, schema)
+    return bounded(chosen).mapInArrow(trimmed(run), schema)
 
 
 #: The measures that have bands. The widening has a floor, so that a band of equal documents lets small differences pass.

@@ -8,6 +8,10 @@ of 8 bits with one interleaved scan, with any tables, sampling factors and resta
 The writer makes a grey image in which each payload byte is the level of one 8 x 8 block. With a DC quantiser
 of 8 a flat block of level s has the coefficient s - 128 exactly, so the thumbnail is the payload. Each row of
 blocks is a restart interval. A payload larger than one image holds becomes several images, end to end.
+
+Defined cases: a null text is empty, and its payload 64 zero bytes; a text of any length is stored whole, in as many
+images as it needs; equal texts have equal media; null or unreadable media give nulls; repeated rows are rows of their
+own; an empty table gives no row; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -22,8 +26,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from hopgraph.llm.batches import bounded
+from hopgraph.llm.batches import bounded, trimmed
 
 #: Blocks in a row of the writer's images, and rows in an image: 65,535 pixels at most on a side.
 ROW, ROWS = 64, 8191
@@ -340,7 +345,7 @@ def store_media(docs: DataFrame, keep: list[Column], text: str = "text", media:
                 pairs = [payload_of(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array([n for n, _ in pairs], pa.int64()), pa.array(encode([p for _, p in pairs]), pa.binary())], [*batch.schema.names[:-1], "n_bytes", media])
 
-    return bounded(chosen).mapInArrow(run, chosen.drop("__text").schema.add("n_bytes", "long").add(media, "binary"))
+    return bounded(chosen).mapInArrow(trimmed(run), StructType(chosen.schema.fields[:-1]).add("n_bytes", "long").add(media, "binary"))
 
 
 def media_features(stored: DataFrame, keep: list[Column], media: str = "media") -> DataFrame:
@@ -382,10 +387,10 @@ def media_features(stored: DataFrame, keep: list[Column], media: str = "media")
                 rows = [row(x, images.get(k)) for k, x in enumerate(data)]
                 yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *(pa.array(v, t) for v, (_, t, _) in zip(zip(*rows, strict=True), added, strict=True))], [*batch.schema.names[:-1], *(n for n, _, _ in added)])
 
-    schema = chosen.drop("__media").schema
+    schema = StructType(chosen.schema.fields[:-1])
     for name, _, kind in added:
         schema = schema.add(name, kind)
-    return bounded(chosen).mapInArrow(run, schema)
+    return bounded(chosen).mapInArrow(trimmed(run), schema)
 
 
 def op2_jpeg_media(spark: SparkSession, sf_dir: str) -> DataFrame:

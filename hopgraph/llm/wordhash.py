@@ -13,7 +13,8 @@ SEPARATOR[[9, 10, 11, 12, 13, 32]] = True
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 _P, _Q = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)  # odd, so invertible modulo 2^64
-BLOCK = 2 << 20
+#: Bytes hashed at once: some ten arrays of eight times as much are held meanwhile.
+BLOCK = 1 << 18
 
 
 def mix(x: np.ndarray) -> np.ndarray:
