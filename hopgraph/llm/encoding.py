@@ -12,11 +12,12 @@ from array import array
 from codecs import charmap_decode
 
 import numpy as np
-import pyarrow as pa
+
+from hopgraph.llm.batches import release
 
 #: Pieces that a worker remembers; some 200 bytes each. They are held in two generations: when the younger has
 #: half of them it becomes the older, whose pieces come back when asked for again and else are forgotten with it.
-CACHE_PIECES = 700_000
+CACHE_PIECES = 1_000_000
 
 #: The public byte alphabet of byte-level BPE: printable bytes stand for themselves, others from U+0100 on.
 _PRINTABLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
@@ -24,6 +25,24 @@ BYTE_CHARS = {b: 256 + k for k, b in enumerate(sorted(set(range(256)) - set(_PRI
 _CHARMAP = "".join(chr(BYTE_CHARS.get(b, b)) for b in range(256))
 
 
+#: Signs that, in a row after a word's letters, are one more word to the pre-tokenizer.
+MARKS = r"""!"#$%&()*+,-./:;<=>?@[\]^_`{|}~"""
+
+
+class _Tails(dict):
+    """Ids of rows of MARKS."""
+
+    def __init__(self, owner: PieceEncoder):
+        super().__init__()
+        self.owner = owner
+
+    def __missing__(self, tail: str) -> bytes:
+        (ids,) = self.owner.plain([tail])
+        if len(self) < 10_000:
+            self[tail] = ids
+        return ids
+
+
 class _Pieces(dict):
     """Ids of pieces, worked out when first asked for; None for a piece whose cut isn't safe."""
 
@@ -44,8 +63,8 @@ class _Pieces(dict):
             ids = self._word(piece)
         elif not piece or piece[0].isspace() or piece[-1].isspace():
             ids = None
-        elif (mark := self.owner.marks.get(piece[-1])) is not None and (core := piece[:-1]).isalpha():
-            ids = self[core] + mark
+        elif (core := piece.rstrip(MARKS)).isalpha():
+            ids = self[core] + self.owner.tails[piece[len(core) :]]
         elif "\n" in piece and None not in (parts := self._lines(piece)):
             return self.owner.newline.join(parts)  # seldom seen again, so not remembered
         else:
@@ -72,7 +91,7 @@ class PieceEncoder:
         self.model._resize_cache(0)  # this class remembers; the model's own memory of pieces would only cost time
         self.n_ids = self.tokenizer.get_vocab_size()
         self.cache_pieces = cache_pieces
-        self.marks = dict(zip(".,;:!?", self.plain(list(".,;:!?")), strict=True))
+        self.tails = _Tails(self)
         (self.newline,) = self.plain(["\n"])
         self.spaced, self.heads = _Pieces(self, " "), _Pieces(self, "")
 
@@ -122,7 +141,7 @@ def forget() -> None:
     """Free what this worker's encoders remember, for a task that needs the memory and encodes nothing."""
     for held in _held.values():
         held.forget()
-    pa.default_memory_pool().release_unused()
+    release()
 
 
 def default_tokenizer() -> str:

@@ -10,11 +10,14 @@ last tokens of a shard are left over, and these go to sequences whose lengths ar
 Shards are dealt by content, so that neighbours meet. A piece's BM25 weights, projected at random to a few dimensions,
 go down a tree that was fitted on a sample: each node cuts along the direction in which its pieces differ most, where
 their tokens divide as the shards do. Equal pieces differ in a hash of their ids, so a large group of them divides too.
+Rows that repeat an id and a text, as the passes of a mixture do, are kept in different windows of their shard, as long as
+there is anything else to fill a window with.
 
 Inverse document frequencies and the mean length are taken over the whole corpus.
 
-Defined cases: a null text is empty and has the end id alone; rows with one id are separate documents; an
-empty table gives no row; a null id is kept. Extra columns are ignored.
+Defined cases: a null text is empty and has the end id alone; rows with one id are separate documents; a text of any
+length is encoded whole, its whole windows are sequences of their own, and ties in the ranking go by id; an empty table
+gives no row; a null id is kept. Extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -29,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hopgraph.llm.batches import bounded
+from hopgraph.llm.batches import bounded, release, slices, trimmed
 from hopgraph.llm.encoding import default_tokenizer, encoder, forget
 from hopgraph.session import stage
 
@@ -38,38 +41,36 @@ PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long,
 
 
 def tokens(docs: DataFrame, doc_id: str, text: str, tokenizer: str, end_id: int) -> DataFrame:
-    """One row a document (doc_id, ids as 16- or 32-bit little-endian bytes, n); a task's last row counts,
-    for each token id, the documents of the task that hold it (counts as 64-bit, n the documents)."""
+    """One row a document (doc_id, ids as 16- or 32-bit little-endian bytes, n), counts being null; a task's last row has
+    no ids: its counts say, for each token id as 64 bits, how many documents of the task hold it, and n how many there are."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = encoder(tokenizer)
         kind = "<u2" if coder.n_ids <= 65536 else "<u4"
         counts, docs_seen = np.zeros(coder.n_ids, dtype=np.int64), 0
+        seen = np.zeros(coder.n_ids, dtype=bool)
 
-        def rows(ids, data, n, counted):
-            return pa.RecordBatch.from_arrays([ids, pa.array(data, pa.binary()), pa.array(n, pa.int64()), pa.array([counted] * len(n), pa.bool_())], ["doc_id", "ids", "n", "counted"])
+        def rows(doc_ids, data, n, counted=None):
+            return pa.RecordBatch.from_arrays([doc_ids, pa.array(data, pa.binary()), pa.array(n, pa.int64()), pa.array([counted] * len(n), pa.binary())], ["doc_id", "ids", "n", "counts"])
 
         for whole in batches:
-            for at in range(0, whole.num_rows, 512):
-                batch = whole.slice(at, 512)
+            for batch in slices(whole, 512):
                 data, n = [], []
                 for ids in coder.encode([t or "" for t in batch.column(1).to_pylist()]):
-                    a = np.append(np.frombuffer(ids, "<u4"), end_id)
-                    seen = np.zeros(coder.n_ids, dtype=bool) if a.size > 20_000 else None
-                    if seen is None:
-                        counts[np.unique(a)] += 1
-                    else:
-                        seen[a] = True
-                        counts += seen
+                    a = np.append(np.frombuffer(ids, "<u4"), np.uint32(end_id))
+                    seen[a] = True
+                    held = np.flatnonzero(seen)
+                    counts[held] += 1
+                    seen[held] = False
                     data.append(a.astype(kind).tobytes())
                     n.append(a.size)
                 docs_seen += len(n)
-                yield rows(batch.column(0), data, n, False)
+                yield rows(batch.column(0), data, n)
         if docs_seen:
-            yield rows(pa.array([None], pa.int64()), [counts.tobytes()], [docs_seen], True)
+            yield rows(pa.array([None], pa.int64()), [None], [docs_seen], counts.tobytes())
 
     chosen = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return bounded(chosen).mapInArrow(run, "doc_id long, ids binary, n long, counted boolean")
+    return bounded(chosen).mapInArrow(trimmed(run), "doc_id long, ids binary, n long, counts binary")
 
 
 def document_frequencies(encoded: DataFrame, n_ids: int) -> np.ndarray:
@@ -84,7 +85,7 @@ def document_frequencies(encoded: DataFrame, n_ids: int) -> np.ndarray:
         if held.size:
             yield pa.RecordBatch.from_arrays([pa.array(held), pa.array(total[held])], ["token", "df"])
 
-    sums = encoded.where("counted").select("ids").mapInArrow(add, "token long, df long").groupBy("token").agg(F.sum("df").alias("df"))
+    sums = encoded.where("counts IS NOT NULL").select("counts").mapInArrow(trimmed(add), "token long, df long").groupBy("token").agg(F.sum("df").alias("df"))
     found = sums.toPandas()
     out = np.zeros(n_ids, dtype=np.int64)
     out[found["token"].to_numpy(dtype=np.int64)] = found["df"].to_numpy(dtype=np.int64)
@@ -102,13 +103,34 @@ def _axes(n_ids: int) -> np.ndarray:
     return np.random.default_rng(17).standard_normal((n_ids, SKETCH), dtype=np.float32)
 
 
-def sketch(ids: np.ndarray, idf: np.ndarray, mean_length: float) -> np.ndarray:
-    """The projected BM25 weights of one piece, of length 1."""
-    held, tf = np.unique(ids, return_counts=True)
-    tf = tf.astype(np.float32)
-    weight = idf[held] * tf * np.float32(K1 + 1) / (tf + np.float32(K1 * (1 - B + B * ids.size / max(mean_length, 1.0))))
-    out = weight @ _axes(idf.size)[held]
-    return out / max(np.float32(np.linalg.norm(out)), np.float32(1e-9))
+def term_counts(pieces: list[np.ndarray], width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(piece, token, how often) of every distinct token of each piece, pieces in order; at least one must not be empty."""
+    lengths = np.array([p.size for p in pieces])
+    # one sorted array of (piece, token) in the narrowest type, as a shard's memory is a few times its size
+    keys = np.concatenate(pieces).astype(np.uint32 if len(pieces) * width < 1 << 32 else np.uint64)
+    keys += np.repeat(np.arange(len(pieces), dtype=keys.dtype) * keys.dtype.type(width), lengths)
+    keys.sort()
+    first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+    tf = np.diff(first, append=keys.size).astype(np.float32)
+    keys = keys[first]
+    piece = (keys // keys.dtype.type(width)).astype(np.int32)
+    keys -= piece.astype(keys.dtype) * keys.dtype.type(width)
+    return piece, keys.astype(np.uint16 if width <= 1 << 16 else np.uint32), tf
+
+
+def term_weights(token: np.ndarray, tf: np.ndarray, lengths: np.ndarray, idf: np.ndarray, mean_length: float) -> np.ndarray:
+    """BM25 weights; `lengths` are those of the terms' pieces."""
+    norm = (K1 * (1 - B + B * lengths / max(mean_length, 1.0))).astype(np.float32)
+    return idf.astype(np.float32)[token] * (tf * np.float32(K1 + 1)) / (tf + norm)
+
+
+def sketches(pieces: list[np.ndarray], idf: np.ndarray, mean_length: float) -> np.ndarray:
+    """The projected BM25 weights of pieces that aren't empty, a row of length 1 for each."""
+    lengths = np.array([p.size for p in pieces])
+    piece, token, tf = term_counts(pieces, idf.size)
+    weight = term_weights(token, tf, lengths[piece], idf, mean_length)
+    out = np.add.reduceat(_axes(idf.size)[token] * weight[:, None], np.searchsorted(piece, np.arange(len(pieces))), axis=0)
+    return out / np.maximum(np.linalg.norm(out, axis=1, keepdims=True), np.float32(1e-9))
 
 
 def fit_tree(sketches: np.ndarray, apart: np.ndarray, sizes: np.ndarray, n: int, first: int = 0) -> int | tuple:
@@ -128,38 +150,39 @@ def fit_tree(sketches: np.ndarray, apart: np.ndarray, sizes: np.ndarray, n: int,
     return direction, cut, fit_tree(sketches[under], apart[under], sizes[under], low, first), fit_tree(sketches[~under], apart[~under], sizes[~under], n - low, first + low)
 
 
-def shard_of(tree: int | tuple, vector: np.ndarray, apart: float) -> int:
-    while not isinstance(tree, int):
-        direction, cut, lower, upper = tree
-        tree = lower if vector @ direction + APART * np.float32(apart) < cut else upper
-    return tree
+def shards_of(tree: int | tuple, vectors: np.ndarray, apart: np.ndarray) -> np.ndarray:
+    """The shard of each sketch."""
+    out = np.zeros(len(vectors), dtype=np.int64)
+    open_nodes = [(tree, np.arange(len(vectors)))]
+    while open_nodes:
+        node, which = open_nodes.pop()
+        if isinstance(node, int):
+            out[which] = node
+        elif which.size:
+            direction, cut, lower, upper = node
+            # row by row, so that equal sketches have equal values in every batch
+            under = (vectors[which] * direction).sum(axis=1) + APART * apart[which] < cut
+            open_nodes += [(lower, which[under]), (upper, which[~under])]
+    return out
 
 
 class ShardIndex:
-    """A BM25 inverted index over the pieces of one shard."""
+    """A BM25 inverted index over the pieces of one shard.
+
+    Tokens of at least an eighth of the pieces have a row of weights, for which a block of queries is one matrix
+    product; the others have a list of pieces.
+    """
 
     def __init__(self, pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, terms: int | None = None):
         self.n = len(pieces)
         lengths = np.array([p.size for p in pieces], dtype=np.int64)
         width = idf.size
-        # one sorted array of (piece, token) in the narrowest type, as a shard's memory is a few times its size
-        keys = np.concatenate(pieces).astype(np.uint32 if self.n * width < 1 << 32 else np.uint64)
-        keys += np.repeat(np.arange(self.n, dtype=keys.dtype) * keys.dtype.type(width), lengths)
-        keys.sort()
-        first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
-        tf = np.diff(first, append=keys.size).astype(np.float32)
-        keys = keys[first]
-        del first
-        doc = (keys // keys.dtype.type(width)).astype(np.int32)
-        token = (keys % keys.dtype.type(width)).astype(np.uint16 if width <= 1 << 16 else np.uint32)
-        del keys
-        norm = (K1 * (1 - B + B * lengths / max(mean_length, 1.0))).astype(np.float32)
-        weight = idf.astype(np.float32)[token] * (tf * np.float32(K1 + 1)) / (tf + norm[doc])
+        doc, token, tf = term_counts(pieces, width)
+        weight = term_weights(token, tf, lengths[doc], idf, mean_length)
         del tf
         # query terms of each piece: all, or those of the largest weight
         bounds = np.searchsorted(doc, np.arange(self.n + 1, dtype=np.int32))
         self.query = [token[a:b] if terms is None else token[a + np.argsort(-weight[a:b], kind="stable")[:terms]] for a, b in itertools.pairwise(bounds)]
-        # tokens of at least an eighth of the pieces have a row of weights, the others a list of pieces
         df = np.bincount(token, minlength=width)
         often = np.flatnonzero(df * 8 >= self.n)
         self.row = np.full(width, -1, dtype=np.int32)
@@ -173,36 +196,52 @@ class ShardIndex:
         df[often] = 0
         self.at = np.concatenate([[0], np.cumsum(df)])
         self.pieces = np.arange(self.n)  # those that the index still holds
+        self.ready: dict[int, np.ndarray] = {}  # what the rows give for queries that come soon
 
     def forget(self, unused: np.ndarray) -> None:
-        """Leave out pieces that are used up; they score nothing from now on."""
+        """Leave out pieces that are used up; they are not scored from now on."""
         held = unused[self.pieces]
         stays = held[self.doc]
         self.at = np.concatenate([[0], np.cumsum(stays)])[self.at]
         self.doc, self.weight = (np.cumsum(held) - 1)[self.doc[stays]], self.weight[stays]
         self.rows, self.pieces = np.ascontiguousarray(self.rows[:, held]), self.pieces[held]
+        self.ready = {seed: found[held] for seed, found in self.ready.items() if unused[seed]}
+
+    def prepare(self, seeds: list[int]) -> None:
+        """The rows' part of the scores of several queries at once."""
+        asked = np.zeros((len(seeds), len(self.rows)), dtype=np.float32)
+        for k, seed in enumerate(seeds):
+            row = self.row[self.query[seed]]
+            asked[k, row[row >= 0]] = 1
+        self.ready = dict(zip(seeds, asked @ self.rows, strict=True))
 
     def scores(self, seed: int) -> np.ndarray:
-        """The score of every piece for the seed's query terms."""
-        terms = self.query[seed]
-        row = self.row[terms]
-        found = np.zeros(self.pieces.size)
-        spans = [slice(a, b) for a, b in zip(self.at[terms].tolist(), self.at[terms.astype(np.int64) + 1].tolist(), strict=True) if a < b]
+        """The score of each piece in `pieces` for the seed's query terms."""
+        if seed not in self.ready:
+            self.prepare([seed])
+        terms = self.query[seed].astype(np.int64)
+        found = self.ready.pop(seed)
+        starts, ends = self.at[terms], self.at[terms + 1]
+        spans = [slice(a, b) for a, b in zip(starts.tolist(), ends.tolist(), strict=True) if a < b]
         if spans:
-            found += np.bincount(np.concatenate([self.doc[s] for s in spans]), np.concatenate([self.weight[s] for s in spans]), found.size)
-        often = np.zeros(found.size, dtype=np.float32)
-        for k in row[row >= 0].tolist():
-            often += self.rows[k]
-        found += often
-        out = np.zeros(self.n)
-        out[self.pieces] = found
-        return out
-
-
-def pack_pieces(pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, window: int, neighbours: int, terms: int | None = None) -> list[list[tuple[int, int, int]]]:
-    """Sequences of (piece, first token, tokens) that hold every token once; all but a few last are full."""
+            found = found + np.bincount(np.concatenate([self.doc[s] for s in spans]), np.concatenate([self.weight[s] for s in spans]), found.size)
+        return found
+
+
+#: Queries whose part over frequent tokens is worked out together.
+BLOCK = 32
+
+
+def pack_pieces(pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, window: int, neighbours: int, terms: int | None = None, alike: np.ndarray | None = None) -> list[list[tuple[int, int, int]]]:
+    """Sequences of (piece, first token, tokens) that hold every token once; all but a few last are full.
+
+    `neighbours` is the number that is ranked at once; the rest of the ranking follows where they don't fill a window.
+    Pieces of one number in `alike` share a window only where nothing else is left.
+    """
     index = ShardIndex(pieces, idf, mean_length, terms)
     size = np.array([p.size for p in pieces], dtype=np.int64)
+    alike = np.arange(len(pieces)) if alike is None else alike
+    several = np.bincount(alike)[alike] > 1
     taken = np.zeros(len(pieces), dtype=np.int64)  # tokens of each piece already placed
     unused = size > 0
     order = np.argsort(-size, kind="stable")
@@ -217,42 +256,54 @@ def pack_pieces(pieces: list[np.ndarray], idf: np.ndarray, mean_length: float, w
         unused[piece] = taken[piece] < size[piece]
         return n
 
+    def fit(sequence, found, space, whole):
+        for piece in found.tolist():
+            if not space:
+                break
+            if not unused[piece] or whole and size[piece] - taken[piece] > space:
+                continue
+            if several[piece]:
+                if alike[piece] in inside:
+                    continue
+                inside.add(alike[piece])
+            space -= place(sequence, piece, space)
+        return space
+
     while left >= window:
         while not unused[order[at]]:
             at += 1
-        seed, sequence = order[at], []
+        seed, sequence = int(order[at]), []
+        inside = {alike[seed]}
         space = window - place(sequence, seed, window)
         if space:
             n_unused = int(np.count_nonzero(unused))
             if n_unused < 0.7 * held:
                 index.forget(unused)
                 held = n_unused
-            score = np.where(unused, index.scores(seed), -1.0)
+            if seed not in index.ready:
+                ahead = order[at : at + 4 * BLOCK]
+                index.prepare([seed, *ahead[unused[ahead]][: BLOCK - 1].tolist()])
+            score = np.where(unused[index.pieces], index.scores(seed), -1.0)
             k, done = min(neighbours, score.size), 0
             near = np.argpartition(-score, k - 1)[:k]
             near = near[np.lexsort((near, -score[near]))]
-            near = near[score[near] > 0]
+            near = index.pieces[near[score[near] > 0]]
             while space and near.size:
-                for piece in near:
-                    if size[piece] - taken[piece] <= space:
-                        space -= place(sequence, piece, space)
-                        if not space:
-                            break
-                for piece in near:  # none of the nearest fits whole: cut
-                    if not space:
-                        break
-                    if unused[piece]:
-                        space -= place(sequence, piece, space)
+                space = fit(sequence, near, space, True)
+                space = fit(sequence, near, space, False)  # none of the nearest fits whole: cut
                 if not space:
                     break
                 if not done:  # the nearest are used up: the whole ranking, of which they are the first
-                    ranking = np.flatnonzero((score > 0) & unused)
-                    ranking = ranking[np.lexsort((ranking, -score[ranking]))]
+                    ranking = np.flatnonzero(score > 0)
+                    ranking = index.pieces[ranking[np.lexsort((ranking, -score[ranking]))]]
+                    done = near.size
                 near, done = ranking[done : done + neighbours], done + neighbours
-            while space:  # no neighbour is left
-                while not unused[order[at]]:
-                    at += 1
-                space -= place(sequence, order[at], space)
+            if space:  # no neighbour is left
+                others = order[at:][unused[order[at:]]]
+                space = fit(sequence, others, space, False)
+                for piece in others.tolist() if space else ():  # nothing but copies of what the window holds
+                    if space and unused[piece]:
+                        space -= place(sequence, piece, space)
         sequences.append(sequence)
         left -= window
     rest = [p for p in order[at:] if unused[p]]
@@ -279,7 +330,7 @@ def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     n_ids = encoder(tokenizer).n_ids
     kind = "<u2" if n_ids <= 65536 else "<u4"
     encoded = stage(tokens(docs, doc_id, text, tokenizer, end_id), "pack-tokens")
-    n_docs, n_all, n_rest = encoded.where("not counted").agg(F.count("*"), F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum(F.col("n") % window), F.lit(0))).first()
+    n_docs, n_all, n_rest = encoded.where("counts IS NULL").agg(F.count("*"), F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum(F.col("n") % window), F.lit(0))).first()
     df = document_frequencies(encoded, n_ids)
     idf = np.log1p((n_docs - df + 0.5) / (df + 0.5))
     mean_length = n_all / max(n_docs, 1)
@@ -290,47 +341,48 @@ def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     def apart_of(doc: int | None, raw: bytes) -> float:
         return zlib.crc32(raw, 0 if doc is None else doc & 0xFFFFFFFF) / (1 << 32)
 
-    def sketches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def sampled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = []
-            for doc, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                ids = np.frombuffer(raw, kind)
-                rest = ids[ids.size - ids.size % window :]
-                rows.append((sketch(rest, held.value, mean_length).tobytes(), apart_of(doc, raw), rest.size))
-            if rows:
-                v, a, n = zip(*rows, strict=True)
-                yield pa.RecordBatch.from_arrays([pa.array(v, pa.binary()), pa.array(a, pa.float64()), pa.array(n, pa.int64())], ["v", "a", "n"])
+            for part in slices(batch, 256):
+                raws = part.column(1).to_pylist()
+                ids = [np.frombuffer(raw, kind) for raw in raws]
+                rest = [x[x.size - x.size % window :] for x in ids]
+                apart = [apart_of(doc, raw) for doc, raw in zip(part.column(0).to_pylist(), raws, strict=True)]
+                vectors = [v.tobytes() for v in sketches(rest, held.value, mean_length)]
+                yield pa.RecordBatch.from_arrays([pa.array(vectors, pa.binary()), pa.array(apart, pa.float64()), pa.array([x.size for x in rest], pa.int64())], ["v", "a", "n"])
 
     tree: int | tuple = 0
     if n_shards > 1:
         share = min(FIT_PIECES * n_shards, MOST_FIT) / n_docs
-        some = encoded.where(~F.col("counted") & (F.col("n") % window > 0) & (F.pmod(F.xxhash64("doc_id", "ids"), F.lit(1_000_000)) < int(share * 1_000_000) + 1))
-        fit = bounded(some.select("doc_id", "ids")).mapInArrow(sketches, "v binary, a double, n long").orderBy("a", "v").toPandas()
+        some = encoded.where(F.col("counts").isNull() & (F.col("n") % window > 0) & (F.pmod(F.xxhash64("doc_id", "ids"), F.lit(1_000_000)) < int(share * 1_000_000) + 1))
+        fit = bounded(some.select("doc_id", "ids")).mapInArrow(trimmed(sampled), "v binary, a double, n long").orderBy("a", "v").toPandas()
         vectors = np.frombuffer(b"".join(fit["v"]), np.float32).reshape(-1, SKETCH)
         tree = fit_tree(vectors, fit["a"].to_numpy(np.float32), fit["n"].to_numpy(np.int64), n_shards)
     dealt = spark.sparkContext.broadcast(tree)  # a node a shard
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = {k: [] for k in ("shard", "doc_id", "start", "length", "ids_crc32", "doc_tokens", "ids")}
-            for doc, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                ids = np.frombuffer(raw, kind).astype("<u4")
-                whole = ids.size - ids.size % window
-                if whole == ids.size:  # no piece to match
-                    shard = zlib.crc32(raw, 0 if doc is None else doc & 0xFFFFFFFF) % n_shards
-                elif n_shards > 1:
-                    shard = shard_of(dealt.value, sketch(ids[whole:], held.value, mean_length), apart_of(doc, raw))
-                else:
-                    shard = 0
-                for start in [*range(0, whole, window), *([whole] if whole < ids.size else [])]:
-                    part = ids[start : start + window]
-                    full = part.size == window
-                    for k, v in zip(out, (shard, doc, start, part.size, zlib.crc32(part.tobytes()) if full else None, ids.size, None if full else part.astype(kind).tobytes()), strict=True):
-                        out[k].append(v)
-            types = (pa.int64(),) * 6 + (pa.binary(),)
-            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), types, strict=True)], list(out))
-
-    pieces = bounded(encoded.where("not counted").select("doc_id", "ids")).mapInArrow(cut, "shard long, doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids binary")
+            for part in slices(batch, 256):
+                out = {k: [] for k in ("shard", "doc_id", "start", "length", "ids_crc32", "doc_tokens", "ids")}
+                docs, raws = part.column(0).to_pylist(), part.column(1).to_pylist()
+                every = [np.frombuffer(raw, kind) for raw in raws]
+                apart = [apart_of(doc, raw) for doc, raw in zip(docs, raws, strict=True)]
+                rests = [k for k, ids in enumerate(every) if ids.size % window]
+                shards = np.array([int(a * n_shards) for a in apart])  # without a piece to match, any one
+                if n_shards > 1 and rests:
+                    vectors = sketches([every[k][every[k].size - every[k].size % window :] for k in rests], held.value, mean_length)
+                    shards[rests] = shards_of(dealt.value, vectors, np.array([apart[k] for k in rests], dtype=np.float32))
+                for doc, ids, shard in zip(docs, every, shards.tolist(), strict=True):
+                    for start in range(0, ids.size, window):
+                        piece = ids[start : start + window]
+                        full = piece.size == window
+                        row = (shard, doc, start, piece.size, zlib.crc32(piece.astype("<u4").tobytes()) if full else None, ids.size, None if full else piece.tobytes())
+                        for k, v in zip(out, row, strict=True):
+                            out[k].append(v)
+                types = (pa.int64(),) * 6 + (pa.binary(),)
+                yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), types, strict=True)], list(out))
+
+    pieces = bounded(encoded.where("counts IS NULL").select("doc_id", "ids")).mapInArrow(trimmed(cut), "shard long, doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids binary")
 
     def fill(shard: pa.Table) -> pa.Table:
         forget()
@@ -344,7 +396,9 @@ def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
                 sequence_id += 1
         own = [r for r in rows if r[5] is not None]
         ids = [np.frombuffer(r[5], kind) for r in own]
-        for sequence in pack_pieces(ids, held.value, mean_length, window, neighbours, terms) if ids else []:
+        known: dict[tuple, int] = {}  # rows that repeat, as passes of a mixture do
+        alike = np.array([known.setdefault((r[0], r[5]), len(known)) for r in own])
+        for sequence in pack_pieces(ids, held.value, mean_length, window, neighbours, terms, alike) if ids else []:
             offset = 0
             for piece, first, n in sequence:
                 doc, start, _, _, doc_tokens, _ = own[piece]
@@ -352,6 +406,7 @@ def pack_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
                 offset += n
             sequence_id += 1
         names = [c.split()[0] for c in PIECE.split(", ")]
+        release()
         return pa.table([pa.array(v, pa.int64()) for v in zip(*out, strict=True)], names)
 
     return bounded(pieces).groupBy("shard").applyInArrow(fill, PIECE)

@@ -129,9 +129,9 @@ def test_shards_hold_neighbours(spark):
     rng = np.random.default_rng(5)
     pieces = [rng.integers(0, 60, 40).astype("<u4") + np.uint32(60 * (i % 8)) for i in range(800)]
     idf = np.full(480, 2.0, dtype=np.float32)
-    vectors, apart = np.stack([packing.sketch(p, idf, 40.0) for p in pieces]), rng.random(800).astype(np.float32)
+    vectors, apart = packing.sketches(pieces, idf, 40.0), rng.random(800).astype(np.float32)
     tree = packing.fit_tree(vectors[:400], apart[:400], np.full(400, 40), 4)
-    dealt = np.array([packing.shard_of(tree, v, a) for v, a in zip(vectors, apart, strict=True)])
+    dealt = packing.shards_of(tree, vectors, apart)
     most = [np.bincount(dealt[k::8]).max() / 100 for k in range(8)]
     assert set(dealt) == {0, 1, 2, 3} and np.bincount(dealt).max() < 300 and np.mean(most) > 0.7
     copies = spark.createDataFrame([(i, prose(1, 200)) for i in range(400)], "doc_id long, text string")
