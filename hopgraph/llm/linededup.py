@@ -1,18 +1,21 @@
 """Removal of repeated passages by overlapping windows of three lines.
 
-A text is cut into units that keep their ends: lines, and, within a line of more than `wrap_words` words (crawled
-text often has a whole paragraph on one line), sentences. Units that aren't blank are numbered; each three
-in a row are a window, hashed to 128 bits. A window found more than once in the corpus stays where it is first,
-in the order of document id, text hash and place; all its later places are removed: the covered units of a
-document are merged, and what remains is put together again, unit by unit.
+A text is cut into its lines, which keep their ends. Lines that aren't blank are numbered; each three in a row are a
+window, hashed to 128 bits. A window found more than once in the corpus stays where it is first, in the order of
+document id, text hash and place; all its later places are removed: the covered lines of a document are merged, and
+what remains is put together again, line by line. With `unit="sentence"` every line is cut at its sentence ends too.
 
-A removed unit always remains in an earlier place: each removed window has its first occurrence before it.
+A removed line always remains in an earlier place: each removed window has its first occurrence before it.
 
-Defined cases: a null text stays null and has no unit; texts of fewer than three units never change; rows
-of one id and text share their places, so that neither is later than the other; null ids come first; an empty
-table gives no row; extra columns pass through the operator unchanged.
+A window that holds more than a millionth of all places (and 20,000) is met by its first place where it stands, which
+is a list of a million entries at most; only the others are brought together by their hashes. So no task gets more.
 
-`drop_passages` finds what these windows can't: a repeated run of words whose ends are no ends of units. Each run
+Defined cases: a null text stays null and has no line; texts of fewer than three lines that aren't blank never change;
+rows of one id and text share their places, so that neither is later than the other; null ids come first; a line of any
+length is one line; an empty table gives no row; extra columns pass through unchanged, but for those named like an
+output, whose place the output takes.
+
+`drop_passages` finds what these windows can't: a repeated run of words whose ends are no ends of lines. Each run
 of `least` words is hashed, and of each `gap` runs in a row the one of the least hash is kept, so that two texts
 that share `least + gap - 1` words in a row, wherever these stand, keep a run in common. Kept runs are then treated
 as the windows are: the first in the corpus stays, later ones lose their words.
@@ -27,28 +30,26 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from hopgraph.llm import wordhash
-from hopgraph.llm.batches import bounded
-from hopgraph.session import stage
+from hopgraph.llm.batches import bounded, slices, trimmed
+from hopgraph.session import discard, stage
 
-#: Documents with removals up to which their places are sent to every executor; beyond, both sides are shuffled.
-BROADCAST_ROWS = 500_000
+#: Bytes of removals up to which they are sent to every executor; beyond, both sides are shuffled.
+BROADCAST_BYTES = 64 << 20
+#: A window of more places than this, and more than this part of all, is not brought together in one task.
+HOT_PLACES, HOT_PART = 20_000, 1_000_000
 
 _WORD = re.compile("[^\x20\x09-\x0d]+")
 _SENTENCE = re.compile(r"(?<=[.!?] )")
 
 
-def units(text: str, wrap_words: int) -> list[str]:
-    """The units of a text, whose concatenation is the text."""
+def units(text: str, unit: str = "line") -> list[str]:
+    """The lines of a text, or its sentences, whose concatenation is the text."""
     lines = text.split("\n")
-    out: list[str] = []
-    for line in [x + "\n" for x in lines[:-1]] + lines[-1:]:
-        if line.count(" ") > wrap_words:
-            out += _SENTENCE.split(line)
-        else:
-            out.append(line)
-    return out
+    ended = [x + "\n" for x in lines[:-1]] + lines[-1:]
+    return ended if unit == "line" else [x for line in ended for x in _SENTENCE.split(line)]
 
 
 def solid_units(parts: list[str]) -> tuple[list[int], list[str]]:
@@ -66,28 +67,58 @@ def window_hashes(bare: list[str]) -> np.ndarray:
     return np.frombuffer(raw, dtype=">i8").astype(np.int64).reshape(-1, 2)
 
 
-def _with_later_windows(docs: DataFrame, find: Callable, doc_id: str, text: str) -> DataFrame:
-    """`docs` and `__windows`, the places of windows that stand earlier in the corpus; `find` gives places and hashes."""
+def _with_later_windows(docs: DataFrame, find: Callable, doc_id: str, text: str, keep: list[str]) -> DataFrame:
+    """The columns `keep`, the text, and the places of windows that stand earlier in the corpus, as columns 0, 1, ...;
+    `find` gives places and hashes."""
     keyed = docs.select(F.col(doc_id).cast("long").alias("d"), F.xxhash64(text).alias("t"), F.col(text).alias("x"))
-    found = bounded(keyed).mapInArrow(find, "d long, t long, k int, h long, g long")
+    found = stage(bounded(keyed).mapInArrow(trimmed(find), "d long, t long, k int, h long, g long"), "line-windows")
     place = F.struct("d", "t", "k")
-    first = found.groupBy("h", "g").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").select("h", "g", "first")
-    later = found.join(first, ["h", "g"]).where(~place.eqNullSafe(F.col("first")))
-    removals = later.groupBy("d", "t").agg(F.collect_set("k").alias("__windows"))  # no more than a text has units
-    removals = stage(removals.select(F.col("d").alias("__d"), F.col("t").alias("__t"), "__windows"), "line-removals")
-    few = F.broadcast(removals) if removals.count() <= BROADCAST_ROWS else removals
-    same = docs[doc_id].cast("long").eqNullSafe(F.col("__d")) & (F.xxhash64(docs[text]) == F.col("__t"))
-    return docs.join(few, same, "left").select(*(docs[c] for c in docs.columns), F.col("__windows"))
+    first = found.groupBy("h", "g").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1")
+    first = stage(first, "line-firsts")
+    often = F.col("n") > max(HOT_PLACES, found.count() // HOT_PART)
+    hot = first.where(often).select("h", "g", "first")
+    later = found.join(first.where(~often).select("h", "g", "first"), ["h", "g"])
+    if not hot.isEmpty():  # fewer than HOT_PART rows
+        rest = found.join(F.broadcast(hot.select("h", "g")), ["h", "g"], "left_anti")
+        later = rest.join(first.where(~often).select("h", "g", "first"), ["h", "g"]).unionByName(found.join(F.broadcast(hot), ["h", "g"]))
+    later = later.where(~place.eqNullSafe(F.col("first")))
+    removals = later.groupBy("d", "t").agg(F.collect_set("k").alias("windows"))  # no more than a text has lines
+    removals = stage(removals, "line-removals")
+    discard(docs.sparkSession, found, first)
+    size = removals.agg(F.coalesce(F.sum(F.size("windows") * 4 + 64), F.lit(0))).first()[0]
+    few = F.broadcast(removals) if size <= BROADCAST_BYTES else removals
+    # numbers for names, whatever the table's columns are called
+    plain = docs.select(*(docs[c].alias(str(i)) for i, c in enumerate(keep)), docs[text].alias("x"), docs[doc_id].cast("long").alias("i"))
+    same = F.col("i").eqNullSafe(F.col("d")) & (F.xxhash64("x") == F.col("t"))
+    return plain.join(few, same, "left").select(*(F.col(str(i)) for i in range(len(keep))), "x", "windows")
+
+
+def _cleaned(docs: DataFrame, find: Callable, clean: Callable, doc_id: str, text: str, out: str, counts: tuple[str, ...]) -> DataFrame:
+    """`docs` with `out` and the counts that `clean(text, windows)` gives."""
+    keep = [c for c in docs.columns if c not in (out, *counts)]
+    joined = _with_later_windows(docs, find, doc_id, text, keep)
+
+    def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in slices(whole, 256):
+                done = [clean(t, windows or ()) for t, windows in zip(batch.column(len(keep)).to_pylist(), batch.column(len(keep) + 1).to_pylist(), strict=True)]
+                added = [pa.array(v, pa.int64() if k else pa.string()) for k, v in enumerate(zip(*done, strict=True))]
+                yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], *added], schema.names)
+
+    fields = [StructField(c, docs.schema[c].dataType) for c in keep]
+    schema = StructType([*fields, StructField(out, StringType()), *(StructField(c, LongType()) for c in counts)])
+    return bounded(joined).mapInArrow(trimmed(remove), schema)
 
 
-def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", wrap_words: int = 40, out: str = "clean_text") -> DataFrame:
-    """`docs` with its columns, and `out`, n_units, n_removed."""
+def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", unit: str = "line", out: str = "clean_text") -> DataFrame:
+    """`docs` with its columns, and `out`, n_units, n_removed. `unit` is "line" or "sentence"."""
+    if unit not in ("line", "sentence"):
+        raise ValueError(f"a unit is a line or a sentence, not {unit}")
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 256):
-                batch = whole.slice(at, 256)
-                hashes = [window_hashes(solid_units(units(t or "", wrap_words))[1]) for t in batch.column(2).to_pylist()]
+            for batch in slices(whole, 256):
+                hashes = [window_hashes(solid_units(units(t or "", unit))[1]) for t in batch.column(2).to_pylist()]
                 counts = np.array([len(h) for h in hashes])
                 if not counts.sum():
                     continue
@@ -96,25 +127,14 @@ def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", wr
                 both = np.concatenate(hashes)
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(k.astype(np.int32)), pa.array(both[:, 0]), pa.array(both[:, 1])], ["d", "t", "k", "h", "g"])
 
-    joined = _with_later_windows(docs, find, doc_id, text)
-    at_text = docs.columns.index(text)
+    def clean(t: str | None, windows: list[int]) -> tuple[str | None, int, int]:
+        parts = units(t or "", unit)
+        places = solid_units(parts)[0]
+        # the covered places of all removed windows, merged
+        covered = {places[k + j] for k in windows for j in range(3)}
+        return "".join(x for i, x in enumerate(parts) if i not in covered) if covered else t, len(places), len(covered)
 
-    def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for at in range(0, whole.num_rows, 256):
-                batch = whole.slice(at, 256)
-                clean, n, gone = [], [], []
-                for t, windows in zip(batch.column(at_text).to_pylist(), batch.column(batch.num_columns - 1).to_pylist(), strict=True):
-                    parts = units(t or "", wrap_words)
-                    places = solid_units(parts)[0]
-                    # the covered places of all removed windows, merged
-                    covered = {places[k + j] for k in windows or () for j in range(3)}
-                    clean.append("".join(x for i, x in enumerate(parts) if i not in covered) if covered else t)
-                    n.append(len(places))
-                    gone.append(len(covered))
-                yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(clean, pa.string()), pa.array(n, pa.int64()), pa.array(gone, pa.int64())], [*batch.schema.names[:-1], out, "n_units", "n_removed"])
-
-    return bounded(joined).mapInArrow(remove, docs.select(docs.columns).schema.add(out, "string").add("n_units", "long").add("n_removed", "long"))
+    return _cleaned(docs, find, clean, doc_id, text, out, ("n_units", "n_removed"))
 
 
 def kept_runs(hashes: np.ndarray, least: int, gap: int) -> tuple[np.ndarray, np.ndarray]:
@@ -146,8 +166,7 @@ def drop_passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", l
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 256):
-                batch = whole.slice(at, 256)
+            for batch in slices(whole, 256):
                 hashes, counts = wordhash.words([(t or "").encode() for t in batch.column(2).to_pylist()])
                 found = [kept_runs(hashes[end - n : end], least, gap) for n, end in zip(counts.tolist(), np.cumsum(counts).tolist(), strict=True)]
                 rows = pa.array(np.repeat(np.arange(len(found)), [len(k) for k, _ in found]))
@@ -155,33 +174,29 @@ def drop_passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", l
                 k = np.concatenate([k for k, _ in found]).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(k), pa.array(np.ascontiguousarray(both[:, 0])), pa.array(np.ascontiguousarray(both[:, 1]))], ["d", "t", "k", "h", "g"])
 
-    joined = _with_later_windows(docs, find, doc_id, text)
-    at_text = docs.columns.index(text)
-
-    def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            done = [without_words(t, places, least) if places else (t, 0) for t, places in zip(batch.column(at_text).to_pylist(), batch.column(batch.num_columns - 1).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array([t for t, _ in done], pa.string()), pa.array([n for _, n in done], pa.int64())], [*batch.schema.names[:-1], out, "n_words_removed"])
+    def clean(t: str | None, places: list[int]) -> tuple[str | None, int]:
+        return without_words(t, places, least) if places else (t, 0)
 
-    return bounded(joined).mapInArrow(remove, docs.select(docs.columns).schema.add(out, "string").add("n_words_removed", "long"))
+    return _cleaned(docs, find, clean, doc_id, text, out, ("n_words_removed",))
 
 
 def op6_line_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """doc_id, n_units, n_removed, clean_chars, clean_sha256 of every document."""
+    """doc_id, n_units, n_removed, clean_chars, clean_sha256 of every document; units are lines."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     done = drop_repeats(docs)
     return done.select("doc_id", F.col("n_units").cast("long"), F.col("n_removed").cast("long"), F.char_length("clean_text").cast("long").alias("clean_chars"), F.sha2("clean_text", 256).alias("clean_sha256"))
 
 
+def op6b_passage_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, n_words_removed, clean_chars, clean_sha256 of every document, without repeated runs of 50 words or more."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
+    return drop_passages(docs).select("doc_id", "n_words_removed", F.char_length("clean_text").cast("long").alias("clean_chars"), F.sha2("clean_text", 256).alias("clean_sha256"))
+
+
 OP6_SQL = r"""
-WITH l AS (
-  SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS ln, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) AS li,
+WITH e AS (SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS ln, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) AS place,
     len(string_split(coalesce(text, ''), chr(10))) AS nl FROM documents),
-e AS (SELECT doc_id, li, ln || CASE WHEN li < nl THEN chr(10) ELSE '' END AS x FROM l),
-p AS (SELECT doc_id, li, CASE WHEN length(x) - length(replace(x, ' ', '')) > 40
-    THEN string_split(regexp_replace(x, '([.!?] )', '\1' || chr(1), 'g'), chr(1)) ELSE [x] END AS parts FROM e),
-q AS (SELECT doc_id, li, unnest(parts) AS u, generate_subscripts(parts, 1) AS pi FROM p),
-u AS (SELECT doc_id, row_number() OVER (PARTITION BY doc_id ORDER BY li, pi) AS place, u, trim(replace(u, chr(10), ' ')) AS w FROM q),
+u AS (SELECT doc_id, place, ln || CASE WHEN place < nl THEN chr(10) ELSE '' END AS u, trim(ln) AS w FROM e),
 s AS (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY place) AS k FROM u WHERE w <> ''),
 t AS (SELECT doc_id, k, w AS a, lead(w, 1) OVER d AS b, lead(w, 2) OVER d AS c FROM s WINDOW d AS (PARTITION BY doc_id ORDER BY k)),
 r AS (SELECT *, row_number() OVER (PARTITION BY a, b, c ORDER BY doc_id, k) AS seen FROM t WHERE c IS NOT NULL),

@@ -11,6 +11,7 @@ QUERIES = {
     "op4_retrieval_packing": packing.op4_retrieval_packing,
     "op5_minhash_neardup": neardup.op5_minhash_neardup,
     "op6_line_windows": linededup.op6_line_windows,
+    "op6b_passage_runs": linededup.op6b_passage_runs,
     "op7_url_filter": urlfilter.op7_url_filter,
     "op8_token_binary": tokenio.op8_token_binary,
     "op9_temperature_mix": mixing.op9_temperature_mix,

@@ -36,10 +36,11 @@ def hard(spark):
 
 
 def clashing(spark):
-    """The same with extra columns of names that operators use themselves."""
+    """The same with extra columns of names that operators use themselves, their outputs' among them."""
     from pyspark.sql import functions as F
 
     extra = ["h", "g", "d", "t", "k", "n", "ids", "row", "node", "bucket", "label", "start", "tokens", "score", "removed", "key", "shard", "length"]
+    extra += ["n_units", "n_removed", "clean_text", "n_words_removed", "mix_tokens", "mix_pass", "lang_pred", "__text", "__windows", "n_words", "kept", "band", "component_id", "text_hash", "frame", "sequence_id", "0", "i", "x", "column_0"]
     return hard(spark).select("*", *(F.lit(7).alias(c) for c in extra))
 
 

@@ -2,6 +2,7 @@ import itertools
 import re
 
 import numpy as np
+import pytest
 
 from hopgraph.llm import linededup, neardup, wordhash
 from hopgraph.operators.components import star_components
@@ -100,11 +101,11 @@ def test_components_of_chains_and_hubs(spark):
     assert all(got[i] == 0 for i in range(61)) and all(got[x] == 1000 for x in range(1000, 1300)) and 5000 not in got
 
 
-def brute_lines(rows, wrap=40):
+def brute_lines(rows, unit="line"):
     def cut(t):
         out = []
         for x in re.findall(r"[^\n]*\n|[^\n]+$", t or ""):
-            out += re.split(r"(?<=[.!?] )", x) if x.count(" ") > wrap else [x]
+            out += re.split(r"(?<=[.!?] )", x) if unit == "sentence" else [x]
         return out
 
     seen, gone = {}, {}
@@ -118,15 +119,19 @@ def brute_lines(rows, wrap=40):
     return sorted(((d, "".join(x for i, x in enumerate(cut(t)) if i not in gone.get((d, t), ())) if t is not None else None) for d, t in rows), key=str)
 
 
-def test_repeated_passages_go_and_first_ones_stay(spark):
+@pytest.mark.parametrize(("unit", "hot"), [("line", 20_000), ("line", 1), ("sentence", 20_000)])
+def test_repeated_passages_go_and_first_ones_stay(spark, monkeypatch, unit, hot):
+    monkeypatch.setattr(linededup, "HOT_PLACES", hot)  # with 1, windows of more than one place are met where they stand
     passage = "Alpha one two.\nBeta three four.\nGamma five six.\nDelta seven.\n"
     inline = "First part of it here. Second part of it there. Third part of it everywhere. "
-    rows = [(1, "own line\n" + passage + "tail"), (2, passage + "other tail\n"), (3, prose(1, 30) + " " + inline + prose(2, 30)), (4, prose(3, 35) + ". " + inline + prose(4, 30)), (5, "a\n" * 6), (6, "x\ny\n"), (7, None), (8, "")]
+    rows = [(1, "own line\n" + passage + "tail"), (2, passage + "other tail\n"), (3, prose(1, 30) + ". " + inline + prose(2, 30)), (4, prose(3, 35) + ". " + inline + prose(4, 30)), (5, "a\n" * 6), (6, "x\ny\n"), (7, None), (8, "")]
+    rows += [(20 + i, f"head {i}\n" + "one\ntwo\nthree\nfour\n" * (i % 3 + 1)) for i in range(30)]
     docs = spark.createDataFrame([(d, t, "en", "s", 1) for d, t in rows], SCHEMA)
-    got = linededup.drop_repeats(docs).collect()
-    assert sorted(((r.doc_id, r.clean_text) for r in got), key=str) == brute_lines(rows)
+    got = linededup.drop_repeats(docs, unit=unit).collect()
+    assert sorted(((r.doc_id, r.clean_text) for r in got), key=str) == brute_lines(rows, unit)
     by = {r.doc_id: r for r in got}
     assert by[1].n_removed == 0 and by[2].clean_text == "other tail\n" and by[5].clean_text == "a\n"
+    assert (inline in by[4].clean_text) == (unit == "line")
 
 
 def test_line_hard_rows(spark):
@@ -135,6 +140,8 @@ def test_line_hard_rows(spark):
     assert sorted(((r.doc_id, r.clean_text) for r in got), key=str) == brute_lines(rows)
     assert linededup.drop_repeats(empty(spark)).count() == 0
     assert set(hard(spark).columns) < set(linededup.drop_repeats(hard(spark)).columns)
+    names = linededup.drop_passages(clashing(spark)).columns
+    assert len(names) == len(set(names)) and set(clashing(spark).columns) <= {*names, "n_words_removed", "clean_text"}
 
 
 def test_passages_in_mid_sentence_and_in_two_long_lines(spark):
