@@ -8,13 +8,16 @@
 The reader is deterministic: it cuts after each "</s>", takes the head, then the role up to the first "[/INST]",
 then the text. A turn is rendered plainly and read back; where the result differs from the source, or a control
 string stands in it, the turn is escaped. Escaped content holds no "<" and no "[", so it always reads back.
-The loss mask covers the texts of the assistant's turns, as spans of code points of the rendered string.
+The loss mask covers the texts of the assistant's turns: a span says where the text begins in the rendered string, in
+code points, and how long it is; and, so that a reader need not count from the beginning each time, the number of its
+turn, where it begins in that turn, and whether it is escaped there. So reading grows with the length of a conversation.
 
 Everything is DataFrame functions: one shuffle by conversation, a running length within it, one aggregation.
 
 Defined cases: a null role or text is empty; turns order by turn (null first), then role, then text, and rows
-that repeat are turns of their own; rows with a null conversation form one conversation; an empty table gives
-no row; extra columns are ignored.
+that repeat are turns of their own; rows with a null conversation form one conversation; a text of any length is one
+turn, and a conversation is one row, so it must fit a task's memory; an empty table gives no row; extra columns are
+ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -58,8 +61,8 @@ def read_conversation(rendered: Column) -> Column:
 
 
 def format_conversations(turns: DataFrame, conv_id: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text", learner: str = "assistant") -> DataFrame:
-    """One row a conversation: conv_id, formatted, loss_spans (start, length), n_source_turns, n_escaped,
-    round_trip (whether reading `formatted` gave the source's turns)."""
+    """One row a conversation: conv_id, formatted, loss_spans (start, length, turn, start_in_turn, escaped),
+    n_source_turns, n_escaped, round_trip (whether reading `formatted` gave the source's turns)."""
     clean = turns.select(F.col(conv_id).alias("conv_id"), F.col(turn).alias("turn"), F.coalesce(F.col(role), F.lit("")).alias("role"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     # the raw columns alone are shuffled; what is rendered is longer
     dealt = clean.repartition("conv_id")
@@ -77,7 +80,8 @@ def format_conversations(turns: DataFrame, conv_id: str = "conv_id", turn: str =
     length = F.char_length("head") + F.char_length("shown") + len(CLOSE)
     placed = parts.withColumn("number", F.row_number().over(order)).withColumn("end", F.sum(length).over(order.rowsBetween(Window.unboundedPreceding, 0)))
     start = F.col("end") - len(CLOSE) - F.char_length("shown")
-    line = F.struct("number", F.concat("head", "shown", F.lit(CLOSE)).alias("line"), F.struct("role", "text").alias("source"), F.struct(start.alias("start"), F.char_length("shown").cast("long").alias("length")).alias("span"), "escaped")
+    span = F.struct(start.alias("start"), F.char_length("shown").cast("long").alias("length"), F.col("number").alias("turn"), F.char_length("head").alias("start_in_turn"), "escaped")
+    line = F.struct("number", F.concat("head", "shown", F.lit(CLOSE)).alias("line"), F.struct("role", "text").alias("source"), span.alias("span"), "escaped")
     whole = placed.groupBy("conv_id").agg(F.array_sort(F.collect_list(line)).alias("lines"))
     text_of = F.concat_ws("", F.transform("lines", lambda x: x["line"]))
     learned = F.filter("lines", lambda x: x["source"]["role"] == learner)
@@ -92,20 +96,13 @@ def digests(formatted: DataFrame) -> DataFrame:
     """The contract's columns, from the rendered string and its spans alone."""
     turns = read_conversation(F.col("formatted"))
     spoken = F.concat_ws("", F.transform("turns", lambda x: F.concat(x["role"], F.lit("\n"), x["text"], F.lit("\n"))))
-    # an escaped span shows entities; whether it is escaped stands in its head, so each turn is read with it
-    masked = F.transform("loss_spans", lambda s: F.substr("formatted", s["start"].cast("int") + 1, s["length"].cast("int")))
-    marks = F.transform("loss_spans", lambda s: _span_is_escaped(F.col("formatted"), s))
-    learned = F.concat_ws("", F.zip_with(masked, marks, lambda x, e: F.when(e, unescape(x)).otherwise(x)))
-    held = formatted.withColumn("turns", turns).withColumn("learned", learned)
+    lines = F.split("formatted", CLOSE)
+    masked = F.transform("loss_spans", lambda s: F.struct(F.substr(F.col("lines")[s["turn"] - 1], s["start_in_turn"] + 1, s["length"].cast("int")).alias("text"), s["escaped"].alias("escaped")))
+    learned = F.concat_ws("", F.transform(masked, lambda m: F.when(m["escaped"], unescape(m["text"])).otherwise(m["text"])))
+    held = formatted.withColumn("turns", turns).withColumn("lines", lines).withColumn("learned", learned)
     return held.select("conv_id", F.size("turns").cast("long").alias("n_turns"), F.sha2(spoken, 256).alias("turns_sha256"), F.char_length("learned").cast("long").alias("loss_chars"), F.sha2("learned", 256).alias("loss_sha256"), F.char_length("formatted").cast("long").alias("formatted_chars"), "n_escaped", "round_trip")
 
 
-def _span_is_escaped(formatted: Column, span: Column) -> Column:
-    """Whether the last head before a span is that of an escaped turn."""
-    before = F.substr(formatted, F.lit(1), span["start"].cast("int"))
-    return F.startswith(F.substring_index(before, OPEN + "[", -1), F.lit(ESCAPED[1:]))
-
-
 def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All conversations and conversation -1, whose texts hold control strings, formatted and read back."""
     table = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", "turn", "role", "text")

@@ -6,12 +6,14 @@ landmarks: a text's features are its kernel values against them, times the inver
 among the landmarks. One-versus-rest kernel ridge regression is a linear ridge on these features. A batch
 is scored by two matrix products: presence (texts by n-grams) times landmarks, then times coefficients.
 
-The model is fitted on a bounded sample of labelled rows: `per_language` of each language, those of least
-hash. Predictions read the text alone and cover every whole text.
+The model is fitted on a bounded sample of labelled rows: of each of the `most_labels` most frequent languages the
+`per_language` texts of least hash, as far as they have `sample_chars` characters together (a longer text is passed
+over). This bounds what reaches the driver, and the n-grams of the landmarks, so the model's size too.
+Predictions read the text alone and cover every whole text.
 
 Defined cases: a null text or one without a letter is `und` with score 0; so is every text where there is
-no labelled row; ties go to the first language by name; repeated rows are scored alike; an empty table gives
-no row; extra columns are ignored.
+no labelled row; ties go to the first language by name; repeated rows are scored alike; a text of any length is
+read whole; an empty table gives no row; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -23,9 +25,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 from pyspark.sql.window import Window
 
-from hopgraph.llm.batches import bounded
+from hopgraph.llm.batches import bounded, trimmed
 
 UNKNOWN = "und"
 
@@ -54,7 +57,7 @@ def grams(text: str, order: int = 3) -> np.ndarray:
 
 @dataclass
 class KernelModel:
-    """Landmarks and coefficients; its size depends on the landmarks' texts only."""
+    """Landmarks and coefficients; its size is that of the landmarks' n-grams, which the sample's bound limits."""
 
     languages: list[str]
     vocabulary: np.ndarray  # sorted n-grams of the landmarks
@@ -111,18 +114,30 @@ def fit(texts: list[str], labels: list[str], landmarks: int = 128, order: int =
     return model
 
 
-def sample(docs: DataFrame, doc_id: str, text: str, label: str, allowed: Column, per_language: int) -> tuple[list[str], list[str]]:
-    """At most `per_language` labelled texts of each language, those of least hash of id and text."""
-    rows = docs.where(allowed & F.col(label).isNotNull() & F.col(text).isNotNull())
-    keyed = rows.select(F.col(label).cast("string").alias("label"), F.xxhash64(F.col(doc_id).cast("string"), F.col(text)).alias("h"))
-    # ranks see hashes only, and each task keeps its least ones before the shuffle
-    least = keyed.withColumn("place", F.row_number().over(Window.partitionBy("label").orderBy("h"))).where(F.col("place") <= per_language)
-    hashes = [r.h for r in least.select("h").collect()]
-    if not hashes:
+#: Labels that are learned, and characters of the sample of one.
+MOST_LABELS, SAMPLE_CHARS = 200, 2_000_000
+
+
+def sample(docs: DataFrame, doc_id: str, text: str, label: str, allowed: Column, per_language: int, most_labels: int = MOST_LABELS, sample_chars: int = SAMPLE_CHARS) -> tuple[list[str], list[str]]:
+    """At most `per_language` labelled texts, and `sample_chars` characters, of each of at most `most_labels` languages:
+    texts of least hash of id and text."""
+    spark = docs.sparkSession
+    known = docs.where(allowed & F.col(label).isNotNull() & F.col(text).isNotNull())
+    rows = known.select(F.col(label).cast("string").alias("label"), F.col(text).alias("text"), F.xxhash64(F.col(doc_id).cast("string"), F.col(text)).alias("h"))
+    labels = rows.groupBy("label").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "label").limit(most_labels).collect()
+    if not labels:
         return [], []
-    wanted = docs.sparkSession.createDataFrame([(h,) for h in sorted(set(hashes))], "h long")
-    found = rows.select(F.col(label).cast("string").alias("label"), F.col(text).alias("text"), F.xxhash64(F.col(doc_id).cast("string"), F.col(text)).alias("h"))
-    some = found.join(F.broadcast(wanted), "h", "left_semi").dropDuplicates(["h"]).collect()
+    # of a frequent language only a part of the hashes is ranked, some four times as many as are asked for
+    parts = spark.createDataFrame([(r.label, min(1_000_000, 4_000_000 * per_language // r.n + 1)) for r in labels], "label string, part long")
+    light = rows.join(F.broadcast(parts), "label").where(F.pmod(F.xxhash64("h"), F.lit(1_000_000)) < F.col("part")).select("label", "h", F.char_length("text").alias("n"))
+    least = light.withColumn("place", F.row_number().over(Window.partitionBy("label").orderBy("h", "n"))).where(F.col("place") <= per_language)
+    left, wanted = dict.fromkeys((r.label for r in labels), sample_chars), set()
+    for r in least.orderBy("label", "h").collect():
+        if r.n <= left[r.label]:
+            left[r.label] -= r.n
+            wanted.add((r.label, r.h))
+    chosen = spark.createDataFrame(sorted(wanted), "label string, h long")
+    some = rows.join(F.broadcast(chosen), ["label", "h"], "left_semi").dropDuplicates(["label", "h"]).collect()
     some.sort(key=lambda r: (r.label, r.h))
     return [r.text for r in some], [r.label for r in some]
 
@@ -145,8 +160,8 @@ def predict(docs: DataFrame, model: KernelModel | None, keep: list[Column], text
                         names[k], scores[k] = name, score
                 yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(names, pa.string()), pa.array(scores, pa.float64())], [*batch.schema.names[:-1], "lang_pred", "score"])
 
-    schema = chosen.drop("__text").schema.add("lang_pred", "string").add("score", "double")
-    return bounded(chosen).mapInArrow(run, schema)
+    schema = StructType([*chosen.schema.fields[:-1], StructField("lang_pred", StringType()), StructField("score", DoubleType())])
+    return bounded(chosen).mapInArrow(trimmed(run), schema)
 
 
 def held_out(doc_id: str = "doc_id") -> Column:

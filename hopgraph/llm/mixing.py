@@ -2,7 +2,8 @@
 
 A source's weight is its share of all tokens to the power `a`, normalised. `a` = 1 is the natural mixture and 0
 the uniform one. `a` is found by halving: the value at which the entropy of the weights meets a target, or the
-one at which the most repeated source meets a repetition limit. The budget is the least number of tokens at
+one at which the most repeated source meets a repetition limit; of both the larger one, so that a tiny source isn't
+repeated without bound for the sake of entropy. The budget is the least number of tokens at
 which no source falls short of one pass (or a given number), so each source's own budget is its weight's part of it.
 
 Realisation: a source's documents stand in an order by hash, anew for each pass, and take their budget from the
@@ -15,8 +16,10 @@ are taken within ranges of the hash and over the ranges' totals, so a source wit
 over as many tasks as its rows need.
 
 Defined cases: a null source is a source of its own; a null or empty text counts one token, so that its row has a
-place; rows of one id and text stand next to each other, in either order; an empty table gives no row; one source
-has weight 1. The list of sources is taken as a setting: it is held in one row and sent to every task. Extra columns pass through `realise` unchanged.
+place; rows of one id and text stand next to each other, in either order; a text of any length is one whole document,
+which may exceed its source's budget by its end; an empty table gives no row; one source has weight 1. The list of
+sources is taken as a setting: it is held in one row and sent to every task. Extra columns pass through `realise`
+unchanged, but for those named like an output, whose place the output takes.
 """
 
 from __future__ import annotations
@@ -25,6 +28,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from hopgraph.session import stage
+
 #: Weights are integers of this many parts, so that budgets are exact.
 PARTS = 1_000_000_000
 HALVINGS = 50
@@ -48,9 +53,10 @@ def temperature(totals: DataFrame, entropy: float | None = None, repetition: flo
     """(source, tokens, weight_parts, exponent) for totals (source, tokens), solved in one row.
 
     `entropy` is a part, 0 to 1, of the way from the natural entropy to that of equal weights; `repetition` is the
-    most passes over a source when the least repeated one has a single pass. Exactly one is given.
+    most passes over a source when the least repeated one has a single pass. With both, both hold: the entropy is met
+    as far as the limit lets it.
     """
-    if (entropy is None) == (repetition is None):
+    if entropy is None and repetition is None:
         raise ValueError("give a target entropy or a repetition limit")
     packed = totals.groupBy().agg(F.array_sort(F.collect_list(F.struct("source", "tokens"))).alias("rows"))  # one entry a source
     total = F.aggregate("rows", F.lit(0).cast("long"), lambda s, r: s + r["tokens"])
@@ -61,10 +67,13 @@ def temperature(totals: DataFrame, entropy: float | None = None, repetition: flo
     def flatter(a: Column) -> Column:
         """Whether the mixture at `a` is flatter than the target, so that `a` must grow."""
         weights = _weights(F.col("shares"), a)
+        beyond = F.lit(False)
         if entropy is not None:
-            return _entropy(weights) > natural + F.lit(entropy) * (even - natural)
-        passes = F.zip_with(weights, F.col("shares"), lambda w, p: w / p)
-        return F.array_max(passes) / F.array_min(passes) > F.lit(float(repetition))
+            beyond = beyond | (_entropy(weights) > natural + F.lit(entropy) * (even - natural))
+        if repetition is not None:
+            passes = F.zip_with(weights, F.col("shares"), lambda w, p: w / p)
+            beyond = beyond | (F.array_max(passes) / F.array_min(passes) > F.lit(float(repetition)))
+        return beyond
 
     def halve(state: Column, _k: Column) -> Column:
         middle = (state["low"] + state["high"]) / 2
@@ -91,40 +100,51 @@ def _order(seed: str, *parts: Column) -> Column:
     return F.md5(F.concat_ws("/", F.lit(seed), *(F.coalesce(p.cast("string"), F.lit("")) for p in parts)))
 
 
-def realise(docs: DataFrame, doc_id: str = "doc_id", source: str = "source", text: str = "text", seed: str = "mix", passes: float = 1.0, block_tokens: int = 1_000_000, rows_per_range: int = 20_000, **target: float) -> DataFrame:
+#: Ranges up to which their sums are sent to every executor; beyond, documents are brought to them.
+BROADCAST_RANGES = 500_000
+#: What `realise` adds to a document's columns.
+ADDED = ("mix_tokens", "mix_pass", "mix_block", "mix_order")
+
+
+def realise(docs: DataFrame, doc_id: str = "doc_id", source: str = "source", text: str = "text", seed: str = "mix", passes: float = 1.0, block_tokens: int = 1_000_000, rows_per_range: int = 5_000, **target: float) -> DataFrame:
     """`docs`, a row for each time a document is taken, with mix_tokens, mix_pass, mix_block and mix_order.
 
     mix_order is the hash by which a block's rows stand; equal hashes go by id.
     """
-    own = docs.withColumn("mix_tokens", n_tokens(F.col(text)))
-    light = own.select(F.col(source).alias("source"), "mix_tokens")
+    keep = [c for c in docs.columns if c not in ADDED]
+    own = docs.select(*(docs[c].alias(str(i)) for i, c in enumerate(keep)), docs[doc_id].alias("__i"), docs[source].alias("__g"), docs[text].alias("__t"), n_tokens(docs[text]).alias("mix_tokens"))
+    light = own.select(F.col("__g").alias("source"), "mix_tokens")
     totals = light.groupBy("source").agg(F.sum("mix_tokens").alias("tokens"), F.count("*").alias("n"))
     planned = plan(totals.select("source", "tokens"), passes, block_tokens, **target)
     ranges = totals.select(F.col("source").alias("s"), F.greatest(F.ceil(F.col("n") / rows_per_range), F.lit(1)).cast("int").alias("n_ranges"))
     sources = planned.join(ranges, planned.source.eqNullSafe(ranges.s)).select(F.col("source").alias("__s"), F.col("tokens").alias("__total"), F.col("budget").alias("__budget"), F.col("n_blocks").alias("__blocks"), F.col("n_ranges").alias("__ranges"))
     # one row a source: a table of settings, as long as the list of sources
-    joined = own.join(F.broadcast(sources), own[source].eqNullSafe(F.col("__s")))
+    joined = own.join(F.broadcast(sources), F.col("__g").eqNullSafe(F.col("__s")))
     most = F.greatest(F.ceil(F.col("__budget") / F.col("__total")).cast("int"), F.lit(1))
     taken = joined.withColumn("mix_pass", F.explode(F.sequence(F.lit(0), most - 1)))
-    key = _order(seed, F.col("mix_pass"), F.col(doc_id), F.md5(F.coalesce(F.col(text), F.lit(""))))
-    keyed = taken.withColumn("__key", key)
+    key = _order(seed, F.col("mix_pass"), F.col("__i"), F.md5(F.coalesce(F.col("__t"), F.lit(""))))
+    keyed = taken.withColumn("__key", key).drop("__i", "__g", "__t")
     span = F.floor(F.conv(F.substring("__key", 1, 7), 16, 10).cast("long") * F.col("__ranges") / F.lit(1 << 28)).cast("int")
     placed = keyed.withColumn("__range", span)
     group = ["__s", "mix_pass", "__range"]
     sums = placed.groupBy(*group).agg(F.sum("mix_tokens").alias("here"))
     over = Window.partitionBy("__s").orderBy("mix_pass", "__range").rowsBetween(Window.unboundedPreceding, -1)
     before = sums.withColumn("__before", F.coalesce(F.sum("here").over(over), F.lit(0))).select(F.col("__s").alias("__bs"), F.col("mix_pass").alias("__bp"), F.col("__range").alias("__br"), "__before")
-    same = placed["__s"].eqNullSafe(F.col("__bs")) & (placed["mix_pass"] == F.col("__bp")) & (placed["__range"] == F.col("__br"))
+    before = stage(before, "mix-ranges")  # a row for some thousand documents
+    before = F.broadcast(before) if before.count() <= BROADCAST_RANGES else before
+    # whole documents are shuffled once, for the window, and stay there
     within = Window.partitionBy(*group).orderBy("__key").rowsBetween(Window.unboundedPreceding, -1)
-    at = F.col("__before") + F.coalesce(F.sum("mix_tokens").over(within), F.lit(0))
-    begun = placed.join(before, same).withColumn("__at", at).where("__at < __budget")
+    summed = placed.withColumn("__within", F.coalesce(F.sum("mix_tokens").over(within), F.lit(0)))
+    same = F.col("__s").eqNullSafe(F.col("__bs")) & (F.col("mix_pass") == F.col("__bp")) & (F.col("__range") == F.col("__br"))
+    begun = summed.join(before, same).withColumn("__at", F.col("__before") + F.col("__within")).where("__at < __budget")
     block = F.floor(F.col("__at").cast("decimal(38,0)") * F.col("__blocks") / F.col("__budget")).cast("long")
     done = begun.withColumn("mix_block", block).withColumn("mix_order", _order(seed + "/block", F.col("__key")))
-    return done.drop("__s", "__total", "__budget", "__blocks", "__ranges", "__key", "__range", "__bs", "__bp", "__br", "__before", "__at")
+    return done.select(*(F.col(str(i)).alias(c) for i, c in enumerate(keep)), *ADDED)
 
 
-#: The production target: half of the way from the natural entropy to that of equal weights.
-TARGET = {"entropy": 0.5}
+#: The production target: half of the way from the natural entropy to that of equal weights, but no source more than
+#: eight times as often as another.
+TARGET = {"entropy": 0.5, "repetition": 8.0}
 
 
 def op9_temperature_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -151,8 +171,8 @@ b(i, low, high) AS (
   UNION ALL
   SELECT i + 1, CASE WHEN f THEN mid ELSE low END, CASE WHEN f THEN high ELSE mid END FROM (
     SELECT i, low, high, (low + high) / 2 AS mid,
-      (SELECT -sum(x / z * ln(x / z)) FROM (SELECT pow(share, (b.low + b.high) / 2) AS x, sum(pow(share, (b.low + b.high) / 2)) OVER () AS z FROM p))
-        > (SELECT h0 + 0.5 * (h1 - h0) FROM g) AS f
+      (SELECT -sum(x / z * ln(x / z)) > (SELECT h0 + 0.5 * (h1 - h0) FROM g) OR max(x / z / share) / min(x / z / share) > 8.0
+        FROM (SELECT share, pow(share, (b.low + b.high) / 2) AS x, sum(pow(share, (b.low + b.high) / 2)) OVER () AS z FROM p)) AS f
     FROM b WHERE i < 50)),
 a AS (SELECT round(high, 9) AS a FROM b WHERE i = 50),
 m AS (SELECT source, tokens, CAST(round(pow(share, a) / (SELECT sum(pow(share, a)) FROM p, a) * 1000000000) AS BIGINT) AS weight_parts, a AS exponent FROM p, a),

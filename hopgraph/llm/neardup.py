@@ -14,10 +14,13 @@ What rules a pair out is exact. A shingle that no other unsettled set holds cann
 shingles, counted in 16 parts of the hash range, bound every intersection: no more than the sum of the parts'
 lesser counts. In a large group of near copies that have drifted apart, few pairs outlive this bound.
 
-With 32 bands of 6 bins, two sets of similarity 0.85 share no bucket with a probability of 3e-7.
+With 32 bands of 6 bins, two sets of similarity 0.85 share no bucket with a probability of 4e-6 to 2e-5 on average
+(simulated for unions of 20 to 2,000 shingles; independent bins would give 3e-7, but the bins of one permutation share
+their placement). 40 bands of 6 give 2e-7 to 7e-7 for a quarter more bucket rows.
 
 Defined cases: a null text has no word; a null id never is a component's id unless all its members have
-none; rows that repeat are members of one class; an empty table gives no row; extra columns are ignored.
+none; rows that repeat are members of one class; a text of any length gives one whole set, which must fit a task's
+memory; ties go to the least id; an empty table gives no row; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -31,10 +34,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from hopgraph.llm.batches import bounded
+from hopgraph.llm.batches import bounded, trimmed
 from hopgraph.llm import wordhash
 from hopgraph.operators.components import star_components
-from hopgraph.session import discard, stage
+from hopgraph.session import discard, drop_tables, recording, stage
 
 #: Rows up to which the candidates' ids are sent to every executor; beyond, both sides are shuffled.
 BROADCAST_ROWS = 2_000_000
@@ -115,7 +118,7 @@ def signatures(docs: DataFrame, doc_id: str, text: str, shingle: int, bands: int
                 yield pa.RecordBatch.from_arrays(out, ["row", "doc_id", "text_hash", "n_shingles", "set_key", "bands"])
 
     chosen = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("text_hash"))
-    return bounded(chosen).mapInArrow(run, "row long, doc_id long, text_hash long, n_shingles long, set_key binary, bands array<long>")
+    return bounded(chosen).mapInArrow(trimmed(run), "row long, doc_id long, text_hash long, n_shingles long, set_key binary, bands array<long>")
 
 
 def _candidate_sets(docs: DataFrame, doc_id: str, text: str, shingle: int, nodes: DataFrame) -> DataFrame:
@@ -132,7 +135,7 @@ def _candidate_sets(docs: DataFrame, doc_id: str, text: str, shingle: int, nodes
                 sets = shingle_sets([(t or "").encode() for t in whole.column(0).slice(at, 256).to_pylist()], shingle)
                 yield pa.RecordBatch.from_arrays([pa.array([_set_key(s) for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())], ["set_key", "shingles"])
 
-    found = bounded(some).mapInArrow(run, "set_key binary, shingles binary")
+    found = bounded(some).mapInArrow(trimmed(run), "set_key binary, shingles binary")
     return found.join(nodes.select("node", "set_key"), "set_key").dropDuplicates(["node"]).select("node", "shingles")
 
 
@@ -152,7 +155,7 @@ def _compare(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
     left = edges.join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("x")), "a")
     both = left.join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("y")), "b")
-    return bounded(both.select("a", "b", "x", "y")).mapInArrow(run, "a long, b long, linked boolean")
+    return bounded(both.select("a", "b", "x", "y")).mapInArrow(trimmed(run), "a long, b long, linked boolean")
 
 
 def _shared_profiles(sets: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -164,7 +167,7 @@ def _shared_profiles(sets: DataFrame, nodes: DataFrame) -> DataFrame:
                 shingles = np.frombuffer(raw, np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(shingles.size, node)), pa.array(shingles)], ["node", "shingle"])
 
-    held = bounded(sets.join(nodes, "node", "left_semi")).mapInArrow(run, "node long, shingle long")
+    held = bounded(sets.join(nodes, "node", "left_semi")).mapInArrow(trimmed(run), "node long, shingle long")
     several = held.groupBy("shingle").agg(F.count("*").alias("k")).where("k > 1").select("shingle")
     part = F.shiftrightunsigned("shingle", 60)
     return held.join(several, "shingle").groupBy("node").agg(*(F.count(F.when(part == k, 1)).alias(f"s{k}") for k in range(PARTS)))
@@ -172,8 +175,15 @@ def _shared_profiles(sets: DataFrame, nodes: DataFrame) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", shingle: int = 5, percent: int = 85, bands: int = 32, rows: int = 6) -> DataFrame:
     """One row a document: doc_id, n_shingles, component_id (the least id reachable over links), kept, and
-    text_hash, by which rows of one id are told apart."""
+    text_hash, by which rows of one id are told apart. The result is stored, all tables on the way to it are deleted."""
     spark = docs.sparkSession
+    with recording() as made:
+        found = stage(_near_duplicates(spark, docs, doc_id, text, shingle, percent, bands, rows), "dup-found")
+    drop_tables(spark, made[:-1])
+    return found
+
+
+def _near_duplicates(spark: SparkSession, docs: DataFrame, doc_id: str, text: str, shingle: int, percent: int, bands: int, rows: int) -> DataFrame:
     signed = stage(signatures(docs, doc_id, text, shingle, bands, rows), "dup-signed")
     full = signed.where("n_shingles > 0")
     classes = stage(full.groupBy("set_key").agg(F.min("row").alias("node"), F.min("doc_id").alias("least")), "dup-classes")
@@ -249,10 +259,13 @@ def op5_minhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def drop_near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", **settings: int) -> DataFrame:
     """`docs` without the documents that aren't the first of their group; rows that repeat one id and text stay
     or go together."""
-    found = stage(near_duplicates(docs, doc_id, text, **settings), "dup-found")
-    gone = found.where("not kept").select(F.col("doc_id").alias("__id"), F.col("text_hash").alias("__hash")).distinct()
+    found = near_duplicates(docs, doc_id, text, **settings)
+    gone = stage(found.where("not kept").select(F.col("doc_id").alias("__id"), F.col("text_hash").alias("__hash")).distinct(), "dup-gone")
+    discard(docs.sparkSession, found)
     gone = F.broadcast(gone) if gone.count() <= BROADCAST_ROWS else gone
-    return docs.join(gone, docs[doc_id].eqNullSafe(F.col("__id")) & (F.xxhash64(docs[text]) == F.col("__hash")), "left_anti")
+    plain = docs.select(*(docs[c].alias(str(i)) for i, c in enumerate(docs.columns)), docs[doc_id].alias("i"), F.xxhash64(docs[text]).alias("h"))
+    left = plain.join(gone, F.col("i").eqNullSafe(F.col("__id")) & (F.col("h") == F.col("__hash")), "left_anti")
+    return left.select(*(F.col(str(i)).alias(c) for i, c in enumerate(docs.columns)))
 
 
 OP5_SQL = r"""

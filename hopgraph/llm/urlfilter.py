@@ -8,7 +8,8 @@ a sum of weights looked up by hash. No Python runs on the data.
 
 Defined cases: a null URL or one without "://" has an empty host and path, no rule, and the verdict of the
 bias alone; user information and ports are part of the host as written; rules with one length go by their
-order in the list; repeated rows are judged alike; an empty table gives no row; extra columns are ignored.
+order in the list; a URL of any length is read whole; repeated rows are judged alike; an empty table gives no row; extra
+columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -21,12 +22,26 @@ from hopgraph.session import stage
 # The rules of the production query, as (verdict, host, path).
 RULES = (("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "example.com", "/de/"), ("allow", "org", "/fr/"))
 
-# The small labelled table, hosts and paths; 1 blocks.
+# The small labelled table, written from common knowledge of what such names look like; 1 blocks.
 LABELLED = [
-    *((f"{a}{h}.{z}{p}", 1) for a, z, p in (("www.", "example.com", "/en/1.html"), ("", "example.org", "/fr/22"), ("m.", "example.com", "/win/now"), ("blog.", "example.net", "/es/303?ref=x"))
-      for h in ("casino-win", "free-casino", "poker-bets", "free-bets", "cheap-pills", "pills-shop", "spam-farm", "link-farm", "ads-track", "track-click", "adult-x", "xxx-adult", "payday-loans", "crack-warez")),
-    *((f"{a}{h}.{z}{p}", 0) for a, z, p in (("www.", "example.com", "/en/1.html"), ("", "example.org", "/fr/22"), ("m.", "example.com", "/news/today"), ("blog.", "example.net", "/es/303?ref=x"))
-      for h in ("library", "therea", "university", "thether", "weather", "science", "tionsh", "gardens", "museum", "hospital", "wiki", "ththon", "cityhall", "maps")),
+    ("www.luckycasino.com/bonus/slots", 1), ("online-casino-games.net/play", 1), ("casinoroyal.info/roulette/", 1), ("m.slots-and-jackpots.com/", 1),
+    ("bestpokerroom.com/texas-holdem?ref=77", 1), ("poker-tournaments.biz/signup", 1), ("sportsbetting24.net/odds/today", 1), ("bets-on-horses.com/tips.html", 1),
+    ("betnow.example.com/live", 1), ("cheapviagra.biz/buy", 1), ("discount-pills-online.com/order?aff=9", 1), ("canadian-pharmacy-meds.net/cheap/pills", 1),
+    ("dietpills.info/lose-weight-fast", 1), ("www.replica-watches-store.com/cheap", 1), ("payday-loan-instant.com/apply", 1), ("quickloans-no-credit.net/", 1),
+    ("getrichquick.biz/make-money-fast", 1), ("free-iphone-winner.com/claim?id=31", 1), ("you-won-a-prize.net/claim.php", 1), ("free-ringtones-download.com/free", 1),
+    ("xxxvideos.example.net/free", 1), ("hot-adult-cams.com/live", 1), ("adultdating.biz/singles", 1), ("sexchat-free.com/join", 1), ("nude-webcams.net/1.html", 1),
+    ("warez-and-cracks.org/keygen", 1), ("serials-crack.net/download.exe", 1), ("torrent-warez.info/full/iso", 1), ("adserver.trackclicks.com/banner?x=1", 1),
+    ("ads.popunder.net/click?z=5", 1), ("tracker.adsyndicate.com/pixel.gif", 1), ("clickbank-spam.com/offer", 1), ("buy-backlinks-seo.com/linkfarm/", 1),
+    ("spammy-links.biz/link/farm/9", 1), ("phishing-login-verify.com/account/update.php", 1), ("secure-bank-verify.biz/login.php", 1),
+    ("www.citylibrary.org/catalogue/search", 0), ("library.stateuniversity.edu/opening-hours", 0), ("www.naturalhistorymuseum.org/exhibitions", 0), ("museum-of-science.org/visit", 0),
+    ("www.weatherservice.gov/forecast/today", 0), ("weather.example.com/en/radar.html", 0), ("news.dailyherald.com/2019/05/politics", 0), ("www.localnewspaper.net/sports/results", 0),
+    ("worldnewstoday.org/article/4711", 0), ("en.encyclopedia.org/wiki/Botany", 0), ("wiki.gardeners.net/page/roses", 0), ("www.cookingrecipes.com/soup/leek", 0),
+    ("bakery-and-bread.com/recipes?page=2", 0), ("forum.woodworking.org/thread/88", 0), ("hospital.example.org/departments/surgery", 0), ("www.cityhospital.org/patients", 0),
+    ("publichealth.gov/vaccination", 0), ("www.primaryschool.edu/calendar", 0), ("math.university.edu/courses/algebra", 0), ("physics-department.edu/research/papers.html", 0),
+    ("openstreetmaps.org/map/berlin", 0), ("www.trainstation.net/timetable", 0), ("citycouncil.gov/minutes/2020", 0), ("parliament.example.net/debates/en", 0),
+    ("docs.programming-language.org/tutorial", 0), ("www.opensourceproject.org/download", 0), ("blog.softwareengineer.net/2021/03/testing", 0), ("gardening.example.com/en/tomatoes", 0),
+    ("birdwatching-club.org/sightings", 0), ("www.mountainhiking.net/routes?len=12", 0), ("orchestra.org/concerts/season", 0), ("theatre-in-the-park.com/tickets", 0),
+    ("bookreviews.net/fiction/1999", 0), ("www.historysociety.org/archive/letters", 0), ("astronomy.example.org/fr/planetes", 0), ("poetry-foundation.org/poems/52", 0),
 ]
 
 

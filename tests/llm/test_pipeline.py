@@ -44,6 +44,8 @@ def test_stages_take_nothing_and_clashes(spark):
             assert out.count() >= 0
             if name != "packing":
                 assert out.columns == table.columns
+                if "n_units" in out.columns:  # whatever an operator calls its own outputs
+                    assert {tuple(r) for r in out.select("n_units", "mix_pass", "lang_pred", "column_0").collect()} == {(7, 7, 7, 7)}
 
 
 def test_every_operator_has_its_query():
