@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
@@ -19,6 +21,21 @@ def register(spark: SparkSession) -> None:
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION lane_has(mask BIGINT, tid BIGINT) RETURNS BOOLEAN RETURN getbit(mask, CAST(tid % 64 AS INT)) = 1")
 
 
+def z_order():
+    """A function (a, b) of two integers below 65,536: their bits in turn, a's first; Arrow batches, as no built-in has it."""
+
+    @F.pandas_udf("long")
+    def interleave(a: pd.Series, b: pd.Series) -> pd.Series:
+        out = np.zeros(len(a), dtype=np.int64)
+        for shift, side in enumerate((a, b)):
+            x = side.to_numpy(dtype=np.int64)
+            for bit in range(16):
+                out |= (x >> bit & 1) << (2 * bit + shift)
+        return pd.Series(out)
+
+    return interleave
+
+
 def khop_table_function(spark: SparkSession, graph: PropertyGraph, name: str = "khop", max_edges: int = MAX_SENT_EDGES) -> None:
     """Register name(source, k) as a table function (v, depth); raises ValueError for a graph too large to send."""
     n = graph.edges.count()

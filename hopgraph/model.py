@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-EDGES = T.StructType([T.StructField("src", T.LongType()), T.StructField("dst", T.LongType()), T.StructField("w", T.LongType())])
+EDGES = T.StructType([T.StructField("src", T.LongType()), T.StructField("dst", T.LongType()), T.StructField("w", T.DoubleType())])
 QUERIES = T.StructType([T.StructField("tid", T.LongType()), T.StructField("v", T.LongType())])
 #: A level that no traversal reaches.
 NO_LIMIT = 1 << 20
@@ -16,7 +16,10 @@ NO_LIMIT = 1 << 20
 
 @dataclass(frozen=True)
 class PropertyGraph:
-    """Directed edges (src, dst, w, ...), and vertices (id, ...) where there are more than the edges name."""
+    """Directed edges (src, dst, w and any properties), and vertices (id, ...) where there are more than the edges name.
+
+    `w` is a double; edges of one weight have 1.0. Properties stand in columns of their own, or in a map `props`.
+    """
 
     edges: DataFrame
     vertices: DataFrame | None = None

@@ -20,6 +20,24 @@ def serialized(spark: SparkSession, graph: PropertyGraph, queries: DataFrame, k:
     return concurrent.timed(spark, graph, queries, k, "serialized")
 
 
+def pagerank_lookup(graph: PropertyGraph, iters: int = 10, damping: float = 0.85) -> DataFrame:
+    """(v, rank) as a client of a record store works it out: ranks are kept by the client, which fetches the in-edges of
+    each vertex by key in every iteration, some keys at a time. What the engine is compared with; not for large graphs."""
+    spark = graph.edges.sparkSession
+    found = graph.edges.groupBy("src").agg(F.count("*").alias("d")).collect()
+    degree = {r.src: r.d for r in found}
+    rank = {r.id: 1.0 for r in graph.vertex_ids().collect()}
+    keys = sorted(rank)
+    for _ in range(iters):
+        sums = dict.fromkeys(keys, 0.0)
+        for at in range(0, len(keys), concurrent.LOOKUP_KEYS):
+            into = graph.edges.where(F.col("dst").isin(keys[at : at + concurrent.LOOKUP_KEYS])).select("src", "dst").orderBy("dst", "src")
+            for r in into.collect():
+                sums[r.dst] += rank[r.src] / degree[r.src]
+        rank = {v: 1 - damping + damping * s for v, s in sums.items()}
+    return spark.createDataFrame(sorted(rank.items()), "v long, rank double")
+
+
 def wait_model(costs: DataFrame) -> DataFrame:
     """(tid, exec_cost, wait_cost, response_cost) of a queue, for costs (tid, exec_cost); a row a query."""
     before = F.coalesce(F.sum("exec_cost").over(Window.orderBy("tid").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))

@@ -13,8 +13,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hopgraph.model import NO_LIMIT, PropertyGraph
-from hopgraph.operators.traverse import _edges, _sized
-from hopgraph.session import discard, stage
+from hopgraph.operators.partition import owner
+from hopgraph.operators.traverse import MERGE_LEVELS, _edges, _sized
+from hopgraph.session import stage
 
 LANE = 64
 
@@ -30,22 +31,32 @@ def expand(edges: DataFrame, frontier: DataFrame, n: int) -> DataFrame:
     return edges.join(_sized(frontier.select(F.col("v").alias("src"), "lane", "mask"), n), "src").groupBy(F.col("dst").alias("v"), "lane").agg(F.bit_or("mask").alias("mask"))
 
 
+def _merged(tables: list[DataFrame]) -> DataFrame:
+    rows = tables[0].select("v", "lane", "mask")
+    for one in tables[1:]:
+        rows = rows.union(one.select("v", "lane", "mask"))
+    return rows.groupBy("v", "lane").agg(F.bit_or("mask").alias("mask"))
+
+
 def khop_bits(graph: PropertyGraph, queries: DataFrame, k: int = NO_LIMIT, direction: str = "out") -> DataFrame:
-    """(v, lane, mask, depth): the bits that turned on at each level."""
+    """(v, lane, mask, depth): the bits that turned on at each level.
+
+    Visited bits are those of all levels before; every few levels they are put into one table.
+    """
     edges = _edges(graph, direction, None, None)
     level = stage(seed(queries).withColumn("depth", F.lit(0)), "bits")
-    out, visited, n, depth = level, level.drop("depth"), level.count(), 0
+    out, known, n, depth = level, [level], level.count(), 0
     while n and depth < k:
         depth += 1
-        known = visited.withColumnRenamed("mask", "old")
-        come = expand(edges, level, n).join(known, ["v", "lane"], "left")
+        visited = _merged(known).withColumnRenamed("mask", "old")
+        come = expand(edges, level, n).join(visited, ["v", "lane"], "left")
         fresh = come.withColumn("mask", F.expr("mask & ~coalesce(old, 0L)")).where("mask <> 0")
         level = stage(fresh.select("v", "lane", "mask", F.lit(depth).alias("depth")), "bits")
         n = level.count()
-        merged = stage(visited.union(level.drop("depth")).groupBy("v", "lane").agg(F.bit_or("mask").alias("mask")), "bits")
-        if depth > 1:
-            discard(merged.sparkSession, visited)
-        visited, out = merged, out.union(level)
+        out = out.union(level)
+        known.append(level)
+        if len(known) > MERGE_LEVELS and n and depth < k:
+            known = [stage(_merged(known), "bits")]
     return out
 
 
@@ -80,7 +91,8 @@ def khop_tiles(packed: DataFrame, queries: DataFrame, k: int) -> DataFrame:
 
     packed: (pid, src_lo, src_hi, csr) as `layout.pack` makes them.
     """
-    ranges = packed.select(F.col("pid").alias("part"), "src_lo", "src_hi").distinct()
+    bounds = packed.groupBy("pid").agg(F.min("src_lo").alias("lo"), F.max("src_hi").alias("hi"))  # a row a partition
+    cuts = sorted((r.pid, r.lo, r.hi) for r in bounds.collect())
 
     def walk(tiles: pd.DataFrame, frontier: pd.DataFrame) -> pd.DataFrame:
         parts = []
@@ -108,8 +120,8 @@ def khop_tiles(packed: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     level = stage(seed(queries).withColumn("depth", F.lit(0)), "tiles")
     out, visited = level, level.drop("depth")
     for depth in range(1, k + 1):
-        # the frontier goes to the partition that owns the vertex; there are as many ranges as tile rows
-        owned = level.join(F.broadcast(ranges), F.col("v").between(F.col("src_lo"), F.col("src_hi"))).select("part", "v", "lane", "mask").distinct()
+        # the frontier goes to the partition that owns the vertex
+        owned = level.select(owner(F.col("v"), cuts).alias("part"), "v", "lane", "mask")
         come = arrays.groupBy("pid").cogroup(owned.groupBy("part")).applyInPandas(walk, "v long, lane int, mask long")
         arrived = come.groupBy("v", "lane").agg(F.bit_or("mask").alias("mask")).join(visited.withColumnRenamed("mask", "old"), ["v", "lane"], "left")
         level = stage(arrived.withColumn("mask", F.expr("mask & ~coalesce(old, 0L)")).where("mask <> 0").select("v", "lane", "mask", F.lit(depth).alias("depth")), "tiles")

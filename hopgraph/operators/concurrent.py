@@ -13,7 +13,11 @@ from hopgraph.operators import bits, programs, traverse
 from hopgraph.operators.layout import pack, tile
 from hopgraph.operators.ingest import degrees
 
-TIMINGS = "run string, mode string, p int, q int, qid long, tid long, queued_ms double, exec_ms double, response_ms double"
+TIMINGS = "run string, mode string, p int, q int, qid long, tid long, n long, queued_ms double, exec_ms double, response_ms double"
+
+
+#: Keys that a client of the record-lookup baseline asks for at once.
+LOOKUP_KEYS = 2000
 
 
 def expand_sources(queries: DataFrame, semantics: str = "per_source") -> DataFrame:
@@ -41,13 +45,15 @@ def khop_shared(graph: PropertyGraph, queries: DataFrame, k: int) -> DataFrame:
     return visited
 
 
-def run(graph: PropertyGraph, queries: DataFrame, k: int, mode: str = "batch", state: str = "bits", model: str = "vertex", layout: str = "rows", batch_size: int = 512, p: int = 3, dedupe: bool = True) -> DataFrame:
+def run(graph: PropertyGraph, queries: DataFrame, k: int, mode: str = "batch", state: str = "bits", model: str = "vertex", layout: str = "rows", batch_size: int | None = None, p: int = 3, dedupe: bool = True, memory_bytes: int | None = None) -> DataFrame:
     """(tid, v, depth) by any combination of the variants.
 
     mode 'fifo' runs one traversal after another; 'batch' runs `batch_size` at once. state is 'rows', 'shared', 'bits',
     'window' or 'full'; model 'vertex' or 'partition'; layout 'rows' or 'tiles' (tiles go with bits). With `dedupe`,
-    traversals of one source are run once and their answer is given to each.
+    traversals of one source are run once and their answer is given to each. `batch_size` is by default the lane width of
+    the hardware; with `memory_bytes` no more run at once than `admit` lets into that memory.
     """
+    batch_size = batch_size or bits.lane_width()
     asked = queries.select("tid", "v").distinct()
     lead = asked
     if dedupe:
@@ -58,6 +64,8 @@ def run(graph: PropertyGraph, queries: DataFrame, k: int, mode: str = "batch", s
         lead = asked.join(alias, "tid").where("tid = lead").select("tid", "v")
     width = 1 if mode == "fifo" else batch_size
     ids = [r.tid for r in lead.select("tid").distinct().orderBy("tid").collect()]  # queries, not vertices
+    if memory_bytes is not None:
+        width = admit(width, graph.vertex_ids().count(), memory_bytes, "bits" if layout == "tiles" or state == "bits" and model == "vertex" else "full")
     packed = None
     if layout == "tiles":
         packed = pack(tile(graph.edges, degrees(graph.edges), p, 2, 4)).cache()
@@ -109,7 +117,7 @@ def admit(n_queries: int, n_vertices: int, memory_bytes: int, state: str = "bits
 
 
 def timed(spark: SparkSession, graph: PropertyGraph, queries: DataFrame, k: int, mode: str, batch_size: int = 512, p: int = 1, threads: int = 4, run_name: str = "run") -> DataFrame:
-    """Timings of a workload, a row a traversal. mode: 'batch' (bits), 'serialized' (one after the other, waiting times
+    """Timings of a workload, a row a traversal with `n`, how many vertices it reached. mode: 'batch' (bits), 'serialized' (one after the other, waiting times
     added) or 'lookup' (independent record lookups from a pool of threads)."""
     asked = [(r.tid, r.v) for r in queries.select("tid", "v").orderBy("tid").collect()]
     one = lambda t, v: spark.createDataFrame([(t, v)], "tid long, v long")
@@ -119,26 +127,26 @@ def timed(spark: SparkSession, graph: PropertyGraph, queries: DataFrame, k: int,
         for at in range(0, q, batch_size):
             some = spark.createDataFrame([(i, v) for i, (_, v) in enumerate(asked[at : at + batch_size])], "tid long, v long")
             start = time.perf_counter()
-            bits.totals(bits.khop_bits(graph, some, k)).collect()
+            found = {r.tid: r.n for r in bits.counts(bits.khop_bits(graph, some, k)).collect()}
             took = (time.perf_counter() - start) * 1000
-            rows += [(run_name, mode, p, q, t, t, began, took, began + took) for t, _ in asked[at : at + batch_size]]
+            rows += [(run_name, mode, p, q, t, t, found[i], began, took, began + took) for i, (t, _) in enumerate(asked[at : at + batch_size])]
             began += took
     elif mode == "serialized":
         waited = 0.0
         for t, v in asked:
             start = time.perf_counter()
-            traverse.khop(graph, one(t, v), k).count()
+            n = (traverse.khop_once if k <= 4 else traverse.khop)(graph, one(t, v), k).count()
             took = (time.perf_counter() - start) * 1000
-            rows.append((run_name, mode, p, q, t, t, waited, took, waited + took))
+            rows.append((run_name, mode, p, q, t, t, n, waited, took, waited + took))
             waited += took
     elif mode == "lookup":
         began = time.perf_counter()
 
         def work(item):
             start = time.perf_counter()
-            lookup_khop(graph, one(*item), k)
+            n = lookup_khop(graph, one(*item), k)
             end = time.perf_counter()
-            return (run_name, mode, p, q, item[0], item[0], (start - began) * 1000, (end - start) * 1000, (end - began) * 1000)
+            return (run_name, mode, p, q, item[0], item[0], n, (start - began) * 1000, (end - start) * 1000, (end - began) * 1000)
 
         with ThreadPoolExecutor(threads) as pool:
             rows = list(pool.map(work, asked))
@@ -154,8 +162,8 @@ def lookup_khop(graph: PropertyGraph, query: DataFrame, k: int) -> int:
     seen, frontier = {v}, [v]
     for _ in range(min(k, NO_LIMIT)):
         found: set[int] = set()
-        for at in range(0, len(frontier), 200):
-            rows = graph.edges.where(F.col("src").isin(frontier[at : at + 200])).select("dst").collect()
+        for at in range(0, len(frontier), LOOKUP_KEYS):
+            rows = graph.edges.where(F.col("src").isin(frontier[at : at + LOOKUP_KEYS])).select("dst").collect()
             found.update(r.dst for r in rows)
         frontier = sorted(found - seen)
         seen |= found

@@ -10,15 +10,16 @@ from pyspark.sql import functions as F
 from hopgraph.model import PropertyGraph
 from hopgraph.operators.components import star_components
 from hopgraph.operators.ingest import normalize
-from hopgraph.session import discard, stage
+from hopgraph.operators.layout import by_source
+from hopgraph.session import stage
 
 _GATHER = {"sum": F.sum, "min": F.min, "max": F.max}
 
 
 def prepare(graph: PropertyGraph) -> DataFrame:
-    """(src, dst, w, out_deg), stored once; iterations shuffle values only."""
+    """(src, dst, w, out_deg), laid out by source once: iterations shuffle values and messages, not edges."""
     counts = graph.edges.groupBy("src").agg(F.count("*").alias("out_deg"))
-    return stage(graph.edges.join(counts, "src").repartition("src"), "gas-edges")
+    return by_source(PropertyGraph(graph.edges.join(counts, "src"))).edges
 
 
 def run(graph: PropertyGraph, init: Column, scatter: Column, gather: str | Callable, apply: Column, iters: int, tol: float | None = None, every: int = 5) -> DataFrame:
@@ -94,7 +95,6 @@ def pagerank_pull(graph: PropertyGraph, iters: int = 10, p: int = 3, damping: fl
         if turn % 5 == 4:
             after = stage(after, "pull")
         now = after
-    discard(now.sparkSession)
     return now.select("v", F.col("value").alias("rank"))
 
 

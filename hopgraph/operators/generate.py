@@ -34,7 +34,7 @@ def rmat(spark: SparkSession, scale: int, edge_factor: int = 16, a: float = 0.57
         src = src + F.when(x >= a + b, F.lit(1 << bit)).otherwise(F.lit(0))
         dst = dst + F.when((x >= a) & (x < a + b) | (x >= a + b + c), F.lit(1 << bit)).otherwise(F.lit(0))
     edges = rows.select(src.alias("src"), dst.alias("dst")).where("src <> dst").distinct()
-    return PropertyGraph(edges.withColumn("w", F.lit(1).cast("long")))
+    return PropertyGraph(edges.withColumn("w", F.lit(1.0)))
 
 
 def profile(graph: PropertyGraph, name: str) -> DataFrame:

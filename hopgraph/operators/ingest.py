@@ -14,7 +14,7 @@ def normalize(edges: DataFrame, symmetrize: bool = False, keep_multi: bool = Fal
     rows = edges.where("src IS NOT NULL AND dst IS NOT NULL")
     if not keep_loops:
         rows = rows.where("src <> dst")
-    weight = F.col("w") if "w" in edges.columns else F.lit(1).cast("long")
+    weight = F.col("w") if "w" in edges.columns else F.lit(1.0)
     rows = rows.select("src", "dst", weight.alias("w"))
     if symmetrize:
         rows = rows.union(rows.select("dst", "src", "w"))

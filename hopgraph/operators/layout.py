@@ -2,13 +2,32 @@
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from hopgraph.model import PropertyGraph
+from hopgraph.operators.ingest import running_sum
 from hopgraph.operators.partition import collect_cuts, owner, range_cut
+from hopgraph.session import new_path
+
+
+def by_source(graph: PropertyGraph, buckets: int | None = None, key: str = "src") -> PropertyGraph:
+    """The graph with its edges stored once, in buckets of a hash of their source (or of `key`) and sorted by it.
+
+    A join with a frontier, or with ranks, then shuffles that side alone. The table lies in the shared folder, and its
+    name is known to the session.
+    """
+    spark = graph.edges.sparkSession
+    n = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    name = f"hopgraph_edges_{uuid.uuid4().hex}"
+    writer = graph.edges.repartition(n, key).write.bucketBy(n, key).sortBy(key)
+    writer.format("parquet").option("path", new_path(spark, "edges")).saveAsTable(name)
+    return PropertyGraph(spark.table(name), graph.vertices)
 
 
 def choose_grid(n_edges: int, p: int, bytes_budget: int = 64 << 20, bytes_per_edge: int = 16) -> tuple[int, int]:
@@ -23,13 +42,11 @@ def tile(edges: DataFrame, degrees: DataFrame, p: int, rows: int, columns: int)
     in-degrees. One pass over the degrees gives the cuts, one over the edges deals them; no edge is sorted."""
     cuts = collect_cuts(range_cut(degrees, p))
     bands = collect_cuts(range_cut(degrees, columns, "in"))
-    owned = degrees.withColumn("pid", owner(F.col("v"), cuts))
-    # block rows within a partition: its degrees' running sum; a partition's vertices are a part of the whole
-    over = Window.partitionBy("pid").orderBy("v").rowsBetween(Window.unboundedPreceding, -1)
-    before = F.coalesce(F.sum("out_deg").over(over), F.lit(0))
-    total = F.sum("out_deg").over(Window.partitionBy("pid"))
-    row = F.least(F.lit(rows - 1), F.floor(before * rows / F.greatest(total, F.lit(1)))).cast("int")
-    tops = owned.withColumn("trow", row).groupBy("pid", "trow").agg(F.min("v").alias("lo"), F.max("v").alias("hi"))
+    # block rows within a partition: the degrees' running sum over all vertices, less what it is where the partition begins
+    summed = running_sum(degrees, F.col("out_deg"), ["v"], "before").withColumn("pid", owner(F.col("v"), cuts))
+    whole = F.broadcast(summed.groupBy("pid").agg(F.min("before").alias("start"), F.sum("out_deg").alias("total")))  # p rows
+    row = F.least(F.lit(rows - 1), F.floor((F.col("before") - F.col("start")) * rows / F.greatest("total", F.lit(1)))).cast("int")
+    tops = summed.join(whole, "pid").withColumn("trow", row).groupBy("pid", "trow").agg(F.min("v").alias("lo"), F.max("v").alias("hi"))
     starts = sorted((r.lo, r.pid, r.trow) for r in tops.collect())  # p times `rows` of them
     numbered = [(k, lo, 0) for k, (lo, _, _) in enumerate(starts)]
     pids, trows = F.array(*(F.lit(s[1]) for s in starts)), F.array(*(F.lit(s[2]) for s in starts))
@@ -61,10 +78,11 @@ def consolidate(tiles: DataFrame, axis: str = "h", min_edges: int = 1) -> DataFr
 
 
 def pack(tiled: DataFrame, fmt: str = "csr", keys: tuple[str, ...] = ("pid", "trow", "tcol")) -> DataFrame:
-    """One row a tile: its ranges and offsets, targets and weights as arrays over local ids.
+    """One row a tile: its ranges, and offsets, targets and weights as arrays.
 
-    CSR has an offset for each source from src_lo to src_hi, and one more; CSC the same for destinations. A tile is of a
-    chosen size, so one task sorts it.
+    CSR has an offset for each source from src_lo to src_hi, and one more, so a source is its place less src_lo; targets are
+    ids of the whole graph, as they may lie in any range. CSC is the same for destinations. A tile is of a chosen size, so
+    one task sorts it.
     """
     mine, other = ("src", "dst") if fmt == "csr" else ("dst", "src")
 
@@ -77,10 +95,10 @@ def pack(tiled: DataFrame, fmt: str = "csr", keys: tuple[str, ...] = ("pid", "tr
         row = {k: pa.array([table[k][0].as_py()], pa.int32()) for k in keys}
         row |= {k: pa.array([int(spans[k])], pa.int64()) for k in ("src_lo", "src_hi", "dst_lo", "dst_hi")}
         row["n_edges"] = pa.array([a.size], pa.int64())
-        row |= {k: pa.array([v.tolist()], pa.list_(t)) for k, v, t in (("offsets", offsets, pa.int32()), ("targets", b, pa.int64()), ("weights", w, pa.int64()))}
+        row |= {k: pa.array([v.tolist()], pa.list_(t)) for k, v, t in (("offsets", offsets, pa.int32()), ("targets", b, pa.int64()), ("weights", w, pa.float64()))}
         return pa.table(row)
 
-    schema = ", ".join(f"{k} int" for k in keys) + ", src_lo long, src_hi long, dst_lo long, dst_hi long, n_edges long, offsets array<int>, targets array<long>, weights array<long>"
+    schema = ", ".join(f"{k} int" for k in keys) + ", src_lo long, src_hi long, dst_lo long, dst_hi long, n_edges long, offsets array<int>, targets array<long>, weights array<double>"
     rows = tiled.select(*(F.col(k).cast("int").alias(k) for k in keys), "src", "dst", "w").groupBy(*keys).applyInArrow(build, schema)
     return rows.select(*keys, "src_lo", "src_hi", "dst_lo", "dst_hi", "n_edges", F.struct("offsets", "targets", "weights").alias(fmt))
 
@@ -95,7 +113,7 @@ def unpack(packed: DataFrame, fmt: str = "csr") -> DataFrame:
 
 
 def local_rows(edges: DataFrame, degrees: DataFrame, p: int, fmt: str = "csr") -> DataFrame:
-    """(pid, local_v, offset, local_other): the packed form row by row, by window functions alone.
+    """(pid, local_v, offset, local_other): the packed form row by row, by prefix sums alone.
 
     CSR rows belong to the source's range and count from its first id; `offset` is where the vertex's run begins. The
     other end is kept as a global id less the same first id, negative or beyond for remote ones.
@@ -107,9 +125,10 @@ def local_rows(edges: DataFrame, degrees: DataFrame, p: int, fmt: str = "csr") -
     pids = F.array(*(F.lit(pid) for pid, _, _ in cuts))
     k = owner(F.col(mine), numbers)
     rows = edges.select(pids[k].alias("pid"), (F.col(mine) - firsts[k]).alias("local_v"), (F.col(other) - firsts[k]).alias("local_other"))
-    sizes = rows.groupBy("pid", "local_v").agg(F.count("*").alias("n"))
-    before = F.coalesce(F.sum("n").over(Window.partitionBy("pid").orderBy("local_v").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    return rows.join(sizes.withColumn("offset", before).drop("n"), ["pid", "local_v"]).select("pid", "local_v", "offset", "local_other")
+    sizes = running_sum(rows.groupBy("pid", "local_v").agg(F.count("*").alias("n")), F.col("n"), ["pid", "local_v"], "before")
+    starts = F.broadcast(sizes.groupBy("pid").agg(F.min("before").alias("start")))  # p rows
+    offsets = sizes.join(starts, "pid").select("pid", "local_v", (F.col("before") - F.col("start")).alias("offset"))
+    return rows.join(offsets, ["pid", "local_v"]).select("pid", "local_v", "offset", "local_other")
 
 
 def write(packed: DataFrame, path: str) -> None:

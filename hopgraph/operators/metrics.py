@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import time
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -14,6 +17,14 @@ def response_times(timings: DataFrame) -> DataFrame:
     return timings.groupBy("qid").agg(F.avg("response_ms").alias("response_ms"))
 
 
+def load_time(build: Callable[[], PropertyGraph]) -> tuple[PropertyGraph, float]:
+    """The graph that `build` makes and stores, and the milliseconds until its edges can be counted."""
+    start = time.perf_counter()
+    graph = build()
+    graph.edges.count()
+    return graph, (time.perf_counter() - start) * 1000
+
+
 def sorted_curve(times: DataFrame, value: str = "response_ms", key: str = "qid") -> DataFrame:
     """(place, value) in ascending order."""
     return times.select(F.row_number().over(Window.orderBy(value, key)).alias("place"), value)

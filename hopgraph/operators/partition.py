@@ -57,7 +57,7 @@ def place(edges: DataFrame, cuts: list[tuple[int, int, int]], side: str = "out",
     out = owned.withColumn("pid", F.col("src_pid")).withColumn("side", F.lit("out"))
     into = owned.withColumn("pid", F.col("dst_pid")).withColumn("side", F.lit("in"))
     chosen = {"out": out, "in": into, "both": out.unionByName(into)}[side]
-    return chosen.repartition(partitions or max(len(cuts), 1), "pid")
+    return chosen.repartitionById(partitions or max(len(cuts), 1), F.col("pid"))
 
 
 def boundary(edges: DataFrame, cuts: list[tuple[int, int, int]]) -> DataFrame:
@@ -84,10 +84,16 @@ def remote_vertices(degrees: DataFrame, cuts: DataFrame) -> DataFrame:
 
 
 def balance(placed: DataFrame) -> DataFrame:
-    """(pid, n_edges), then how far the fullest lies above the mean."""
+    """(pid, n_edges)."""
     return placed.groupBy("pid").agg(F.count("*").alias("n_edges"))
 
 
+def imbalance(loads: DataFrame) -> DataFrame:
+    """(most, mean, imbalance) of loads (pid, n_edges): how far the fullest partition lies above the mean."""
+    one = loads.agg(F.max("n_edges").alias("most"), F.avg("n_edges").alias("mean"))
+    return one.select("most", "mean", (F.col("most") / F.col("mean")).alias("imbalance"))
+
+
 def rebalance(cuts: DataFrame, degrees: DataFrame, p: int, tolerance: float = 0.2, balance_on: str = "out") -> tuple[DataFrame, bool]:
     """The old cuts while no range holds more than (1 + tolerance) times the mean of edges, else new ones."""
     bounds = collect_cuts(cuts)

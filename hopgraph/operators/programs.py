@@ -23,9 +23,6 @@ from hopgraph.operators.ingest import degrees
 from hopgraph.operators.partition import collect_cuts, owner, range_cut
 from hopgraph.session import discard, stage
 
-_UNKNOWN = np.int32(1 << 30)
-
-
 @dataclass
 class Unit:
     """What a program sees of its partition in one superstep."""
@@ -67,7 +64,7 @@ class Unit:
         self.outbox.append((tid, v, value))
 
     def done(self) -> None:
-        """Nothing more to do unless a message comes."""
+        """Nothing more to do unless a message comes; a unit that doesn't say so is called again in the next superstep."""
         self.idle = True
 
     def out_edges(self, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -95,37 +92,52 @@ class TraversalProgram(PartitionProgram):
     def __init__(self, k: int, sync: bool = False, first_touch: bool = False):
         self.k, self.sync, self.first_touch = k, sync, first_touch
 
+    def _lower(self, known: tuple[np.ndarray, np.ndarray], cells: np.ndarray, depth: np.ndarray) -> tuple[tuple[np.ndarray, np.ndarray], np.ndarray]:
+        """The known cells and depths, both sorted by cell, with smaller depths put in; and the cells that changed."""
+        order = np.lexsort((depth, cells))
+        cells, depth = cells[order], depth[order]
+        first = np.concatenate([[True], cells[1:] != cells[:-1]]) if cells.size else np.empty(0, dtype=bool)
+        cells, depth = cells[first], depth[first]
+        held, best = known
+        at = np.searchsorted(held, cells)
+        found = np.zeros(cells.size, dtype=bool)
+        inside = at < held.size
+        found[inside] = held[at[inside]] == cells[inside]
+        better = np.zeros(cells.size, dtype=bool)
+        if not self.first_touch:
+            better[found] = depth[found] < best[at[found]]
+        best[at[better]] = depth[better]
+        fresh = ~found
+        if fresh.any():
+            held, best = np.insert(held, at[fresh], cells[fresh]), np.insert(best, at[fresh], depth[fresh])
+        return (held, best), cells[better | fresh]
+
     def step(self, unit: Unit, state: pd.DataFrame, inbox: pd.DataFrame) -> pd.DataFrame:
+        # a cell is a traversal and a vertex; only cells that were reached are held
+        width = unit.hi - unit.lo + 1
         tids = np.unique(np.concatenate([state["tid"], inbox["tid"]]).astype(np.int64))
-        best = np.full((tids.size, unit.hi - unit.lo + 1), _UNKNOWN, dtype=np.int32)
-        best[np.searchsorted(tids, state["tid"]), state["v"].to_numpy(np.int64) - unit.lo] = state["value"]
-        t, v, d = np.searchsorted(tids, inbox["tid"]), inbox["v"].to_numpy(np.int64) - unit.lo, inbox["value"].to_numpy(np.int32)
-        before = best.copy()
-        if self.first_touch:
-            fresh = best[t, v] == _UNKNOWN
-            t, v, d = t[fresh], v[fresh], d[fresh]
-        np.minimum.at(best, (t, v), d)
-        open_cells = np.zeros(best.shape, dtype=bool)
-        open_cells[best < before] = True
-        for depth in range(int(d.min()) if d.size else self.k, self.k):
-            row, col = np.nonzero(open_cells & (best == depth))
-            if not row.size:
-                continue
-            open_cells[row, col] = False
-            which, target = unit.out_edges(col + unit.lo)
-            tid = row[which]
-            near = unit.owns(target)
-            if self.sync:
-                unit.emit(tids[tid], target, np.full(target.size, depth + 1))
-                continue
-            unit.emit(tids[tid[~near]], target[~near], np.full(int((~near).sum()), depth + 1))
-            r, c = tid[near], target[near] - unit.lo
-            new = best[r, c] == _UNKNOWN if self.first_touch else best[r, c] > depth + 1
-            best[r[new], c[new]] = depth + 1
-            open_cells[r[new], c[new]] = True
+        cell = lambda rows: np.searchsorted(tids, rows["tid"]) * width + rows["v"].to_numpy(np.int64) - unit.lo
+        known = cell(state)
+        order = np.argsort(known)
+        known = known[order], state["value"].to_numpy(np.int64)[order]
+        known, changed = self._lower(known, cell(inbox), inbox["value"].to_numpy(np.int64))
+        touched = [changed]
+        first = int(inbox["value"].min()) if len(inbox) else self.k
+        for depth in range(first, self.k):
+            mine = np.unique(np.concatenate(touched))
+            reached = known[1][np.searchsorted(known[0], mine)]
+            if not (reached >= depth).any():
+                break
+            mine = mine[reached == depth]
+            which, target = unit.out_edges(mine % width + unit.lo)
+            row = (mine // width)[which]
+            near = unit.owns(target) & (not self.sync)
+            unit.emit(tids[row[~near]], target[~near], np.full(int((~near).sum()), depth + 1))
+            known, changed = self._lower(known, row[near] * width + target[near] - unit.lo, np.full(int(near.sum()), depth + 1))
+            touched.append(changed)
         unit.done()
-        row, col = np.nonzero(best < before)
-        return pd.DataFrame({"tid": tids[row], "v": col + unit.lo, "value": best[row, col].astype(np.int64)})
+        cells = np.unique(np.concatenate(touched))
+        return pd.DataFrame({"tid": tids[cells // width], "v": cells % width + unit.lo, "value": known[1][np.searchsorted(known[0], cells)]})
 
 
 @dataclass
@@ -138,11 +150,11 @@ class Run:
     changed: list[int]
 
 
-def run_program(graph: PropertyGraph, seeds: DataFrame, program: PartitionProgram, p: int, max_supersteps: int = 1000) -> Run:
-    """Run until no partition has a message. seeds: (tid, v, value), the first inbox."""
+def run_program(graph: PropertyGraph, seeds: DataFrame, program: PartitionProgram, p: int, max_supersteps: int = 1000, balance_on: str = "out") -> Run:
+    """Run until no partition has a message and all are done. seeds: (tid, v, value), the first inbox."""
     edges = graph.edges.select("src", "dst")
     found = degrees(edges)
-    cuts = collect_cuts(range_cut(found, p))
+    cuts = collect_cuts(range_cut(found, p, balance_on))
     # vertices that no range names, sources of no edge at all, fall to the nearest range
     ends = seeds.agg(F.min("v"), F.max("v")).first()
     if not cuts:
@@ -167,13 +179,14 @@ def run_program(graph: PropertyGraph, seeds: DataFrame, program: PartitionProgra
 
         def work(key: tuple, own: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
             told = rows[rows["kind"] == 1]
-            if not len(told):
+            if not len(rows[rows["kind"] > 0]):  # neither a message nor work of its own that isn't done
                 return pd.DataFrame({"kind": [], "tid": [], "v": [], "value": []}).astype("int64")
             lo, hi = bounds[int(key[0])]
             unit = Unit(own["src"].to_numpy(np.int64), own["dst"].to_numpy(np.int64), lo, hi, number)
             after = program.step(unit, rows[rows["kind"] == 0], told).assign(kind=0)
             sent = [pd.DataFrame({"kind": 1, "tid": t, "v": v, "value": x}) for t, v, x in unit.outbox]
-            out = pd.concat([after, *sent])[["kind", "tid", "v", "value"]]
+            more = [] if unit.idle else [pd.DataFrame({"kind": [2], "tid": [-1], "v": [lo], "value": [0]})]
+            out = pd.concat([after, *sent, *more])[["kind", "tid", "v", "value"]]
             return out.groupby(["kind", "tid", "v"], as_index=False)["value"].min()
 
         result = stage(shards.groupBy("pid").cogroup(rows.groupBy("pid")).applyInPandas(work, "kind long, tid long, v long, value long"), "superstep")
@@ -186,14 +199,15 @@ def run_program(graph: PropertyGraph, seeds: DataFrame, program: PartitionProgra
         # a message that doesn't beat what its owner knows is not sent
         useful = combined.join(after.select("tid", "v", F.col("value").alias("known")), ["tid", "v"], "left").where("known IS NULL OR value < known")
         discard(shards.sparkSession, inbox)
-        inbox = stage(tagged(useful, 1), "inbox")
+        # partitions that didn't say they are done are called again, with or without a message
+        inbox = stage(tagged(useful, 1).union(tagged(result.where("kind = 2"), 2)), "inbox")
         n, state = inbox.count(), after
     return Run(state.select("tid", "v", F.col("value").cast("int").alias("depth")) if state is not None else seeds, supersteps, messages, changed)
 
 
-def khop_partitioned(graph: PropertyGraph, queries: DataFrame, k: int, p: int = 3, update: str = "async", first_touch: bool = False) -> Run:
+def khop_partitioned(graph: PropertyGraph, queries: DataFrame, k: int, p: int = 3, update: str = "async", first_touch: bool = False, balance_on: str = "out") -> Run:
     """Depths (tid, v, depth) by partition programs; update is 'async' or 'sync'."""
-    return run_program(graph, queries.select("tid", "v", F.lit(0).cast("long").alias("value")), TraversalProgram(k, update == "sync", first_touch), p)
+    return run_program(graph, queries.select("tid", "v", F.lit(0).cast("long").alias("value")), TraversalProgram(k, update == "sync", first_touch), p, balance_on=balance_on)
 
 
 def pull_boundary(values: DataFrame, boundary: DataFrame) -> DataFrame:

@@ -1,8 +1,9 @@
 """Level-by-level traversals with row state: k-hop, breadth first, paths, constraints and weighted distances.
 
 One level is one job: the frontier meets the edges, results are combined per (traversal, vertex), what is already
-visited is taken out, and the level is stored before the next begins. Only frontiers and states are shuffled where
-edges are bucketed or cached by source.
+visited is taken out, and the level is stored before the next begins. Where edges are laid out by source
+(`layout.by_source`) they are never shuffled: a small frontier is sent to them, a large one is dealt as they are.
+Otherwise each level with a large frontier shuffles the edges too.
 """
 
 from __future__ import annotations
@@ -29,7 +30,18 @@ def _edges(graph: PropertyGraph, direction: str, edge_pred: Column | None, verte
 
 
 def _sized(frontier: DataFrame, n: int) -> DataFrame:
-    return F.broadcast(frontier) if n <= BROADCAST_FRONTIER else frontier
+    # beyond the bound the frontier is dealt by source and hashed there, so that edges needn't be sorted
+    return F.broadcast(frontier) if n <= BROADCAST_FRONTIER else frontier.hint("shuffle_hash")
+
+
+#: Levels after which what is visited is put into one table.
+MERGE_LEVELS = 6
+
+
+def is_symmetric(edges: DataFrame) -> bool:
+    """Whether every edge has its reverse."""
+    back = edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
+    return edges.select("src", "dst").join(back, ["src", "dst"], "left_anti").isEmpty()
 
 
 def khop(graph: PropertyGraph, queries: DataFrame, k: int = NO_LIMIT, direction: str = "out", edge_pred: Column | None = None, vertex_pred: Column | None = None, include_source: bool = True, state: str = "full", mode: str = "push") -> DataFrame:
@@ -37,23 +49,26 @@ def khop(graph: PropertyGraph, queries: DataFrame, k: int = NO_LIMIT, direction:
 
     queries: (tid, v), several rows for a traversal with several sources. parent is the least neighbour of the level
     before, null for sources. state='window' looks for earlier visits in the last two levels alone, which is exact
-    where every edge has its reverse. mode='pull' asks unvisited vertices for a parent in the frontier instead,
+    where every edge has its reverse; this is checked, and all levels are kept where it isn't so ('window-unchecked' shows
+    what goes wrong). mode='pull' asks unvisited vertices for a parent in the frontier instead,
     'auto' does so once a frontier covers a tenth of what is left.
     """
-    spark = queries.sparkSession
     edges = _edges(graph, direction, edge_pred, vertex_pred)
+    window = state == "window-unchecked" or state == "window" and is_symmetric(edges)
     seeds = queries.select("tid", "v").distinct().select("tid", "v", F.lit(0).alias("depth"), F.lit(None).cast("long").alias("parent"))
     levels = [stage(seeds, "hop")]
+    seen = levels[0].select("tid", "v")  # all levels, as one table from time to time
     n = levels[0].count()
     ids = graph.vertex_ids() if mode != "push" else None
     total = ids.count() * queries.select("tid").distinct().count() if ids is not None else 0
     while n and len(levels) <= k:
         depth = len(levels)
         last = levels[-1].select("tid", F.col("v").alias("src"))
-        window = levels[-2:] if state == "window" else levels
-        visited = window[0].select("tid", "v")
-        for one in window[1:]:
-            visited = visited.union(one.select("tid", "v"))
+        visited = seen
+        if window:
+            visited = levels[-1].select("tid", "v")
+            for one in levels[-2:-1]:
+                visited = visited.union(one.select("tid", "v"))
         if mode == "pull" or mode == "auto" and 10 * n > total:
             # unvisited (tid, vertex) rows look along their in-edges for a member of the frontier
             unvisited = F.broadcast(queries.select("tid").distinct()).join(ids.withColumnRenamed("id", "v")).join(visited, ["tid", "v"], "left_anti")
@@ -65,10 +80,13 @@ def khop(graph: PropertyGraph, queries: DataFrame, k: int = NO_LIMIT, direction:
         level = stage(found.select("tid", "v", F.lit(depth).alias("depth"), "parent"), "hop")
         n = level.count()
         levels.append(level)
+        if not window:
+            seen = seen.union(level.select("tid", "v"))
+            if depth % MERGE_LEVELS == 0 and len(levels) <= k:
+                seen = stage(seen, "seen")
     out = levels[0]
     for one in levels[1:]:
         out = out.union(one)
-    del spark
     return out if include_source else out.where("depth > 0")
 
 
@@ -82,6 +100,18 @@ def khop_one(graph: PropertyGraph, src: int, k: int, spark) -> DataFrame:
     return khop(graph, spark.range(1).select(F.lit(0).cast("long").alias("tid"), F.lit(src).cast("long").alias("v")), k).drop("tid")
 
 
+def khop_once(graph: PropertyGraph, queries: DataFrame, k: int) -> DataFrame:
+    """(tid, v, depth) in one plan without stored levels: the fastest form of a few small queries with a small `k`."""
+    edges = graph.edges.select("src", "dst")
+    level = queries.select("tid", "v").distinct().withColumn("depth", F.lit(0))
+    out = level
+    for depth in range(1, k + 1):
+        last = F.broadcast(level.select("tid", F.col("v").alias("src"))) if depth == 1 else level.select("tid", F.col("v").alias("src"))
+        level = edges.join(last, "src").select("tid", F.col("dst").alias("v")).distinct().withColumn("depth", F.lit(depth))
+        out = out.union(level)
+    return out.groupBy("tid", "v").agg(F.min("depth").alias("depth"))
+
+
 def levels(result: DataFrame) -> DataFrame:
     """(tid, depth, n)."""
     return result.groupBy("tid", "depth").agg(F.count("*").alias("n"))
@@ -178,7 +208,7 @@ def sssp(graph: PropertyGraph, queries: DataFrame, k: int = NO_LIMIT, dmax: floa
     r rounds distances are least over paths of at most r edges. Ties take the least parent.
     """
     edges = graph.edges.select("src", "dst", "w")
-    best = stage(queries.select("tid", "v", F.lit(0).cast("long").alias("dist"), F.lit(None).cast("long").alias("parent")).distinct(), "sssp")
+    best = stage(queries.select("tid", "v", F.lit(0.0).alias("dist"), F.lit(None).cast("long").alias("parent")).distinct(), "sssp")
     changed, n, rounds = best, best.count(), 0
     while n and rounds < k:
         rounds += 1

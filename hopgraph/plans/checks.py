@@ -12,9 +12,21 @@ def plan_text(df: DataFrame) -> str:
     return df._jdf.queryExecution().executedPlan().toString()
 
 
+def own_plan(df: DataFrame) -> str:
+    """The physical plan without what made the cached tables that it reads."""
+    kept, below = [], None
+    for line in plan_text(df).split("\n"):
+        depth = len(line) - len(line.lstrip(" :+-*"))
+        if below is not None and depth > below:
+            continue
+        below = depth if "InMemoryRelation" in line else None
+        kept.append(line)
+    return "\n".join(kept)
+
+
 def exchanges(df: DataFrame) -> list[str]:
-    """The partitionings that the plan shuffles to."""
-    return re.findall(r"Exchange (\w+partitioning\([^)]*\)|SinglePartition)", plan_text(df))
+    """The partitionings that the plan itself shuffles to."""
+    return re.findall(r"Exchange (\w+partitioning\([^)]*\)|SinglePartition)", own_plan(df))
 
 
 def single_task_windows(df: DataFrame) -> int:

@@ -3,21 +3,24 @@
 from __future__ import annotations
 
 _FOLLOW = """SELECT src, dst, min(w) AS w FROM (
-    SELECT l_partkey AS src, lead(l_partkey) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS dst, CAST(l_quantity AS BIGINT) AS w FROM lineitem)
+    SELECT l_partkey AS src, lead(l_partkey) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS dst, l_quantity AS w FROM lineitem)
   WHERE dst IS NOT NULL AND src <> dst GROUP BY src, dst"""
 G1 = f"g AS MATERIALIZED ({_FOLLOW})"
-G2 = """g AS MATERIALIZED (SELECT DISTINCT src, dst, CAST(1 AS BIGINT) AS w FROM (
+G2 = """g AS MATERIALIZED (SELECT DISTINCT src, dst, CAST(1 AS DOUBLE) AS w FROM (
     SELECT o_custkey AS src, lead(o_custkey) OVER (ORDER BY o_orderdate, o_orderkey) AS dst FROM orders WHERE contains(o_orderpriority, 'URGENT'))
   WHERE dst IS NOT NULL AND src <> dst)"""
 _BIG = 10**12
 G3 = f"""one AS (SELECT DISTINCT o_custkey AS a, o_orderkey + {_BIG} AS b FROM orders UNION SELECT DISTINCT l_orderkey + {_BIG}, l_partkey + {2 * _BIG} FROM lineitem),
-g AS MATERIALIZED (SELECT a AS src, b AS dst, CAST(1 AS BIGINT) AS w FROM one UNION ALL SELECT b, a, 1 FROM one)"""
-G4 = f"g AS MATERIALIZED (SELECT l_partkey AS src, l_suppkey + {3 * _BIG} AS dst, CAST(sum(l_quantity) AS BIGINT) AS w FROM lineitem GROUP BY 1, 2)"
-G5 = """g AS MATERIALIZED (SELECT DISTINCT src, dst, CAST(1 AS BIGINT) AS w FROM (
+g AS MATERIALIZED (SELECT a AS src, b AS dst, CAST(1 AS DOUBLE) AS w FROM one UNION ALL SELECT b, a, 1 FROM one)"""
+G4 = f"g AS MATERIALIZED (SELECT l_partkey AS src, l_suppkey + {3 * _BIG} AS dst, sum(l_quantity) AS w FROM lineitem GROUP BY 1, 2)"
+G5 = """g AS MATERIALIZED (SELECT DISTINCT src, dst, CAST(1 AS DOUBLE) AS w FROM (
     SELECT user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst FROM events) WHERE dst IS NOT NULL AND src <> dst)"""
-G6 = f"""g AS MATERIALIZED (SELECT CAST(n_regionkey AS BIGINT) + {5 * _BIG} AS src, CAST(n_nationkey AS BIGINT) + {4 * _BIG} AS dst, CAST(1 AS BIGINT) AS w FROM nation
+G6 = f"""g AS MATERIALIZED (SELECT CAST(n_regionkey AS BIGINT) + {5 * _BIG} AS src, CAST(n_nationkey AS BIGINT) + {4 * _BIG} AS dst, CAST(1 AS DOUBLE) AS w FROM nation
   UNION ALL SELECT CAST(c_nationkey AS BIGINT) + {4 * _BIG}, c_custkey, 1 FROM customer
   UNION ALL SELECT CAST(s_nationkey AS BIGINT) + {4 * _BIG}, s_suppkey + {3 * _BIG}, 1 FROM supplier)"""
+G7 = """g AS MATERIALIZED (SELECT src, dst, w FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY w, dst) AS place FROM (
+    SELECT a.vec_id AS src, b.vec_id AS dst, round(1 - list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 12) AS w
+    FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id)) WHERE place <= 5)"""
 _RANKED = "ranked AS (SELECT row_number() OVER (ORDER BY (v * 7919) % 10007, v) - 1 AS tid, v FROM (SELECT DISTINCT src AS v FROM g))"
 _IDS = "ids AS MATERIALIZED (SELECT src AS v FROM g UNION SELECT dst FROM g)"
 
@@ -44,13 +47,13 @@ s{i} AS MATERIALIZED (SELECT * FROM s{i - 1} UNION ALL SELECT tid, v, {i}, paren
     return f"WITH {graph},\n{sources or _sources(n)},\n" + ",\n".join(parts) + f",\nh AS (SELECT * FROM s{levels})"
 
 
-def _shortest(n: int, rounds: int, dmax: int | None = None) -> str:
-    parts = ["d0 AS MATERIALIZED (SELECT tid, v, CAST(0 AS BIGINT) AS dist FROM q)"]
+def _shortest(n: int, rounds: int, dmax: int | None = None, graph: str = G1) -> str:
+    parts = ["d0 AS MATERIALIZED (SELECT tid, v, CAST(0 AS DOUBLE) AS dist FROM q)"]
     bound = f"WHERE d.dist + e.w <= {dmax}" if dmax is not None else ""
     for i in range(1, rounds + 1):
         parts.append(f"""d{i} AS MATERIALIZED (SELECT tid, v, min(dist) AS dist FROM (SELECT * FROM d{i - 1}
   UNION ALL SELECT d.tid, e.dst, d.dist + e.w FROM d{i - 1} d JOIN g e ON e.src = d.v {bound}) GROUP BY tid, v)""")
-    return f"WITH {G1},\n{_sources(n)},\n" + ",\n".join(parts) + f"\nSELECT tid, v, dist FROM d{rounds}"
+    return f"WITH {graph},\n{_sources(n)},\n" + ",\n".join(parts) + f"\nSELECT tid, v, dist FROM d{rounds}"
 
 
 def _rank(graph: str, start: str, turn: str, end: str = "value", iters: int = 10) -> str:
@@ -168,14 +171,14 @@ ORACLES: dict[str, str] = {
     "khop_k2": _K2,
     "khop_pull_k2": _K2,
     "khop_without_sources_k2": _hops(G1, 100, 2) + "\nSELECT tid, v, depth FROM h WHERE depth > 0",
-    "khop_fifo_k2": _hops(G1, 5, 2) + "\nSELECT tid, v, depth FROM h",
-    "khop_dedupe_k2": _hops(G1, 20, 2) + "\nSELECT tid, v, depth FROM h UNION ALL SELECT tid + 20, v, depth FROM h",
+    "khop_fifo_k2": _hops(G1, 10, 2) + "\nSELECT tid, v, depth FROM h",
+    "khop_dedupe_k2": _hops(G1, 100, 2) + "\nSELECT tid, v, depth FROM h UNION ALL SELECT tid + 100, v, depth FROM h",
     "khop_window_sym_k3": _hops(G3, 20, 3) + "\nSELECT tid, v, depth FROM h",
     "khop_in_direction_k2": _hops(G1, 100, 2, "JOIN g e ON e.dst = r.v", "e.src") + "\nSELECT tid, v, depth FROM h",
     "khop_filtered_k3": _hops(G1, 100, 3, where="AND e.w >= 25") + "\nSELECT tid, v, depth FROM h",
     "khop_vertex_filtered_k2": _hops(G1, 100, 2, "JOIN g e ON e.src = r.v JOIN part p ON p.p_partkey = e.dst", where="AND p.p_size >= 10") + "\nSELECT tid, v, depth FROM h",
     "khop_union_sources": _hops(G1, 100, 2, sources=f"{_RANKED},\nq AS (SELECT tid // 10 AS tid, v FROM ranked WHERE tid < 100)") + "\nSELECT tid AS qid, v, depth FROM h",
-    "merged_sources_k2": _hops(G1, 3, 2) + "\nSELECT v, min(depth) AS depth FROM h GROUP BY v",
+    "merged_sources_k2": _hops(G1, 100, 2) + "\nSELECT v, min(depth) AS depth FROM h GROUP BY v",
     "khop3_level_sizes": _hops(G1, 100, 3) + "\nSELECT tid, depth, count(*) AS n FROM h GROUP BY tid, depth",
     "khop3_1000_traversals": _hops(G1, 1000, 3) + "\nSELECT qid, round(avg(n), 6) AS avg_reached FROM (SELECT tid // 10 AS qid, tid, count(*) AS n FROM h GROUP BY tid) GROUP BY qid",
     "khop3_q350_counts": _hops(G1, 350, 3) + "\nSELECT tid, count(*) AS n FROM h GROUP BY tid",
@@ -187,8 +190,9 @@ ORACLES: dict[str, str] = {
     "paths_k3": _paths(),
     "must_visit": _through(),
     "must_edge": _through_edge(),
-    "sssp": _shortest(20, 20),
-    "sssp_k4": _shortest(20, 4),
+    "sssp": _shortest(100, 20),
+    "sssp_k4": _shortest(100, 4),
+    "sssp_knn": _shortest(20, 40, graph=G7).replace("SELECT tid, v, dist FROM d40", "SELECT tid, v, round(dist, 6) AS dist FROM d40"),
     "distance_bound": _shortest(100, 12, 12),
     "pagerank10": _rank(G1, "CAST(1 AS DOUBLE)", _PLAIN_RANK),
     "pagerank_pull10": _rank(G1, "CAST(1 AS DOUBLE)", _PLAIN_RANK),
@@ -233,14 +237,38 @@ SELECT depth AS level, CAST(sum(m) AS BIGINT) AS frontier_rows, count(*) AS dist
     "tile_consolidation_hv": f"{_TILES},\n{_merge('spans', 'x', 'h')},\n{_merge('x', 'y', 'v')}\nSELECT pid, trow_lo, trow_hi, tcol_lo, tcol_hi, n_edges FROM y",
     "csr_rows": _local("csr"),
     "csc_rows": _local("csc"),
-    "packed_round_trip": f"WITH {G1}\nSELECT src, dst, w FROM g",
+    **dict.fromkeys(("packed_round_trip", "packed_csc_round_trip"), f"WITH {G1}\nSELECT src, dst, w FROM g"),
+    **dict.fromkeys(("graphdb_baseline_answers", "serialized_answers", "batch_answers"), _hops(G1, 100, 3) + "\nSELECT tid, count(*) AS n FROM h GROUP BY tid"),
+    "khop3_sweep": _hops(G1, 350, 3) + ",\nc AS (SELECT tid, count(*) AS n FROM h GROUP BY tid)\nSELECT q, CAST(sum(n) AS BIGINT) AS n_answers FROM c JOIN (SELECT unnest([10, 25, 50, 100, 150, 200, 250, 300, 350]) AS q) ON tid < q GROUP BY q",
+    "bfs_sweep": _search(G2, 256, 20) + ",\nc AS (SELECT tid, count(*) AS n FROM h GROUP BY tid)\nSELECT q, CAST(sum(n) AS BIGINT) AS n_answers FROM c JOIN (SELECT unnest([1, 64, 128, 256]) AS q) ON tid < q GROUP BY q",
+    "pagerank_by_p": f"SELECT p, v, rank FROM (SELECT unnest([1, 3, 6, 9]) AS p), ({_rank(G1, 'CAST(1 AS DOUBLE)', _PLAIN_RANK)})",
+    "pagerank_lookup3": _rank(G1, "CAST(1 AS DOUBLE)", _PLAIN_RANK, iters=3),
+    "placed_edges": f"{_DEGREES},\n{_pids(3)}\nSELECT 'out' AS side, pid, src, dst FROM g JOIN cut ON cut.v = src UNION ALL SELECT 'in', pid, src, dst FROM g JOIN cut ON cut.v = dst",
+    "boundary_values": f"""{_DEGREES},
+{_pids(3)}
+SELECT a.pid, e.dst AS v, max(b.out_deg) AS value FROM g e JOIN cut a ON a.v = e.src JOIN cut b ON b.v = e.dst WHERE a.pid <> b.pid AND b.out_deg > 0 GROUP BY 1, 2""",
+    "boundary_messages": f"{_DEGREES},\n{_pids(3)}\nSELECT pid, dst AS v, min(src) AS value FROM g JOIN cut ON cut.v = dst GROUP BY 1, 2",
+    "tile_statistics": f"{_TILES}\nSELECT count(*) AS tiles, 16 - count(*) AS empty, CAST(count(*) FILTER (n_edges < 4) AS BIGINT) AS tiny, round(avg(n_edges), 6) AS mean_edges, max(n_edges) AS most_edges FROM tiles",
+    "range_imbalance": f"{_DEGREES},\n{_pids(6)},\nr AS (SELECT pid, CAST(sum(out_deg) AS BIGINT) AS n FROM cut GROUP BY pid)\nSELECT max(n) AS most, round(avg(n), 6) AS mean, round(max(n) / avg(n), 6) AS imbalance FROM r",
+    "edge_degrees_by_tile": f"WITH {G1}\nSELECT src AS v, count(*) AS n FROM g GROUP BY src",
+    "greatest_in_two_hops": f"""WITH {G1},
+{_IDS},
+a AS MATERIALIZED (SELECT ids.v, greatest(ids.v, coalesce(max(e.src), ids.v)) AS value FROM ids LEFT JOIN g e ON e.dst = ids.v GROUP BY ids.v)
+SELECT a.v, greatest(a.value, coalesce(max(b.value), a.value)) AS value FROM a LEFT JOIN g e ON e.dst = a.v LEFT JOIN a b ON b.v = e.src GROUP BY a.v, a.value""",
+    "mean_response": f"{_COST}\nSELECT tid // 10 AS qid, round(avg(exec_cost), 6) AS response_ms FROM c GROUP BY 1",
+    "queue_speedup": f"{_COST}\nSELECT tid, round(CAST(sum(exec_cost) OVER (ORDER BY tid ROWS UNBOUNDED PRECEDING) AS DOUBLE) / exec_cost, 6) AS ratio FROM c",
+    "cost_scaling": f"{_COST},\nt AS (SELECT q, CAST(sum(exec_cost) AS DOUBLE) AS ms FROM c JOIN (SELECT unnest([10, 25, 50, 100]) AS q) ON tid < q GROUP BY q)\nSELECT q, round(first_value(ms) OVER (ORDER BY q) / ms, 6) AS speed FROM t",
+    "cost_exponent": f"""{_COST},
+t AS (SELECT q, CAST(sum(exec_cost) AS DOUBLE) AS ms FROM c JOIN (SELECT unnest([10, 25, 50, 100]) AS q) ON tid < q GROUP BY q),
+s AS (SELECT q, ms / first_value(ms) OVER (ORDER BY q) AS ratio, q / first_value(q) OVER (ORDER BY q) AS times FROM t)
+SELECT q, round(ratio, 6) AS ratio, CASE WHEN times > 1 THEN round(ln(ratio) / ln(times), 6) END AS exponent FROM s""",
     "serialized_wait_model": f"{_COST}\nSELECT tid, exec_cost, CAST(coalesce(sum(exec_cost) OVER (ORDER BY tid ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS wait_cost, CAST(sum(exec_cost) OVER (ORDER BY tid ROWS UNBOUNDED PRECEDING) AS BIGINT) AS response_cost FROM c",
     "response_cdf": f"{_COST}\nSELECT DISTINCT exec_cost, round(cume_dist() OVER (ORDER BY exec_cost), 6) AS share FROM c",
     "response_curve": f"{_COST}\nSELECT row_number() OVER (ORDER BY exec_cost, tid) AS place, exec_cost FROM c",
     "response_histogram": f"{_COST}\nSELECT exec_cost // 1000 AS bucket, count(*) AS n FROM c GROUP BY 1",
     "response_summary": f"{_COST}\nSELECT count(*) AS n, round(avg(exec_cost), 4) AS mean, round(stddev(exec_cost), 4) AS stddev, round(quantile_cont(exec_cost, 0.4), 4) AS p40, round(quantile_cont(exec_cost, 0.5), 4) AS p50, round(quantile_cont(exec_cost, 0.8), 4) AS p80, round(quantile_cont(exec_cost, 0.9), 4) AS p90, round(quantile_cont(exec_cost, 0.75) - quantile_cont(exec_cost, 0.25), 4) AS iqr, max(exec_cost) AS max FROM c",
     "threshold_share": f"{_COST},\nl AS (SELECT CAST(unnest([5000, 10000, 15000, 20000]) AS BIGINT) AS threshold)\nSELECT threshold, round(avg(CASE WHEN exec_cost <= threshold THEN 1.0 ELSE 0.0 END), 6) AS share FROM c, l GROUP BY threshold",
-    "visited_distinct_by_p": _hops(G1, 10, 2) + "\nSELECT p, (SELECT count(DISTINCT v) FROM h) AS n_distinct FROM (SELECT unnest([1, 3, 6, 9]) AS p)",
+    "visited_distinct_by_p": _hops(G1, 100, 3) + "\nSELECT p, (SELECT count(DISTINCT v) FROM h) AS n_distinct FROM (SELECT unnest([1, 3, 6, 9]) AS p)",
     "page_links": """WITH p AS (SELECT regexp_extract(url, '://([^/?#]*)', 1) AS host, unnest(regexp_extract_all(html, 'href="(/[^"]*)"', 1)) AS path FROM pages)
 SELECT DISTINCT host AS src, host || path AS dst FROM p""",
     "dataset_knn": """WITH d AS (SELECT a.vec_id AS src, b.vec_id AS dst, round(1 - list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 12) AS w FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id),

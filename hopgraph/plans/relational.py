@@ -7,7 +7,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from hopgraph.functions.registry import khop_table_function, register
+from hopgraph.functions.registry import khop_table_function, register, z_order
+from hopgraph.session import new_path
 from hopgraph.sources.graphs import table
 from hopgraph.streaming.queries import arrivals_per_window, sessions_per_user
 
@@ -155,3 +156,38 @@ def fn_lane_bits(spark, sf):
     register(spark)
     table(spark, sf, "lineitem").createOrReplaceTempView("__lines")
     return spark.sql("SELECT l_partkey AS v, CAST(bit_count(bit_or(lane_bit(l_suppkey % 60))) AS BIGINT) AS n FROM __lines GROUP BY 1")
+
+
+@query("SELECT n_name, c_custkey, c_acctbal FROM nation, LATERAL (SELECT c_custkey, c_acctbal FROM customer WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 3) t")
+def rel_lateral_join(spark, sf):
+    """The three customers of most balance of each nation; the limit is the feature."""
+    table(spark, sf, "nation").createOrReplaceTempView("__nation")
+    table(spark, sf, "customer").createOrReplaceTempView("__customer")
+    return spark.sql("SELECT n_name, c_custkey, c_acctbal FROM __nation, LATERAL (SELECT c_custkey, c_acctbal FROM __customer WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 3) t")
+
+
+@query("SELECT a.r_name AS a, b.r_name AS b FROM region a CROSS JOIN region b WHERE a.r_regionkey <> b.r_regionkey")
+def rel_small_cross_join(spark, sf):
+    """Pairs of regions: a table of five rows on both sides, whatever the scale."""
+    r = table(spark, sf, "region")
+    a, b = r.select(F.col("r_name").alias("a"), F.col("r_regionkey").alias("ka")), r.select(F.col("r_name").alias("b"), F.col("r_regionkey").alias("kb"))
+    return a.crossJoin(F.broadcast(b)).where("ka <> kb").select("a", "b")
+
+
+@query("SELECT f AS format, n_nationkey, n_name FROM nation, (SELECT unnest(['csv', 'json', 'orc', 'parquet']) AS f)")
+def scan_formats(spark, sf):
+    """A table written and read again in each format that edge lists and tables may have."""
+    nation, out = table(spark, sf, "nation").select("n_nationkey", "n_name"), None
+    for kind in ("csv", "json", "orc", "parquet"):
+        path = new_path(spark, f"scan-{kind}")
+        nation.write.format(kind).save(path)
+        one = spark.read.schema(nation.schema).format(kind).load(path).select(F.lit(kind).alias("format"), "n_nationkey", "n_name")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query("SELECT l_orderkey, l_linenumber, l_partkey, CAST(list_sum(list_transform(range(0, 16), lambda i: ((l_linenumber >> i) & 1) * (1 << (2 * i)) + (((l_partkey % 65536) >> i) & 1) * (1 << (2 * i + 1)))) AS BIGINT) AS z FROM lineitem")
+def fn_z_order(spark, sf):
+    """A scalar function that Spark lacks: the bits of two numbers in turn, by which tiles near each other are stored."""
+    z = z_order()
+    return table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", z(F.col("l_linenumber").cast("long"), F.col("l_partkey") % 65536).alias("z"))

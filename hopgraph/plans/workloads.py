@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hopgraph.model import PropertyGraph
+from hopgraph.model import NO_LIMIT, PropertyGraph
 from hopgraph.operators import analytics, baselines, bits, concurrent, gas, generate, ingest, layout, metrics, partition, programs, traverse
 from hopgraph.session import stage
 from hopgraph.sources import graphs
@@ -22,12 +22,12 @@ def query(fn: Query) -> Query:
 
 
 def g1(spark: SparkSession, sf: str) -> PropertyGraph:
-    """The main graph, stored by source so that levels don't build it anew."""
-    return PropertyGraph(stage(graphs.part_next(spark, sf).edges, "g1"))
+    """The main graph, laid out by source so that levels neither build nor shuffle it anew."""
+    return layout.by_source(graphs.part_next(spark, sf))
 
 
 def g2(spark: SparkSession, sf: str) -> PropertyGraph:
-    return PropertyGraph(stage(graphs.cust_next(spark, sf).edges, "g2"))
+    return layout.by_source(graphs.cust_next(spark, sf))
 
 
 def _khop(spark: SparkSession, sf: str, k: int, n: int = 100, **how) -> DataFrame:
@@ -101,17 +101,17 @@ def khop_tiles_k3(spark, sf):
 
 @query
 def khop_fifo_k2(spark, sf):
-    """Five traversals one after another, in the order of their arrival."""
+    """Ten traversals one after another, in the order of their arrival."""
     g = g1(spark, sf)
-    return concurrent.run(g, graphs.pick_sources(g, 5), 2, mode="fifo", state="rows")
+    return concurrent.run(g, graphs.pick_sources(g, 10), 2, mode="fifo", state="rows")
 
 
 @query
 def khop_dedupe_k2(spark, sf):
-    """Each of 20 sources asked twice: run once, answered twice."""
+    """Each of 100 sources asked twice: run once, answered twice."""
     g = g1(spark, sf)
-    q = graphs.pick_sources(g, 20)
-    return concurrent.run(g, q.union(q.select(F.col("tid") + 20, "v")), 2)
+    q = graphs.pick_sources(g, 100)
+    return concurrent.run(g, q.union(q.select(F.col("tid") + 100, "v")), 2)
 
 
 @query
@@ -151,7 +151,7 @@ def khop_union_sources(spark, sf):
 def merged_sources_k2(spark, sf):
     """The shortcut that loses which query an answer belongs to."""
     g = g1(spark, sf)
-    return baselines.merged_sources(g, graphs.pick_sources(g, 3), 2).select("v", "depth")
+    return baselines.merged_sources(g, graphs.pick_sources(g, 100), 2).select("v", "depth")
 
 
 @query
@@ -232,13 +232,20 @@ def must_edge(spark, sf):
 @query
 def sssp(spark, sf):
     g = g1(spark, sf)
-    return traverse.sssp(g, graphs.pick_sources(g, 20)).select("tid", "v", "dist")
+    return traverse.sssp(g, graphs.pick_sources(g, 100)).select("tid", "v", "dist")
+
+
+@query
+def sssp_knn(spark, sf):
+    """Shortest paths over real weights: the graph of nearest vectors, from 20 sources."""
+    g = layout.by_source(graphs.nearest_vectors(spark, sf))
+    return traverse.sssp(g, graphs.pick_sources(g, 20)).select("tid", "v", F.round("dist", 6).alias("dist"))
 
 
 @query
 def sssp_k4(spark, sf):
     g = g1(spark, sf)
-    return traverse.sssp(g, graphs.pick_sources(g, 20), k=4).select("tid", "v", "dist")
+    return traverse.sssp(g, graphs.pick_sources(g, 100), k=4).select("tid", "v", "dist")
 
 
 @query
@@ -513,12 +520,12 @@ def threshold_share(spark, sf):
 
 @query
 def visited_distinct_by_p(spark, sf):
-    """What is visited doesn't depend on how many partitions visit it."""
+    """What 100 queries of three hops visit doesn't depend on how many partitions visit it."""
     g = g1(spark, sf)
-    q = graphs.pick_sources(g, 10)
+    q = stage(graphs.pick_sources(g, 100), "sources")
     out = None
     for p in (1, 3, 6, 9):
-        one = programs.khop_partitioned(g, q, 2, p).state.agg(F.count_distinct("v").alias("n_distinct")).select(F.lit(p).alias("p"), "n_distinct")
+        one = programs.khop_partitioned(g, q, 3, p).state.agg(F.count_distinct("v").alias("n_distinct")).select(F.lit(p).alias("p"), "n_distinct")
         out = one if out is None else out.union(one)
     return out
 
@@ -554,20 +561,216 @@ def dataset_knn(spark, sf):
     return knn(graphs.table(spark, sf, "embeddings"), 5).select("src", "dst", "place")
 
 
+def _asked(spark, sf, n: int = 100) -> tuple[PropertyGraph, DataFrame]:
+    g = g1(spark, sf)
+    return g, stage(graphs.pick_sources(g, n), "sources")
+
+
+@query
+def graphdb_baseline_answers(spark, sf):
+    """What 100 queries of three hops reach, by record lookups from a pool of clients."""
+    g, q = _asked(spark, sf)
+    return baselines.record_lookup(spark, g, q, 3, threads=8).select("tid", "n")
+
+
 @query
 def graphdb_baseline_timings(spark, sf):
-    """Timings of record lookups for four queries; times aren't SQL."""
-    g = g1(spark, sf)
-    return baselines.record_lookup(spark, g, graphs.pick_sources(g, 4), 2)
+    """The response times of the same, by query; times aren't SQL."""
+    g, q = _asked(spark, sf)
+    return metrics.response_times(baselines.record_lookup(spark, g, q, 3, threads=8))
+
+
+@query
+def serialized_answers(spark, sf):
+    """What 100 queries of three hops reach, one after another."""
+    g, q = _asked(spark, sf)
+    return baselines.serialized(spark, g, q, 3).select("tid", "n")
 
 
 @query
 def serialized_timings(spark, sf):
-    g = g1(spark, sf)
-    return baselines.serialized(spark, g, graphs.pick_sources(g, 3), 2)
+    g, q = _asked(spark, sf, 25)
+    return baselines.serialized(spark, g, q, 3)
 
 
 @query
 def batch_timings(spark, sf):
+    g, q = _asked(spark, sf)
+    return concurrent.timed(spark, g, q, 3, "batch")
+
+
+@query
+def batch_answers(spark, sf):
+    """What the same 100 queries reach, in one batch of bits."""
+    g, q = _asked(spark, sf)
+    return concurrent.timed(spark, g, q, 3, "batch").select("tid", "n")
+
+
+#: Query counts of the sweep of concurrent queries, and searches of the sweep of concurrent searches.
+SWEEP, SEARCHES = (10, 25, 50, 100, 150, 200, 250, 300, 350), (1, 64, 128, 256)
+
+
+def _sweep(spark, g: PropertyGraph, counts: tuple[int, ...], k: int) -> DataFrame:
+    out = None
+    for n in counts:
+        found = bits.totals(bits.khop_bits(g, graphs.pick_sources(g, n), k)).agg(F.sum("n").alias("n_answers"))
+        one = found.select(F.lit(n).alias("q"), "n_answers")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query
+def khop3_sweep(spark, sf):
+    """(q, n_answers) of batches of ten to 350 queries of three hops."""
+    return _sweep(spark, g1(spark, sf), SWEEP, 3)
+
+
+@query
+def bfs_sweep(spark, sf):
+    """(q, n_answers) of batches of one to 256 searches to the end."""
+    return _sweep(spark, g2(spark, sf), SEARCHES, NO_LIMIT)
+
+
+@query
+def khop3_by_scale(spark, sf):
+    """100 queries of three hops on the graph and on generated ones of two and four times its size; made by hashes, so
+    without SQL."""
+    out = None
+    for m in (1, 2, 4):
+        g = g1(spark, sf) if m == 1 else layout.by_source(generate.scale(g1(spark, sf), m))
+        found = bits.totals(bits.khop_bits(g, graphs.pick_sources(g, 100), 3)).agg(F.sum("n").alias("n_answers"))
+        one = found.select(F.lit(m).alias("m"), F.lit(g.edges.count()).alias("n_edges"), "n_answers")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query
+def pagerank_by_p(spark, sf):
+    """(p, v, rank) of ten iterations on one to nine ranges: the ranks don't depend on them."""
+    g, out = g1(spark, sf), None
+    for p in (1, 3, 6, 9):
+        one = gas.pagerank_pull(g, 10, p).select(F.lit(p).alias("p"), "v", F.round("rank", 6).alias("rank"))
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query
+def pagerank_lookup3(spark, sf):
+    """Three iterations as a client of a record store works them out."""
+    return _ranks(baselines.pagerank_lookup(g1(spark, sf), 3))
+
+
+@query
+def load_times(spark, sf):
+    """(graph, n_edges, ms) of building each graph and laying it out; times aren't SQL."""
+    rows = []
+    for name in ("part_next", "cust_next", "cust_order_part", "part_supp"):
+        g, ms = metrics.load_time(lambda make=getattr(graphs, name): layout.by_source(make(spark, sf)))
+        rows.append((name, g.edges.count(), ms))
+    return spark.createDataFrame(rows, "graph string, n_edges long, ms double")
+
+
+@query
+def rmat_profile(spark, sf):
+    """A recursive-matrix graph of 4,096 vertices; it is made by hashes, so it has no SQL."""
+    return generate.profile(generate.rmat(spark, 12, 8), "rmat")
+
+
+@query
+def packed_csc_round_trip(spark, sf):
+    """The edges again, after tiling, packing as CSC and unpacking."""
     g = g1(spark, sf)
-    return concurrent.timed(spark, g, graphs.pick_sources(g, 64), 3, "batch")
+    return layout.unpack(layout.pack(layout.tile(g.edges, stage(ingest.degrees(g.edges), "degrees"), 3, 2, 4), "csc"), "csc")
+
+
+def _cuts(g: PropertyGraph, p: int = 3) -> list[tuple[int, int, int]]:
+    return partition.collect_cuts(partition.range_cut(ingest.degrees(g.edges), p))
+
+
+@query
+def placed_edges(spark, sf):
+    """Edges with their source's range and again with their destination's."""
+    g = g1(spark, sf)
+    return partition.place(g.edges, _cuts(g), "both").select("side", "pid", "src", "dst")
+
+
+@query
+def boundary_values(spark, sf):
+    """The out-degrees of remote vertices, for each range that reads them."""
+    g = g1(spark, sf)
+    values = g.edges.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("value"))
+    return programs.pull_boundary(values, partition.boundary(g.edges, _cuts(g))).select("pid", "v", "value")
+
+
+@query
+def boundary_messages(spark, sf):
+    """A message from each source along each edge, the least for each vertex, addressed to its owner."""
+    g = g1(spark, sf)
+    return programs.push_boundary(g.edges.select(F.col("dst").alias("v"), F.col("src").alias("value")), _cuts(g)).select("pid", "v", "value")
+
+
+@query
+def tile_statistics(spark, sf):
+    found = metrics.tile_stats(_tiles(spark, sf), 16)
+    return found.select("tiles", "empty", "tiny", F.round("mean_edges", 6).alias("mean_edges"), "most_edges")
+
+
+@query
+def range_imbalance(spark, sf):
+    """How far the fullest of six ranges lies above their mean."""
+    loads = partition.range_cut(ingest.degrees(g1(spark, sf).edges), 6).select("pid", F.col("n_out").alias("n_edges"))
+    return partition.imbalance(loads).select("most", F.round("mean", 6).alias("mean"), F.round("imbalance", 6).alias("imbalance"))
+
+
+@query
+def edge_degrees_by_tile(spark, sf):
+    """A function over each packed tile's edges: how many edges a source has there."""
+    g = g1(spark, sf)
+    packed = layout.pack(layout.tile(g.edges, stage(ingest.degrees(g.edges), "degrees"), 3, 2, 4))
+
+    def count(src, dst, w):
+        import pandas as pd
+
+        return pd.Series(dst).groupby(src).size().rename_axis("v").rename("n").reset_index()
+
+    return programs.edge_map(packed, count, "v long, n long").groupBy("v").agg(F.sum("n").alias("n"))
+
+
+@query
+def greatest_in_two_hops(spark, sf):
+    """The greatest id that reaches a vertex in two hops or fewer, with a gather function of the caller's."""
+    found = gas.run(g1(spark, sf), F.col("v"), F.col("value"), lambda c: F.max(c), F.greatest("value", F.coalesce("gathered", F.col("value"))), 2)
+    return found
+
+
+@query
+def mean_response(spark, sf):
+    """The mean cost of a query's ten traversals."""
+    costs = _cost(spark, sf).select(F.expr("tid div 10").alias("qid"), F.col("exec_cost").alias("response_ms"))
+    return metrics.response_times(costs).select("qid", F.round("response_ms", 6).alias("response_ms"))
+
+
+@query
+def queue_speedup(spark, sf):
+    """What a query gains when it need not wait in the queue."""
+    costs = baselines.wait_model(_cost(spark, sf))
+    found = metrics.speedup(costs.select("tid", "response_cost"), costs.select("tid", F.col("exec_cost").alias("response_cost")), "tid", "response_cost")
+    return found.select("tid", F.round("ratio", 6).alias("ratio"))
+
+
+def _totals(spark, sf) -> DataFrame:
+    costs = _cost(spark, sf)
+    sums = costs.agg(*(F.sum(F.when(F.col("tid") < q, F.col("exec_cost"))).alias(f"q{q}") for q in (10, 25, 50, 100)))
+    return sums.select(F.explode(F.array(*(F.struct(F.lit(q).alias("q"), F.col(f"q{q}").cast("double").alias("ms")) for q in (10, 25, 50, 100)))).alias("r")).select("r.*")
+
+
+@query
+def cost_scaling(spark, sf):
+    return metrics.scaling(_totals(spark, sf), "q").select("q", F.round("speed", 6).alias("speed"))
+
+
+@query
+def cost_exponent(spark, sf):
+    """How the cost of queries one after another grows with their number."""
+    found = metrics.query_scaling(_totals(spark, sf))
+    return found.select("q", F.round("ratio", 6).alias("ratio"), F.round("exponent", 6).alias("exponent"))

@@ -23,7 +23,7 @@ def _follow(rows: DataFrame, group: list[str], order: list[str], key: str, weigh
 def part_next(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     """Parts that follow one another within an order; the weight is the least quantity."""
     lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity")
-    return PropertyGraph(_follow(lines, ["l_orderkey"], ["l_linenumber", "l_partkey", "l_suppkey"], "l_partkey", F.col("l_quantity").cast("long")))
+    return PropertyGraph(_follow(lines, ["l_orderkey"], ["l_linenumber", "l_partkey", "l_suppkey"], "l_partkey", F.col("l_quantity")))
 
 
 def _follow_in_time(rows: DataFrame, order: list[str], key: str) -> DataFrame:
@@ -41,7 +41,7 @@ def _follow_in_time(rows: DataFrame, order: list[str], key: str) -> DataFrame:
     first = held.groupBy("__part").agg(F.min(F.struct(*order, key)).alias("head"))
     ends = first.select("__part", F.col(f"head.{key}").alias("key")).withColumn("before", F.lag("__part").over(Window.orderBy("__part")))
     bridged = within.join(F.broadcast(ends.select(F.col("before").alias("__part"), F.col("key").alias("next"))), "__part", "left")
-    return bridged.select("src", F.coalesce("dst", "next").alias("dst")).where("dst IS NOT NULL AND src <> dst").distinct().withColumn("w", F.lit(1).cast("long"))
+    return bridged.select("src", F.coalesce("dst", "next").alias("dst")).where("dst IS NOT NULL AND src <> dst").distinct().withColumn("w", F.lit(1.0))
 
 
 def cust_next(spark: SparkSession, sf_dir: str) -> PropertyGraph:
@@ -64,13 +64,13 @@ def cust_order_part(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     orders = table(spark, sf_dir, "orders").select((F.col("o_custkey") + CUSTOMER).alias("src"), (F.col("o_orderkey") + ORDER).alias("dst"))
     lines = table(spark, sf_dir, "lineitem").select((F.col("l_orderkey") + ORDER).alias("src"), (F.col("l_partkey") + PART).alias("dst"))
     one = orders.union(lines).distinct()
-    return PropertyGraph(one.union(one.select("dst", "src")).withColumn("w", F.lit(1).cast("long")))
+    return PropertyGraph(one.union(one.select("dst", "src")).withColumn("w", F.lit(1.0)))
 
 
 def part_supp(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     """Parts to their suppliers, with summed quantities; suppliers have no edge out."""
     lines = table(spark, sf_dir, "lineitem")
-    edges = lines.groupBy(F.col("l_partkey").alias("src"), (F.col("l_suppkey") + SUPPLIER).alias("dst")).agg(F.sum("l_quantity").cast("long").alias("w"))
+    edges = lines.groupBy(F.col("l_partkey").alias("src"), (F.col("l_suppkey") + SUPPLIER).alias("dst")).agg(F.sum("l_quantity").alias("w"))
     return PropertyGraph(edges)
 
 
@@ -83,7 +83,14 @@ def geo(spark: SparkSession, sf_dir: str) -> PropertyGraph:
         t("supplier").select((F.col("s_nationkey") + NATION).alias("src"), (F.col("s_suppkey") + SUPPLIER).alias("dst")),
     ]
     edges = parts[0].union(parts[1]).union(parts[2]).select(F.col("src").cast("long"), F.col("dst").cast("long"))
-    return PropertyGraph(edges.withColumn("w", F.lit(1).cast("long")))
+    return PropertyGraph(edges.withColumn("w", F.lit(1.0)))
+
+
+def nearest_vectors(spark: SparkSession, sf_dir: str, k: int = 5) -> PropertyGraph:
+    """Each vector to its `k` nearest; the weight is the cosine distance."""
+    from hopgraph.operators.nearest import knn
+
+    return PropertyGraph(knn(table(spark, sf_dir, "embeddings"), k).select("src", "dst", "w"))
 
 
 def page_link(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -93,13 +100,15 @@ def page_link(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def edge_list(spark: SparkSession, path: str, fmt: str = "csv", sep: str = "\t", comment: str = "#") -> PropertyGraph:
-    """Edges from text with two or three columns, or from any columnar format with src and dst."""
+    """Edges from text with two or three columns, or from any columnar format with src and dst, whose other columns are
+    kept as properties. Weights are doubles; a missing one is 1."""
     if fmt in ("csv", "text"):
-        rows = spark.read.csv(path, sep=sep, comment=comment, schema="src long, dst long, w long")
+        rows = spark.read.csv(path, sep=sep, comment=comment, schema="src long, dst long, w double")
     else:
         rows = spark.read.format(fmt).load(path)
-    weight = F.coalesce(F.col("w"), F.lit(1)) if "w" in rows.columns else F.lit(1)
-    return PropertyGraph(rows.where("src IS NOT NULL AND dst IS NOT NULL").select("src", "dst", weight.cast("long").alias("w")))
+    weight = F.coalesce(F.col("w").cast("double"), F.lit(1.0)) if "w" in rows.columns else F.lit(1.0)
+    rest = [c for c in rows.columns if c not in ("src", "dst", "w")]
+    return PropertyGraph(rows.where("src IS NOT NULL AND dst IS NOT NULL").select("src", "dst", weight.alias("w"), *rest))
 
 
 def pick_sources(graph: PropertyGraph, n: int) -> DataFrame:

@@ -10,12 +10,13 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 from hopgraph.model import PropertyGraph
-from hopgraph.operators import concurrent
+from hopgraph.operators import concurrent, ingest, partition
+from hopgraph.session import stage
 
 
 def arrivals_per_window(events: DataFrame, size: str, slide: str | None = None, late: str = "10 minutes") -> DataFrame:
     """(start, event_type, n) of tumbling, or with `slide` sliding, windows. On a stream, rows later than `late` are
-    dropped once their window is closed."""
+    dropped once their window is closed, and counted by `late_rows`."""
     rows = events.withWatermark("ts", late) if events.isStreaming else events
     window = F.window("ts", size, slide) if slide else F.window("ts", size)
     return rows.groupBy(window.alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "event_type", "n")
@@ -59,26 +60,73 @@ def answer_arrivals(arrivals: DataFrame, graph: PropertyGraph, k: int, sink: Cal
     return arrivals.writeStream.foreachBatch(work).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def append_edges(edges: DataFrame, path: str, checkpoint: str) -> StreamingQuery:
-    """Add a stream of edges to the stored ones; cuts stay until `partition.rebalance` says otherwise."""
-    return edges.select("src", "dst", "w").writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+def append_edges(edges: DataFrame, path: str, checkpoint: str, p: int = 3, cuts: DataFrame | None = None, on_cuts: Callable[[DataFrame, bool], None] | None = None, tolerance: float = 0.2) -> StreamingQuery:
+    """Add a stream of edges to the stored ones, a folder a batch, so that a batch that runs again replaces its own.
+
+    With `cuts` (ranges of `partition.range_cut`), the ranges' loads are summed after each batch, and `on_cuts` gets the
+    cuts and whether they are new ones, made because a range holds more than (1 + tolerance) times the mean.
+    """
+    held = [cuts]
+
+    def work(batch: DataFrame, number: int) -> None:
+        batch.select("src", "dst", "w").write.mode("overwrite").parquet(f"{path}/batch={number}")
+        if held[0] is not None:
+            stored = batch.sparkSession.read.parquet(path).select("src", "dst")
+            now, moved = partition.rebalance(held[0], stage(ingest.degrees(stored), "stream-degrees"), p, tolerance)
+            held[0] = stage(now, "stream-cuts")
+            if on_cuts is not None:
+                on_cuts(held[0], moved)
+
+    return edges.writeStream.foreachBatch(work).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def running_reach(hits: DataFrame) -> DataFrame:
+def late_rows(query: StreamingQuery) -> int:
+    """How many rows the stateful operators of a stream have dropped so far, as they came after the watermark."""
+    return sum(op.get("numRowsDroppedByWatermark", 0) for progress in query.recentProgress for op in progress["stateOperators"])
+
+
+#: The state store that keeps the keys of a map one by one.
+_STORE = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+
+
+def running_reach(hits: DataFrame, give_up_ms: int = 3_600_000, late: str = "10 minutes") -> DataFrame:
     """(tid, n_seen): how many vertices each traversal has seen so far, its visited set being kept as state.
 
-    hits (tid, v) is a stream; a traversal is given up an hour after its last hit.
+    hits (tid, v) is a stream. The set is a map in the state store, so a batch touches the vertices that it brings, not
+    those that are known. With a column ts, a traversal is given up `give_up_ms` after its last hit, by event time.
     """
-
-    def step(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        if state.hasTimedOut:
-            state.remove()
-            return
-        seen = set(state.get[0]) if state.exists else set()
-        for frame in frames:
-            seen.update(frame["v"].tolist())
-        state.update((sorted(seen),))
-        state.setTimeoutDuration(3_600_000)
-        yield pd.DataFrame({"tid": [key[0]], "n_seen": [len(seen)]})
-
-    return hits.groupBy("tid").applyInPandasWithState(step, "tid long, n_seen long", "seen array<long>", "update", "ProcessingTimeTimeout")
+    from pyspark.sql.streaming import StatefulProcessor
+
+    timed = "ts" in hits.columns
+
+    class Reach(StatefulProcessor):
+        def init(self, handle) -> None:
+            self.handle = handle
+            self.seen = handle.getMapState("seen", "v long", "one boolean")
+            self.total = handle.getValueState("total", "n long")
+
+        def handleInputRows(self, key, rows, timers) -> Iterator[pd.DataFrame]:
+            n = self.total.get()[0] if self.total.exists() else 0
+            for frame in rows:
+                for v in frame["v"].unique().tolist():
+                    if not self.seen.containsKey((v,)):
+                        self.seen.updateValue((v,), (True,))
+                        n += 1
+            self.total.update((n,))
+            if timed:
+                for (at,) in list(self.handle.listTimers()):
+                    self.handle.deleteTimer(at)
+                self.handle.registerTimer(timers.getCurrentWatermarkInMs() + give_up_ms)
+            yield pd.DataFrame({"tid": [key[0]], "n_seen": [n]})
+
+        def handleExpiredTimer(self, key, timers, expired) -> Iterator[pd.DataFrame]:
+            self.seen.clear()
+            self.total.clear()
+            yield pd.DataFrame({"tid": pd.Series([], dtype="int64"), "n_seen": pd.Series([], dtype="int64")})
+
+        def close(self) -> None:
+            pass
+
+    hits.sparkSession.conf.set("spark.sql.streaming.stateStore.providerClass", _STORE)
+    rows = hits.withWatermark("ts", late) if timed else hits
+    return rows.groupBy("tid").transformWithStateInPandas(Reach(), "tid long, n_seen long", "update", "EventTime" if timed else "None")

@@ -2,7 +2,7 @@ from hypothesis import HealthCheck, given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from hopgraph.operators import analytics, baselines, concurrent, generate, ingest, layout, metrics, partition
+from hopgraph.operators import analytics, baselines, bits, concurrent, gas, generate, ingest, layout, metrics, partition, traverse
 from hopgraph.plans.checks import exchanges, read_columns
 from hopgraph.plans.workloads import g1
 from hopgraph.sources import graphs
@@ -68,6 +68,7 @@ def test_reindex_orders(spark):
 
 
 def test_memory_and_admission():
+    assert concurrent.bits.lane_width(512, 8) == 512 and concurrent.bits.lane_width(64, 8) == 64
     assert metrics.bytes_of("bits", 350, 10**9) == 3 * 350 * 10**9 // 8
     assert concurrent.admit(350, 10**9, 50 << 30) == 87 and concurrent.admit(10, 10, 1 << 30) == 10
 
@@ -90,6 +91,7 @@ def test_measures_of_a_timing_table(spark):
 def test_sharing_and_serial_order(spark, sf):
     g = g1(spark, sf)
     timed = baselines.serialized(spark, g, graphs.pick_sources(g, 2), 2).orderBy("tid").collect()
+    assert [r.n for r in timed] == [traverse_count(spark, g, r.v, 2) for r in graphs.pick_sources(g, 2).orderBy("tid").collect()]
     assert timed[0].queued_ms == 0 and abs(timed[1].queued_ms - timed[0].exec_ms) < 1e-6
     assert concurrent.lookup_khop(g, queries(spark, [0]), 2) == traverse_count(spark, g, 0, 2)
 
@@ -130,18 +132,24 @@ def test_generators_keep_their_ratio(spark, sf):
 
 
 def test_plans_prune_and_don_t_shuffle_placed_edges(spark, sf):
-    lines = read_columns(graphs.part_next(spark, sf).edges)
-    assert "l_extendedprice" not in lines[0]
+    made = graphs.part_next(spark, sf)
+    assert "l_extendedprice" not in read_columns(made.edges)[0]
     auto = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
     adaptive = spark.conf.get("spark.sql.adaptive.enabled")
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     spark.conf.set("spark.sql.adaptive.enabled", "false")
     try:
         g = g1(spark, sf)
-        dealt = g.edges.repartition(4, "src").cache()
-        dealt.count()
-        frontier = spark.range(50).select(F.col("id").alias("src"))
-        assert len(exchanges(dealt.join(frontier, "src"))) == 1  # the frontier's alone
+        frontier = spark.createDataFrame([(v, 0, 1) for v in range(50)], "v long, lane int, mask long")
+        # a level of the engine: a large frontier alone goes to the edges, and what arrives to its vertices
+        level = bits.expand(g.edges, frontier, traverse.BROADCAST_FRONTIER + 1)
+        assert [x.split("(")[1].split("#")[0] for x in exchanges(level)] == ["dst", "src"], exchanges(level)
+        assert [x.split("(")[1].split("#")[0] for x in exchanges(bits.expand(g.edges, frontier, 50))] == ["dst"]
+        ranks = spark.range(200).select(F.col("id").alias("src"), F.lit(1.0).alias("value"))
+        assert len(exchanges(gas.prepare(made).join(ranks, "src"))) == 1
+        kept = g.edges.cache()
+        assert len(exchanges(kept.join(frontier.withColumnRenamed("v", "src").hint("shuffle_hash"), "src"))) <= 2
+        kept.unpersist()
         assert not any("SinglePartition" in x for x in exchanges(ingest.normalize(g.edges, symmetrize=True)))
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", auto)

@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 
 import __spark_entry__
 from hopgraph.functions.registry import khop_table_function
+from hopgraph.operators import ingest, partition
 from hopgraph.sources import graphs
 from hopgraph.streaming import queries as streaming
 from tests.worked import W10, brute, graph, rows
@@ -19,8 +20,12 @@ def test_entry_and_registration(spark):
 def test_edge_lists(spark, tmp_path):
     (tmp_path / "g.txt").write_text("# a comment\n1\t2\n2\t3\t7\n\n")
     assert rows(graphs.edge_list(spark, f"{tmp_path}/g.txt").edges, "src", "dst", "w") == {(1, 2, 1), (2, 3, 7)}
+    (tmp_path / "h.txt").write_text("1\t2\t0.5\n2\t3\t1.25\n")
+    assert rows(graphs.edge_list(spark, f"{tmp_path}/h.txt").edges, "src", "dst", "w") == {(1, 2, 0.5), (2, 3, 1.25)}
     graph(spark, W10).edges.write.orc(f"{tmp_path}/g.orc")
     assert graphs.edge_list(spark, f"{tmp_path}/g.orc", "orc").edges.count() == len(W10)
+    spark.createDataFrame([(1, 2, "road")], "src long, dst long, kind string").write.parquet(f"{tmp_path}/p")
+    assert rows(graphs.edge_list(spark, f"{tmp_path}/p", "parquet").edges, "src", "dst", "w", "kind") == {(1, 2, 1.0, "road")}
 
 
 def test_table_function_refuses_large_graphs(spark):
@@ -35,9 +40,10 @@ def stream_of(spark, tmp_path, rows_, schema, name):
 
 
 def drain(df, name, mode):
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).start()
-    q.processAllAvailable()
+    q = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    ended = q.awaitTermination(120)
     q.stop()
+    assert ended, "the stream didn't end"
     return df.sparkSession.table(name).collect()
 
 
@@ -62,18 +68,39 @@ def test_arrivals_are_answered_in_batches(spark, tmp_path):
 
 def test_running_reach_keeps_state(spark, tmp_path):
     live = stream_of(spark, tmp_path, [[(1, 5), (1, 6)], [(1, 6), (1, 7), (2, 5)]], "tid long, v long", "hits")
-    got = drain(streaming.running_reach(live), "reach", "update")
+    store = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(store)
+    try:
+        got = drain(streaming.running_reach(live), "reach", "update")
+    finally:
+        spark.conf.set(store, before)
     assert max(r.n_seen for r in got if r.tid == 1) == 3 and max(r.n_seen for r in got if r.tid == 2) == 1
 
 
+def test_late_rows_are_dropped_and_counted(spark, tmp_path):
+    t0 = datetime.datetime(2024, 1, 1)
+    row = lambda i, minutes: (i, t0 + datetime.timedelta(minutes=minutes), i % 2, "view")
+    schema = "event_id long, ts timestamp, user_id long, event_type string"
+    live = stream_of(spark, tmp_path, [[row(0, 5)], [row(1, 300)], [row(2, 310)], [row(3, 6)]], schema, "late")
+    q = streaming.arrivals_per_window(live, "1 hour").writeStream.format("memory").queryName("late").outputMode("update").trigger(availableNow=True).start()
+    assert q.awaitTermination(120)
+    assert streaming.late_rows(q) == 1
+    assert sum(r.n for r in spark.table("late").collect() if r.start == t0) == 1
+
+
 def test_as_of_and_intervals_are_registered():
     assert {"rel_as_of", "rel_interval_join", "stream_sessions"} <= set(__spark_entry__.oracle_sql())
 
 
 def test_edges_appended_by_a_stream(spark, tmp_path):
-    live = stream_of(spark, tmp_path, [[(1, 2, 1)], [(2, 3, 1)]], "src long, dst long, w long", "e")
-    streaming.append_edges(live, f"{tmp_path}/stored", f"{tmp_path}/ck2").awaitTermination(60)
-    assert rows(spark.read.parquet(f"{tmp_path}/stored"), "src", "dst") == {(1, 2), (2, 3)}
+    first = graph(spark, [(1, 2), (2, 3), (3, 4), (4, 1)])
+    cuts = partition.range_cut(ingest.degrees(first.edges), 2)
+    live = stream_of(spark, tmp_path, [[(a, b, 0.5) for a, b in ((1, 2), (2, 3), (3, 4), (4, 1))], [(4, x, 0.5) for x in (2, 3, 5, 6, 7)]], "src long, dst long, w double", "e")
+    told = []
+    q = streaming.append_edges(live, f"{tmp_path}/stored", f"{tmp_path}/ck2", 2, cuts, lambda now, moved: told.append((moved, now.agg(F.max("n_out")).first()[0])))
+    assert q.awaitTermination(120)
+    assert rows(spark.read.parquet(f"{tmp_path}/stored"), "src", "dst", "w") == {(1, 2, 0.5), (2, 3, 0.5), (3, 4, 0.5), (4, 1, 0.5)} | {(4, x, 0.5) for x in (2, 3, 5, 6, 7)}
+    assert [moved for moved, _ in told] == [False, True]
 
 
 def test_query_followed_by_events(spark):

@@ -22,7 +22,8 @@ def test_all_variants_agree_with_brute_force(spark, k):
     if k == 3:
         assert rows(traverse.khop(g, q, k, mode="pull"), *DEPTH) == want
         assert rows(baselines.recursive_sql(spark, g, q, k), *DEPTH) == want
-        for how in ({"mode": "fifo", "state": "rows"}, {"batch_size": 2}, {"layout": "tiles"}, {"model": "partition"}, {"state": "shared", "dedupe": False}):
+        assert rows(traverse.khop_once(g, q, k), *DEPTH) == want
+        for how in ({"batch_size": 2, "state": "shared", "dedupe": False}, {"layout": "tiles"}, {"memory_bytes": 8}):
             assert rows(concurrent.run(g, q, k, p=2, **how), *DEPTH) == want
 
 
@@ -51,22 +52,26 @@ def test_depth_table_and_ranks_of_four_vertices(spark):
     assert one == {0: 1.0, 1: 0.575, 2: 0.575, 3: 1.85}
     assert ten == {0: 1.215804, 1: 0.666717, 2: 0.666717, 3: 1.450762}
     assert {r.v: round(r.rank, 6) for r in gas.pagerank_pull(g, 10, 2).collect()} == ten
-    fixed = {r.v: r.rank for r in gas.pagerank(g, 40, tol=1e-2).collect()}
-    blocks = {r.v: r.rank for r in gas.pagerank_blocks(g, 2, 1e-2).collect()}
-    assert all(abs(fixed[v] - blocks[v]) < 0.2 for v in fixed)
+    value = [1.0] * 4  # the fixed point, by hand
+    for _ in range(200):
+        value = [0.15 + 0.85 * value[3], 0.15 + 0.85 * value[0] / 2, 0.15 + 0.85 * value[0] / 2, 0.15 + 0.85 * (value[1] + value[2])]
+    blocks = {r.v: r.rank for r in gas.pagerank_blocks(g, 2, 1e-3).collect()}
+    assert all(abs(value[v] - x) < 5e-3 for v, x in blocks.items())
 
 
 def test_first_touch_loses_an_answer_and_correction_doesn_t(spark):
     g, q = graph(spark, W_ASYNC), queries(spark, [0])
     want = brute(W_ASYNC, [0], 3)
-    assert rows(programs.khop_partitioned(g, q, 3, 2, "async").state, *DEPTH) == want
-    lost = rows(programs.khop_partitioned(g, q, 3, 2, "async", first_touch=True).state, *DEPTH)
+    assert rows(programs.khop_partitioned(g, q, 3, 2, "async", balance_on="vertices").state, *DEPTH) == want
+    # the ranges 0-2 and 3-5: vertex 3 is told 3 by one way before it finds 2 by the other
+    lost = rows(programs.khop_partitioned(g, q, 3, 2, "async", first_touch=True, balance_on="vertices").state, *DEPTH)
     assert {v for _, v, _ in lost} <= {v for _, v, _ in want} and lost != want
 
 
 def test_window_state_needs_a_symmetric_graph(spark):
-    found = rows(traverse.khop(graph(spark, CYCLE), queries(spark, [0]), 4, state="window"), *DEPTH)
+    found = rows(traverse.khop(graph(spark, CYCLE), queries(spark, [0]), 4, state="window-unchecked"), *DEPTH)
     assert (0, 0, 4) in found and (0, 0, 4) not in brute(CYCLE, [0], 4)
+    assert rows(traverse.khop(graph(spark, CYCLE), queries(spark, [0]), state="window"), *DEPTH) == brute(CYCLE, [0], 4)
     both = CYCLE + [(b, a) for a, b in CYCLE]
     assert rows(traverse.khop(graph(spark, both), queries(spark, [0]), 4, state="window"), *DEPTH) == brute(both, [0], 4)
 
@@ -78,6 +83,22 @@ def test_asynchronous_runs_need_fewer_supersteps(spark):
     assert rows(runs["async"].state, *DEPTH) == rows(runs["sync"].state, *DEPTH)
 
 
+class Counter(programs.PartitionProgram):
+    """Sends nothing: each unit that has begun works on for three supersteps, and only then says that it is done."""
+
+    def step(self, unit, state, inbox):
+        if unit.superstep >= 3:
+            unit.done()
+        rows = state if len(state) else inbox
+        return rows.assign(value=-unit.superstep)[["tid", "v", "value"]]
+
+
+def test_units_that_are_not_done_are_called_again(spark):
+    seeds = spark.createDataFrame([(0, 0, 0), (0, 9, 0)], "tid long, v long, value long")
+    run = programs.run_program(graph(spark, [(i, i + 1) for i in range(12)]), seeds, Counter(), 2)
+    assert run.supersteps == 3 and {r.depth for r in run.state.collect()} == {-3}
+
+
 def test_degenerate_inputs(spark):
     empty = PropertyGraph(spark.createDataFrame([], "src long, dst long, w long"))
     q = queries(spark, [5])
