@@ -1,4 +1,5 @@
 import hashlib
+import math
 
 from pyspark.sql import functions as F
 
@@ -110,3 +111,55 @@ def test_mixing_hard_rows(spark):
     assert {r.doc_id for r in mixing.realise(clashing(spark), **mixing.TARGET).collect()} == {r.doc_id for r in hard(spark).collect()}
     assert mixing.realise(empty(spark), **mixing.TARGET).count() == 0
     assert "Python" not in plan_text(mixing.realise(hard(spark).repartition(2), **mixing.TARGET).select("doc_id", "mix_block"))
+
+
+def slow_score(host, path, weights):
+    """The score of a URL, gram by gram."""
+    import re
+
+    import xxhash
+
+    found = set()
+    for tag, x in (("h", host), ("p", path)):
+        shown = "^" + re.sub("[0-9]", "0", x) + "$"
+        for n in (3, 4):
+            for k in range(len(shown) - n + 1):
+                first = xxhash.xxh64_intdigest(tag.encode(), seed=42)
+                found.add(xxhash.xxh64_intdigest(shown[k : k + n].encode(), seed=first) % (len(weights) - 1))
+    total = sum(weights[b] for b in sorted(found)) / math.sqrt(max(len(found), 1)) + weights[-1]
+    return 1 / (1 + math.exp(-total))
+
+
+def test_url_scores_and_verdicts_against_brute_force(spark, sf):
+    weights = urlfilter.train(spark)
+    pages = spark.read.parquet(f"{sf}/pages.parquet")
+    got = urlfilter.judge(pages, [F.col("page_id")], weights=weights).collect()
+    assert len(got) == pages.count()
+    for r in got:
+        score = slow_score(r.host, r.path, weights)
+        assert abs(r.score - score) < 1e-8
+        fits = [(len(n + p), n + p, v) for v, n, p in urlfilter.RULES if (r.host == n or r.host.endswith("." + n)) and r.path.startswith(p)]
+        assert (r.rule, r.verdict) == (max(fits)[1:] if fits else (None, "block" if score >= 0.5 else "allow"))
+
+
+def test_url_model_tells_names_it_has_not_seen(spark):
+    """Four parts of the labelled table in turn are left out of training."""
+    right = 0
+    for part in range(4):
+        weights = urlfilter.train(spark, [x for k, x in enumerate(urlfilter.LABELLED) if k % 4 != part])
+        for url, y in urlfilter.LABELLED[part::4]:
+            host, _, path = url.partition("/")
+            path = "/" + path.partition("?")[0].partition("#")[0]
+            right += (slow_score(host, path, weights) >= 0.5) == bool(y)
+    share = right / len(urlfilter.LABELLED)
+    print(f"held-out accuracy {share:.3f}")
+    assert share >= 0.7
+
+
+def test_both_mixing_targets_hold(spark):
+    totals = spark.createDataFrame([("a", 10_000_000), ("b", 90_000), ("c", 10)], "source string, tokens long")
+    both = {r.source: r for r in mixing.temperature(totals, entropy=0.9, repetition=8.0).collect()}
+    passes = [r.weight_parts / r.tokens for r in both.values()]
+    assert max(passes) / min(passes) < 8.01
+    loose = {r.source: r for r in mixing.temperature(totals, entropy=0.9).collect()}
+    assert loose["c"].weight_parts / loose["c"].tokens > 100 * loose["a"].weight_parts / loose["a"].tokens

@@ -1,5 +1,8 @@
 import hashlib
+import math
+import re
 import zlib
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -173,3 +176,63 @@ def test_fertility_bands_decide(spark):
 
 def test_scripts():
     assert [fertility.script_of(t) for t in ("Ünë", "Привет", "日本語", "שלום", "12 !", "", "ไทย", "aб", "한국")] == ["latin", "cyrillic", "han", "hebrew", "none", "none", "thai", "latin", "hangul"]
+
+
+def slow_counts(text):
+    """(words, characters, symbols, repeated lines, words in repeated windows) as the contract says them."""
+    words = re.findall("[^\x20\x09-\x0d]+", text)
+    seen, again = set(), 0
+    for line in text.split("\n"):
+        if re.search("[^\x20\x09-\x0d]", line):
+            again += line in seen
+            seen.add(line)
+    windows = Counter(tuple(words[k : k + 5]) for k in range(len(words) - 4))
+    covered = {k + j for k in range(len(words) - 4) if windows[tuple(words[k : k + 5])] > 1 for j in range(5)}
+    return len(words), sum(map(len, words)), len(re.findall(r"[#*$%&|<>]", text)), again, len(covered)
+
+
+def test_fertility_counts_and_measures_against_brute_force(spark):
+    rng = np.random.default_rng(8)
+    bits = ["a", "bb", "#x", "é%", "日本", "  ", "\t", "\n", "line\n", "\n\n", "one two three four five ", "&", "<b>", "\x0b", "\x1c", "don't", "12"]
+    texts = ["", " ", "x" * 50, "a b c d e a b c d e", "same\nsame\n same\nsame", *(" ".join(bits[k] for k in rng.integers(0, len(bits), int(n))) for n in rng.integers(1, 90, 60))]
+    texts += [prose(3, 200) + "\n" + prose(3, 120), "go " * 300, *(r[1] or "" for r in [(0, prose(i, 20 * i)) for i in range(1, 8)])]
+    table = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in enumerate(texts)], SCHEMA)
+    got = {r.doc_id: r for r in fertility.judge(stage(fertility.measure(table, [F.col("doc_id"), F.col("lang")]), "t")).collect()}
+    pieces = fertility.word_pieces(fertility.default_vocabulary())
+    for i, t in enumerate(texts):
+        n, chars, symbols, lines, repeats = slow_counts(t)
+        r = got[i]
+        assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == (n, chars, symbols, lines, repeats), t[:200]
+        assert r.base_failed == (n < 10 or 100 * repeats > 20 * n) and (not r.base_failed or not r.kept)
+        words = re.findall("[^\x20\x09-\x0d]+", t)
+        ids = [k for w in words for k in pieces.model.encode(w)]
+        byte_ids = [k for w in words for k in pieces.byte_level.tokenizer.encode(" " + w, add_special_tokens=False).ids]
+        counts = Counter(ids)
+        entropy = -sum(c / len(ids) * math.log2(c / len(ids)) for c in counts.values()) if len(ids) > 1 else 0.0
+        share = sum(pieces.model.is_byte(k) or pieces.model.is_unknown(k) for k in ids) / len(ids) if ids else 0.0
+        assert (r.n_tokens, r.n_byte_tokens) == (len(ids), len(byte_ids))
+        assert abs(r.entropy - entropy) < 1e-9 and abs(r.byte_share - share) < 1e-12
+        assert abs(r.chars_per_token - (chars / len(ids) if ids else 0.0)) < 1e-12
+
+
+def test_one_line_of_fifty_megabytes(spark, tmp_path):
+    """Every operator on texts takes a document of 50 MB on one line beside short ones."""
+    from hopgraph.llm import linededup, neardup, packing, tokenio
+    from hopgraph.session import new_path
+
+    long = (prose(1, 997) + " ") * (50_000_000 // len(prose(1, 997) + " ") + 1)
+    spark.createDataFrame([(1, long, "en", "a", 1), (2, prose(2, 60), "en", "a", 1), (3, prose(2, 60), "fr", "b", 1), *((10 + i, prose(10 + i, 60), ("en", "fr")[i % 2], "b", 1) for i in range(12))], SCHEMA).coalesce(1).write.parquet(f"{tmp_path}/docs")
+    docs = spark.read.parquet(f"{tmp_path}/docs")
+    n = len(long.split())
+    measured = {r.doc_id: r for r in fertility.measure(docs, [F.col("doc_id")]).select("doc_id", "n_words", "n_repeat_words").collect()}
+    assert measured[1].n_words == measured[1].n_repeat_words == n
+    judged = langid.language_of(docs, [F.col("doc_id")]).collect()
+    assert len(judged) == 15 and all(r.lang_pred in ("en", "fr") for r in judged)
+    classes = {r.doc_id: r for r in neardup.near_duplicates(docs).collect()}
+    assert classes[1].kept and not classes[3].kept and classes[1].n_shingles <= 1001
+    assert {r.doc_id: r.n for r in linededup.drop_repeats(docs).select("doc_id", F.length("clean_text").alias("n")).collect()}[1] == len(long)
+    ids = {r.doc_id: r for r in tokenio.read_ids(spark, tokenio.write_ids(docs, new_path(spark, "long"))).collect()}
+    packed = packing.pack_documents(docs).groupBy("doc_id").agg(F.sum("length").alias("n")).collect()
+    assert {r.doc_id: r.n for r in packed} == {k: r.n_tokens for k, r in ids.items()} and ids[1].n_tokens > n
+    media = jpeg.media_features(jpeg.store_media(docs.where("doc_id = 1"), [F.col("doc_id")]), [F.col("doc_id")]).first()
+    assert media.payload_bytes == -(-len(long) // 64) * 64 and media.n_images > 1

@@ -150,3 +150,34 @@ def test_bm25_against_the_formula():
         return idf[t] * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * n / 3))
     want = [weight(1, 2, 3) + weight(2, 1, 3), weight(1, 1, 4), 0]
     assert np.allclose(index.scores(0), want)
+
+
+def test_passes_of_a_document_keep_to_different_windows():
+    """Rows that repeat are each other's nearest, and yet share no window while there is anything else."""
+    rng = np.random.default_rng(9)
+    base = [rng.integers(0, 60, int(n)).astype("<u4") + np.uint32(60 * (k % 4)) for k, n in enumerate(rng.integers(20, 60, 60))]
+    pieces, alike = base + base[:30] + base[:10], np.array([*range(60), *range(30), *range(10)])
+    df = np.bincount(np.concatenate([np.unique(p) for p in pieces]), minlength=240)
+    sequences = packing.pack_pieces(pieces, np.log1p((100 - df + 0.5) / (df + 0.5)), 40.0, 128, 16, None, alike)
+    whole = [s for s in sequences if sum(n for _, _, n in s) == 128]
+    assert sum(sum(n for _, _, n in s) for s in sequences) == sum(p.size for p in pieces) and len(whole) > 20
+    assert all(len({alike[p] for p, _, _ in s}) == len(s) for s in whole)
+    only = packing.pack_pieces([base[0]] * 12, np.ones(240), 40.0, 64, 16, None, np.zeros(12, dtype=int))
+    assert sum(n for s in only for _, _, n in s) == 12 * base[0].size  # nothing but copies
+
+
+def test_the_index_finds_what_brute_force_finds():
+    rng = np.random.default_rng(11)
+    pieces = [np.minimum(rng.zipf(1.4, int(n)), 900).astype("<u4") for n in rng.integers(5, 120, 300)]
+    idf = np.linspace(0.1, 4, 901)
+    index, lengths = packing.ShardIndex(pieces, idf, 60.0), np.array([p.size for p in pieces])
+    index.prepare(list(range(0, 300, 10)))
+    for seed in range(0, 300, 10):
+        want = np.zeros(300)
+        for t in np.unique(pieces[seed]):
+            tf = np.array([(p == t).sum() for p in pieces])
+            want += idf[t] * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * lengths / 60.0))
+        got = index.scores(seed)
+        assert np.allclose(got, want, rtol=1e-4, atol=1e-5)
+        near = set(np.argsort(-want, kind="stable")[:20].tolist())
+        assert len(near & set(np.argsort(-got, kind="stable")[:20].tolist())) >= 18  # as ties may differ
