@@ -26,9 +26,20 @@ def seed(queries: DataFrame) -> DataFrame:
     return queries.groupBy("v", F.expr(f"cast(tid div {LANE} as int)").alias("lane")).agg(F.bit_or(bit).alias("mask"))
 
 
-def expand(edges: DataFrame, frontier: DataFrame, n: int) -> DataFrame:
-    """What arrives at each vertex, before visited bits are cleared."""
-    return edges.join(_sized(frontier.select(F.col("v").alias("src"), "lane", "mask"), n), "src").groupBy(F.col("dst").alias("v"), "lane").agg(F.bit_or("mask").alias("mask"))
+def arrivals(edges: DataFrame, frontier: DataFrame, n: int) -> DataFrame:
+    """(v, lane, mask) along each edge of the frontier, not yet combined."""
+    return edges.join(_sized(frontier.select(F.col("v").alias("src"), "lane", "mask"), n), "src").select(F.col("dst").alias("v"), "lane", "mask")
+
+
+def fresh_bits(came: DataFrame, known: list[DataFrame]) -> DataFrame:
+    """(v, lane, mask, seen) where bits arrive or are known: the bits that are new, and all of them. Arrivals and known bits
+    meet in one shuffle, combined in part before it."""
+    nothing = F.lit(0).cast("long")
+    rows = came.select("v", "lane", "mask", nothing.alias("old"))
+    for one in known:
+        rows = rows.union(one.select("v", "lane", nothing, "mask"))
+    met = rows.groupBy("v", "lane").agg(F.bit_or("mask").alias("came"), F.bit_or("old").alias("old"))
+    return met.select("v", "lane", F.expr("came & ~old").alias("mask"), F.expr("came | old").alias("seen"))
 
 
 def _merged(tables: list[DataFrame]) -> DataFrame:
@@ -48,9 +59,7 @@ def khop_bits(graph: PropertyGraph, queries: DataFrame, k: int = NO_LIMIT, direc
     out, known, n, depth = level, [level], level.count(), 0
     while n and depth < k:
         depth += 1
-        visited = _merged(known).withColumnRenamed("mask", "old")
-        come = expand(edges, level, n).join(visited, ["v", "lane"], "left")
-        fresh = come.withColumn("mask", F.expr("mask & ~coalesce(old, 0L)")).where("mask <> 0")
+        fresh = fresh_bits(arrivals(edges, level, n), known).where("mask <> 0")
         level = stage(fresh.select("v", "lane", "mask", F.lit(depth).alias("depth")), "bits")
         n = level.count()
         out = out.union(level)
@@ -122,11 +131,11 @@ def khop_tiles(packed: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     for depth in range(1, k + 1):
         # the frontier goes to the partition that owns the vertex
         owned = level.select(owner(F.col("v"), cuts).alias("part"), "v", "lane", "mask")
-        come = arrays.groupBy("pid").cogroup(owned.groupBy("part")).applyInPandas(walk, "v long, lane int, mask long")
-        arrived = come.groupBy("v", "lane").agg(F.bit_or("mask").alias("mask")).join(visited.withColumnRenamed("mask", "old"), ["v", "lane"], "left")
-        level = stage(arrived.withColumn("mask", F.expr("mask & ~coalesce(old, 0L)")).where("mask <> 0").select("v", "lane", "mask", F.lit(depth).alias("depth")), "tiles")
+        came = arrays.groupBy("pid").cogroup(owned.groupBy("part")).applyInPandas(walk, "v long, lane int, mask long")
+        met = stage(fresh_bits(came, [visited]), "tiles")
+        level = met.where("mask <> 0").select("v", "lane", "mask", F.lit(depth).alias("depth"))
         out = out.union(level)
-        visited = stage(visited.union(level.drop("depth")).groupBy("v", "lane").agg(F.bit_or("mask").alias("mask")), "tiles")
+        visited = met.select("v", "lane", F.col("seen").alias("mask"))
         if level.isEmpty():
             break
     return out

@@ -37,8 +37,8 @@ def khop_shared(graph: PropertyGraph, queries: DataFrame, k: int) -> DataFrame:
     visited = level
     for depth in range(1, k + 1):
         grouped = level.groupBy(F.col("v").alias("src")).agg(F.collect_list("tid").alias("tids"))  # no more than the batch
-        come = edges.join(grouped, "src").select("dst", "tids").select(F.col("dst").alias("v"), F.explode("tids").alias("tid")).distinct()
-        level = stage(come.join(visited.select("tid", "v"), ["tid", "v"], "left_anti").select("tid", "v", F.lit(depth).alias("depth")), "shared")
+        came = edges.join(grouped, "src").select("dst", "tids").select(F.col("dst").alias("v"), F.explode("tids").alias("tid"))
+        level = stage(traverse.unseen(came, visited).select("tid", "v", F.lit(depth).alias("depth")), "shared")
         visited = visited.union(level)
         if level.isEmpty():
             break

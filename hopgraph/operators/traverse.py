@@ -34,6 +34,14 @@ def _sized(frontier: DataFrame, n: int) -> DataFrame:
     return F.broadcast(frontier) if n <= BROADCAST_FRONTIER else frontier.hint("shuffle_hash")
 
 
+def unseen(came: DataFrame, visited: DataFrame, *combined: Column) -> DataFrame:
+    """(tid, v, ...) of the arrivals at what isn't visited, combined. Arrivals and visited rows meet in the one shuffle
+    that combines arrivals, instead of in a join of their own behind it."""
+    known = visited.select("tid", "v", F.lit(True).alias("old"))
+    rows = came.withColumn("old", F.lit(False)).unionByName(known, allowMissingColumns=True)
+    return rows.groupBy("tid", "v").agg(F.max("old").alias("old"), *combined).where("NOT old").drop("old")
+
+
 #: Levels after which what is visited is put into one table.
 MERGE_LEVELS = 6
 
@@ -75,8 +83,8 @@ def khop(graph: PropertyGraph, queries: DataFrame, k: int = NO_LIMIT, direction:
             asked = unvisited.join(edges.withColumnRenamed("dst", "v"), "v").join(last, ["tid", "src"], "left_semi")
             found = asked.groupBy("tid", "v").agg(F.min("src").alias("parent"))
         else:
-            reached = edges.join(_sized(last, n), "src").groupBy("tid", F.col("dst").alias("v")).agg(F.min("src").alias("parent"))
-            found = reached.join(visited, ["tid", "v"], "left_anti")
+            came = edges.join(_sized(last, n), "src").select("tid", F.col("dst").alias("v"), F.col("src").alias("parent"))
+            found = unseen(came, visited, F.min("parent").alias("parent"))
         level = stage(found.select("tid", "v", F.lit(depth).alias("depth"), "parent"), "hop")
         n = level.count()
         levels.append(level)
@@ -127,18 +135,19 @@ def reachable(graph: PropertyGraph, pairs: DataFrame, k: int = NO_LIMIT, bidirec
         return _reachable_both(graph, pairs, k)
     edges = graph.edges.select("src", "dst")
     open_pairs = pairs.select("tid", F.col("dst").alias("goal"))
-    visited = stage(pairs.select("tid", F.col("src").alias("v"), F.lit(0).alias("depth")), "reach")
-    frontier, depth = visited.select("tid", "v"), 0
+    level = visited = stage(pairs.select("tid", F.col("src").alias("v"), F.lit(0).alias("depth")), "reach")
+    depth = 0
     while True:
-        hit = visited.join(open_pairs, (visited.tid == open_pairs.tid) & (visited.v == open_pairs.goal), "left_semi").select("tid")
-        frontier = frontier.join(hit, "tid", "left_anti")
+        # what earlier levels answered has left already, so that the last level alone can answer
+        hit = level.join(open_pairs, (level.tid == open_pairs.tid) & (level.v == open_pairs.goal), "left_semi").select("tid")
+        frontier = level.select("tid", "v").join(hit, "tid", "left_anti")
         n = frontier.count()
         if not n or depth >= k:
             break
         depth += 1
-        step = edges.join(_sized(frontier.withColumnRenamed("v", "src"), n), "src").select("tid", F.col("dst").alias("v")).distinct()
-        level = stage(step.join(visited.select("tid", "v"), ["tid", "v"], "left_anti").withColumn("depth", F.lit(depth)), "reach")
-        visited, frontier = visited.union(level), level.select("tid", "v")
+        came = edges.join(_sized(frontier.withColumnRenamed("v", "src"), n), "src").select("tid", F.col("dst").alias("v"))
+        level = stage(unseen(came, visited).withColumn("depth", F.lit(depth)), "reach")
+        visited = visited.union(level)
     found = visited.withColumnRenamed("v", "dst")
     return pairs.join(found, ["tid", "dst"], "left").select("src", "dst", F.col("depth").alias("hops"))
 
@@ -160,8 +169,8 @@ def _reachable_both(graph: PropertyGraph, pairs: DataFrame, k: int) -> DataFrame
             break
         depth += 1
         edges = (forth if name == "f" else back).edges.select("src", "dst")
-        step = edges.join(_sized(heads[name].withColumnRenamed("v", "src"), n), "src").select("tid", F.col("dst").alias("v")).distinct()
-        level = stage(step.join(sides[name].select("tid", "v"), ["tid", "v"], "left_anti").withColumn("depth", F.lit((depth + 1) // 2 if name == "f" else depth // 2)), "meet")
+        came = edges.join(_sized(heads[name].withColumnRenamed("v", "src"), n), "src").select("tid", F.col("dst").alias("v"))
+        level = stage(unseen(came, sides[name]).withColumn("depth", F.lit((depth + 1) // 2 if name == "f" else depth // 2)), "meet")
         sides[name], heads[name] = sides[name].union(level), level.select("tid", "v")
     return pairs.join(done.where(F.col("hops") <= k), "tid", "left").select("src", "dst", "hops")
 

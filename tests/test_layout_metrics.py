@@ -142,9 +142,14 @@ def test_plans_prune_and_don_t_shuffle_placed_edges(spark, sf):
         g = g1(spark, sf)
         frontier = spark.createDataFrame([(v, 0, 1) for v in range(50)], "v long, lane int, mask long")
         # a level of the engine: a large frontier alone goes to the edges, and what arrives to its vertices
-        level = bits.expand(g.edges, frontier, traverse.BROADCAST_FRONTIER + 1)
-        assert [x.split("(")[1].split("#")[0] for x in exchanges(level)] == ["dst", "src"], exchanges(level)
-        assert [x.split("(")[1].split("#")[0] for x in exchanges(bits.expand(g.edges, frontier, 50))] == ["dst"]
+        held = frontier.select("v", "lane", "mask")
+        level = bits.fresh_bits(bits.arrivals(g.edges, frontier, traverse.BROADCAST_FRONTIER + 1), [held, held])
+        assert [x.split("(")[1].split("#")[0] for x in exchanges(level)] == ["v", "src"], exchanges(level)
+        # what is visited meets the arrivals in their shuffle: there is no join of its own
+        level = bits.fresh_bits(bits.arrivals(g.edges, frontier, 50), [held, held])
+        assert [x.split("(")[1].split("#")[0] for x in exchanges(level)] == ["v"], exchanges(level)
+        seen = frontier.select(F.col("mask").alias("tid"), "v")
+        assert len(exchanges(traverse.unseen(seen, seen))) == 1
         ranks = spark.range(200).select(F.col("id").alias("src"), F.lit(1.0).alias("value"))
         assert len(exchanges(gas.prepare(made).join(ranks, "src"))) == 1
         kept = g.edges.cache()
