@@ -1,3 +1,4 @@
+import numpy as np
 from hypothesis import HealthCheck, given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
@@ -43,6 +44,17 @@ def test_tiles_hold_each_edge_once(spark, sf):
     assert stats.tiles + stats.empty == 16
 
 
+def test_unpacking_is_linear_in_a_tile(spark, monkeypatch):
+    """One tile of 200,000 edges: rows that each carried the tile's arrays would move hundreds of GB."""
+    edges = spark.range(200_000).select((F.col("id") % 20_000).alias("src"), (F.col("id") * 7 % 199_999).alias("dst"), (F.col("id") % 9).cast("double").alias("w"))
+    tiled = edges.select("*", *(F.lit(0).alias(c) for c in ("pid", "trow", "tcol")))
+    for fmt in ("csr", "csc"):
+        back = layout.unpack(layout.pack(tiled, fmt), fmt)
+        assert back.count() == 200_000 and back.exceptAll(edges).isEmpty()
+    monkeypatch.setattr(layout, "TILE_BYTES", 16 * 1000)
+    assert layout.grid(30, 3) == (2, 4) and np.prod(layout.grid(300_000, 3)) >= 100
+
+
 def test_layout_survives_storage(spark, tmp_path):
     g = graph(spark, W10)
     packed = layout.pack(layout.tile(g.edges, ingest.degrees(g.edges), 2, 1, 2))
