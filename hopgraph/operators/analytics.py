@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from hopgraph.model import NO_LIMIT, PropertyGraph
-from hopgraph.operators import bits
+from hopgraph.operators import bits, held
 from hopgraph.operators.ingest import degrees, normalize
 from hopgraph.session import discard, stage
 
@@ -46,9 +46,11 @@ def clustering(graph: PropertyGraph) -> DataFrame:
 def hop_plot(graph: PropertyGraph, sources: DataFrame) -> DataFrame:
     """(depth, n_pairs, cum_share): pairs by distance, from bit counts alone; pairs at distance 0 included.
 
-    sources (tid, v) are all vertices, tid dense from 0, or a sample of them.
+    sources (tid, v) are all vertices, tid dense from 0, or a sample of them. Pairs number the square of the vertices, so
+    where tasks can hold the edges, searches stay within a task and only counts leave it.
     """
-    per = stage(bits.totals(bits.khop_bits(graph, sources, NO_LIMIT)), "plot")
+    found = held.level_totals(graph, sources)
+    per = stage(bits.totals(bits.khop_bits(graph, sources, NO_LIMIT)) if found is None else found, "plot")
     whole = Window.orderBy("depth")  # a row a level
     total = F.sum("n").over(Window.partitionBy())
     return per.select("depth", F.col("n").alias("n_pairs"), (F.sum("n").over(whole) / total).alias("cum_share"))

@@ -2,7 +2,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from hopgraph.model import PropertyGraph, validate_graph
-from hopgraph.operators import baselines, bits, concurrent, gas, ingest, layout, programs, traverse
+from hopgraph.operators import analytics, baselines, bits, concurrent, gas, held, ingest, layout, programs, traverse
 from tests.worked import CYCLE, W4, W10, W_ASYNC, brute, graph, queries, rows
 
 DEPTH = ("tid", "v", "depth")
@@ -132,3 +132,22 @@ def test_weights_bounds_and_conditions(spark):
     assert rows(traverse.within_distance(g, q, 2), "v", "dist") == {(0, 0), (1, 2), (2, 1)}
     through = traverse.khop_through(g, q, 3, must_vertices=[F.col("v") == 2], must_edges=[F.col("w") == 1])
     assert rows(through, "v", "depth") == {(2, 1), (1, 2), (3, 3)}
+
+
+@pytest.fixture
+def knotty(spark):
+    """300 vertices, 900 edges with loops and vertices that nothing leaves; weights of few values, so that paths tie."""
+    edges = spark.range(900).select((F.col("id") * 7 % 290).alias("src"), (F.xxhash64("id") % 150 + 149).alias("dst"), (F.col("id") % 4 + 1).cast("double").alias("w"))
+    return PropertyGraph(edges.groupBy("src", "dst").agg(F.min("w").alias("w")))
+
+
+def test_held_searches_count_what_levels_count(spark, knotty, monkeypatch):
+    """Several sources of one traversal, a source on no edge, more traversals than a block, and a hop limit."""
+    monkeypatch.setattr(held, "LEVEL_BYTES", 1)
+    asked = knotty.vertex_ids().select(F.col("id").alias("tid"), F.col("id").alias("v")).union(spark.createDataFrame([(7, 8), (7, 7), (900, 5000)], "tid long, v long"))
+    for k in (0, 2, 1 << 20):
+        want = rows(bits.totals(bits.khop_bits(knotty, asked, k)), "depth", "n")
+        assert rows(held.level_totals(knotty, asked, k), "depth", "n") == want
+    by_task = rows(analytics.hop_plot(knotty, asked), "depth", "n_pairs")
+    monkeypatch.setattr(held, "HELD_EDGES", 10)
+    assert held.level_totals(knotty, asked) is None and rows(analytics.hop_plot(knotty, asked), "depth", "n_pairs") == by_task
