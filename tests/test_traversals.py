@@ -151,3 +151,12 @@ def test_held_searches_count_what_levels_count(spark, knotty, monkeypatch):
     by_task = rows(analytics.hop_plot(knotty, asked), "depth", "n_pairs")
     monkeypatch.setattr(held, "HELD_EDGES", 10)
     assert held.level_totals(knotty, asked) is None and rows(analytics.hop_plot(knotty, asked), "depth", "n_pairs") == by_task
+
+
+def test_held_distances_and_parents_are_those_of_rounds(spark, knotty, monkeypatch):
+    asked = spark.createDataFrame([(0, 0), (1, 7), (1, 14), (2, 5000), (3, 149)], "tid long, v long")
+    columns = ("tid", "v", "dist", "parent")
+    cases = ((1 << 20, None), (3, None), (1 << 20, 5.0))
+    found = [rows(traverse.sssp(knotty, asked, k, dmax), *columns) for k, dmax in cases]
+    monkeypatch.setattr(held, "HELD_EDGES", 10)
+    assert found == [rows(traverse.sssp(knotty, asked, k, dmax), *columns) for k, dmax in cases] and len(found[0]) > 300
