@@ -160,3 +160,10 @@ def test_held_distances_and_parents_are_those_of_rounds(spark, knotty, monkeypat
     found = [rows(traverse.sssp(knotty, asked, k, dmax), *columns) for k, dmax in cases]
     monkeypatch.setattr(held, "HELD_EDGES", 10)
     assert found == [rows(traverse.sssp(knotty, asked, k, dmax), *columns) for k, dmax in cases] and len(found[0]) > 300
+
+
+def test_effective_diameter_of_held_searches(spark, knotty, monkeypatch):
+    asked = knotty.vertex_ids().select(F.col("id").alias("tid"), F.col("id").alias("v"))
+    found = analytics.effective_diameter(analytics.hop_plot(knotty, asked)).collect()
+    monkeypatch.setattr(held, "HELD_EDGES", 10)
+    assert found == analytics.effective_diameter(analytics.hop_plot(knotty, asked)).collect() and found[0].diameter > 3
