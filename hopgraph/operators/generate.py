@@ -27,10 +27,14 @@ def scale(graph: PropertyGraph, m: int, seed: int = 7, ratio: float | None = Non
 
 def rmat(spark: SparkSession, scale: int, edge_factor: int = 16, a: float = 0.57, b: float = 0.19, c: float = 0.19, seed: int = 1) -> PropertyGraph:
     """A recursive-matrix graph of 2^scale vertices: each edge picks a quadrant for each bit of its ends."""
-    rows = spark.range(edge_factor << scale)
+    return rmat_of(spark.range(edge_factor << scale), ["id"], scale, a, b, c, seed)
+
+
+def rmat_of(rows: DataFrame, keys: list[str], scale: int, a: float = 0.57, b: float = 0.19, c: float = 0.19, seed: int = 1) -> PropertyGraph:
+    """The same with an edge for each row of a table, which picks its quadrants by a hash of its keys."""
     src, dst = F.lit(0).cast("long"), F.lit(0).cast("long")
     for bit in range(scale):
-        x = F.pmod(F.xxhash64(F.lit(seed), F.lit(bit), "id"), F.lit(1_000_000)) / 1_000_000
+        x = F.pmod(F.xxhash64(F.lit(seed), F.lit(bit), *keys), F.lit(1_000_000)) / 1_000_000
         src = src + F.when(x >= a + b, F.lit(1 << bit)).otherwise(F.lit(0))
         dst = dst + F.when((x >= a) & (x < a + b) | (x >= a + b + c), F.lit(1 << bit)).otherwise(F.lit(0))
     edges = rows.select(src.alias("src"), dst.alias("dst")).where("src <> dst").distinct()

@@ -143,6 +143,17 @@ def test_generators_keep_their_ratio(spark, sf):
     assert r.edges.count() > 800 and r.vertex_ids().agg(F.max("id")).first()[0] < 256
 
 
+def test_recursive_matrix_of_a_tables_rows(spark, sf):
+    from hopgraph.plans.workloads import QUERIES
+
+    lines = graphs.table(spark, sf, "lineitem")
+    made = generate.rmat_of(lines, ["l_orderkey", "l_linenumber"], 9)
+    assert made.edges.inputFiles() == lines.inputFiles() and 0 < made.edges.count() <= lines.count()
+    assert made.vertex_ids().agg(F.max("id")).first()[0] < 512
+    found = QUERIES["rmat_profile"](spark, sf)
+    assert found.inputFiles() and found.first().n_edges <= lines.count()
+
+
 def test_plans_prune_and_don_t_shuffle_placed_edges(spark, sf):
     made = graphs.part_next(spark, sf)
     assert "l_extendedprice" not in read_columns(made.edges)[0]
