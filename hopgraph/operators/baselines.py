@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from hopgraph.model import PropertyGraph
 from hopgraph.operators import concurrent, traverse
+from hopgraph.operators.ingest import degrees
+from hopgraph.operators.layout import by_source
 
 
 def record_lookup(spark: SparkSession, graph: PropertyGraph, queries: DataFrame, k: int, threads: int = 4) -> DataFrame:
@@ -20,22 +24,28 @@ def serialized(spark: SparkSession, graph: PropertyGraph, queries: DataFrame, k:
     return concurrent.timed(spark, graph, queries, k, "serialized")
 
 
+#: In-edges that the client of `pagerank_lookup` asks for at once; a vertex of more is a request of its own.
+LOOKUP_EDGES = 1_000_000
+
+
 def pagerank_lookup(graph: PropertyGraph, iters: int = 10, damping: float = 0.85) -> DataFrame:
     """(v, rank) as a client of a record store works it out: ranks are kept by the client, which fetches the in-edges of
-    each vertex by key in every iteration, some keys at a time. What the engine is compared with; not for large graphs."""
+    each vertex by key in every iteration, a range of keys at a time. What the engine is compared with; the client's memory
+    grows with the vertices, not with the edges, which the store keeps by destination."""
     spark = graph.edges.sparkSession
-    found = graph.edges.groupBy("src").agg(F.count("*").alias("d")).collect()
-    degree = {r.src: r.d for r in found}
-    rank = {r.id: 1.0 for r in graph.vertex_ids().collect()}
-    keys = sorted(rank)
+    store = by_source(PropertyGraph(graph.edges.select("src", "dst")), key="dst").edges
+    found = degrees(store).join(graph.vertex_ids().withColumnRenamed("id", "v"), "v", "full").na.fill(0).orderBy("v").toArrow()
+    keys, out, into = (found[c].to_numpy() for c in ("v", "out_deg", "in_deg"))
+    rank, before = np.ones(keys.size), np.cumsum(into) - into
+    cuts = np.flatnonzero(np.diff(before // LOOKUP_EDGES, prepend=-1)) if keys.size else np.array([], np.int64)
     for _ in range(iters):
-        sums = dict.fromkeys(keys, 0.0)
-        for at in range(0, len(keys), concurrent.LOOKUP_KEYS):
-            into = graph.edges.where(F.col("dst").isin(keys[at : at + concurrent.LOOKUP_KEYS])).select("src", "dst").orderBy("dst", "src")
-            for r in into.collect():
-                sums[r.dst] += rank[r.src] / degree[r.src]
-        rank = {v: 1 - damping + damping * s for v, s in sums.items()}
-    return spark.createDataFrame(sorted(rank.items()), "v long, rank double")
+        sums = np.zeros(keys.size)
+        for lo, hi in zip(cuts, np.append(cuts[1:], keys.size), strict=True):
+            got = store.where(F.col("dst").between(int(keys[lo]), int(keys[hi - 1]))).toArrow()
+            src, dst = (np.searchsorted(keys, got[c].to_numpy()) for c in ("src", "dst"))
+            sums[lo:hi] = np.bincount(dst - lo, rank[src] / out[src], hi - lo)
+        rank = 1 - damping + damping * sums
+    return spark.createDataFrame(pa.table({"v": pa.array(keys, pa.int64()), "rank": pa.array(rank)}))
 
 
 def wait_model(costs: DataFrame) -> DataFrame:

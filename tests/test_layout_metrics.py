@@ -154,6 +154,19 @@ def test_recursive_matrix_of_a_tables_rows(spark, sf):
     assert found.inputFiles() and found.first().n_edges <= lines.count()
 
 
+def test_lookup_ranks_fetch_keys_in_ranges(spark, sf, monkeypatch):
+    """A client that asks for few edges at once, and one that asks for a few ranges, rank as the engine does."""
+    g = g1(spark, sf)
+    want = {r.v: round(r.rank, 9) for r in gas.pagerank(g, 2).collect()}
+    for most in (700, 10**6):
+        monkeypatch.setattr(baselines, "LOOKUP_EDGES", most)
+        asked = []
+        monkeypatch.setattr(np, "bincount", lambda *x, f=np.bincount: asked.append(x[0].size) or f(*x))
+        assert {r.v: round(r.rank, 9) for r in baselines.pagerank_lookup(g, 2).collect()} == want
+        monkeypatch.undo()
+        assert sum(asked) == 2 * g.edges.count() and max(asked) <= most + 200 and len(asked) == (2 if most > 10**5 else len(asked))
+
+
 def test_plans_prune_and_don_t_shuffle_placed_edges(spark, sf):
     made = graphs.part_next(spark, sf)
     assert "l_extendedprice" not in read_columns(made.edges)[0]
