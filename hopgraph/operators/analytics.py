@@ -9,6 +9,7 @@ from pyspark.sql.window import Window
 from hopgraph.model import NO_LIMIT, PropertyGraph
 from hopgraph.operators import bits, held
 from hopgraph.operators.ingest import degrees, normalize
+from hopgraph.operators.layout import by_source
 from hopgraph.session import discard, stage
 
 
@@ -78,7 +79,8 @@ def hop_plot_approx(graph: PropertyGraph, hops: int | None = None, lg_k: int = 1
     now = stage(ids.groupBy("v").agg(F.hll_sketch_agg("v", F.lit(lg_k)).alias("s")), "sketch")
     pairs = lambda: now.agg(F.sum(F.hll_sketch_estimate("s"))).first()[0]
     found = [(0, pairs())]
-    edges = graph.edges.select("src", "dst")
+    # edges are what a task hashes: sketches stream past them, and are never sent whole to every task
+    edges = by_source(PropertyGraph(graph.edges.select("src", "dst")), key="dst").edges.hint("shuffle_hash")
     while len(found) <= hops if hops is not None else len(found) < 2 or found[-1][1] != found[-2][1]:
         come = edges.join(now.toDF("dst", "s"), "dst").select(F.col("src").alias("v"), "s")
         before, now = now, stage(come.union(now).groupBy("v").agg(F.hll_union_agg("s").alias("s")), "sketch")

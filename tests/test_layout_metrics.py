@@ -4,7 +4,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from hopgraph.operators import analytics, baselines, bits, concurrent, gas, generate, ingest, layout, metrics, partition, traverse
-from hopgraph.plans.checks import exchanges, read_columns
+from hopgraph.plans.checks import exchanges, plan_text, read_columns
 from hopgraph.plans.workloads import g1
 from hopgraph.sources import graphs
 from tests.worked import W10, graph, queries, rows
@@ -167,6 +167,14 @@ def test_lookup_ranks_fetch_keys_in_ranges(spark, sf, monkeypatch):
         assert sum(asked) == 2 * g.edges.count() and max(asked) <= most + 200 and len(asked) == (2 if most > 10**5 else len(asked))
 
 
+def test_sketches_are_never_broadcast(spark, monkeypatch):
+    """The join of a level keeps its sketches in place, whatever size Spark thinks they have."""
+    seen = []
+    monkeypatch.setattr(analytics, "stage", lambda df, tag, f=analytics.stage: (seen.append(plan_text(df)) if tag == "sketch" else None) or f(df, tag))
+    assert analytics.hop_plot_approx(graph(spark, W10), 1).count() == 2
+    assert len(seen) == 2 and "Join" in seen[1] and "Broadcast" not in seen[1]
+
+
 def test_plans_prune_and_don_t_shuffle_placed_edges(spark, sf):
     made = graphs.part_next(spark, sf)
     assert "l_extendedprice" not in read_columns(made.edges)[0]
