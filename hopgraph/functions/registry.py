@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
@@ -10,7 +12,7 @@ from pyspark.sql.functions import udtf
 
 from hopgraph.model import PropertyGraph
 
-#: Edges up to which a graph may be sent to each worker; beyond it, queries go through `operators.bits`.
+#: Edges up to which a graph may be sent to each worker; beyond it, `khop_sql_function` joins them.
 MAX_SENT_EDGES = 2_000_000
 
 
@@ -57,3 +59,24 @@ def khop_table_function(spark: SparkSession, graph: PropertyGraph, name: str = "
                     yield v, depth
 
     spark.udtf.register(name, udtf(Khop, returnType="v: bigint, depth: int"))
+
+
+def khop_sql_function(spark: SparkSession, graph: PropertyGraph, name: str = "khop") -> None:
+    """Register the same name(source, k) as a SQL table function, which is inlined into plans: each level is a join with the
+    edges, of distinct vertices, so that a graph of any size can be asked. `k` is bounded by Spark's limit on recursion,
+    spark.sql.cteRecursionLevelLimit, beyond which a query fails."""
+    edges = f"khop_edges_{uuid.uuid4().hex}"
+    graph.edges.select("src", "dst").createOrReplaceTempView(edges)
+    step = f"SELECT DISTINCT e.dst, r.depth + 1 FROM r JOIN {edges} e ON e.src = r.v WHERE r.depth < k"
+    spark.sql(f"DROP TEMPORARY FUNCTION IF EXISTS {name}")
+    spark.sql(f"""CREATE TEMPORARY FUNCTION {name}(source BIGINT, k INT) RETURNS TABLE (v BIGINT, depth INT) RETURN
+        WITH RECURSIVE r(v, depth) AS (SELECT source, 0 UNION ALL {step})
+        SELECT v, min(depth) AS depth FROM (SELECT v, depth FROM r LIMIT ALL) GROUP BY v""")
+
+
+def khop_function(spark: SparkSession, graph: PropertyGraph, name: str = "khop", max_edges: int = MAX_SENT_EDGES) -> None:
+    """Register name(source, k) in the form that fits the graph's size."""
+    if graph.edges.count() > max_edges:
+        khop_sql_function(spark, graph, name)
+    else:
+        khop_table_function(spark, graph, name, max_edges)

@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from hopgraph.functions.registry import khop_table_function
+from hopgraph.functions.registry import khop_function, khop_table_function
 from hopgraph.operators import ingest, partition
 from hopgraph.sources import graphs
 from hopgraph.streaming import queries as streaming
@@ -33,6 +33,20 @@ def test_table_function_refuses_large_graphs(spark):
         khop_table_function(spark, graph(spark, W10), "k2", max_edges=3)
 
 
+def test_table_function_of_a_graph_too_large_to_send(spark):
+    """In SQL, over the name of the form in Python and the other way round, past the row limit of recursion."""
+    g = graph(spark, W10)
+    limit = spark.conf.get("spark.sql.cteRecursionRowLimit")
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "5")
+    try:
+        for most in (3, 100, 3):
+            khop_function(spark, g, "kfit", max_edges=most)
+            for source, k in ((0, 0), (0, 2), (4, 9)):
+                assert rows(spark.sql(f"SELECT v, depth FROM kfit({source}L, {k})"), "v", "depth") == {(v, d) for _, v, d in brute(W10, [source], k)}
+    finally:
+        spark.conf.set("spark.sql.cteRecursionRowLimit", limit)
+
+
 def stream_of(spark, tmp_path, rows_, schema, name):
     for i, part in enumerate(rows_):
         spark.createDataFrame(part, schema).coalesce(1).write.mode("append").parquet(f"{tmp_path}/{name}")
