@@ -167,8 +167,9 @@ def _shared_profiles(sets: DataFrame, nodes: DataFrame) -> DataFrame:
                 shingles = np.frombuffer(raw, np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(shingles.size, node)), pa.array(shingles)], ["node", "shingle"])
 
-    held = bounded(sets.join(nodes, "node", "left_semi")).mapInArrow(trimmed(run), "node long, shingle long")
-    several = held.groupBy("shingle").agg(F.count("*").alias("k")).where("k > 1").select("shingle")
+    # dealt by shingle once, for what several sets hold and for the join with it, which read the same columns for that
+    held = bounded(sets.join(nodes, "node", "left_semi")).mapInArrow(trimmed(run), "node long, shingle long").repartition("shingle")
+    several = held.groupBy("shingle").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high").select("shingle")
     part = F.shiftrightunsigned("shingle", 60)
     return held.join(several, "shingle").groupBy("node").agg(*(F.count(F.when(part == k, 1)).alias(f"s{k}") for k in range(PARTS)))
 

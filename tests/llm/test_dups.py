@@ -6,6 +6,7 @@ import pytest
 
 from hopgraph.llm import linededup, neardup, wordhash
 from hopgraph.operators.components import star_components
+from hopgraph.plans.checks import plan_text
 from tests.llm.helpers import SCHEMA, clashing, empty, hard, hard_rows, prose
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -169,3 +170,20 @@ def test_kept_runs_meet_in_every_shared_run():
         mine, yours, both = (rng.integers(0, 2**64, int(n), dtype=np.uint64) for n in (*rng.integers(0, 90, 2), 50))
         keys = [{tuple(h) for h in linededup.kept_runs(np.concatenate([side, both, side[::-1]]), 40, 11)[1].tolist()} for side in (mine, yours)]
         assert keys[0] & keys[1]
+
+
+def test_shared_profiles_deal_their_shingles_once(spark):
+    """Counts by part of the hash range, and one exchange of shingles, not one for counting and one for the join."""
+    held = {1: [1, 2, -5], 2: [2, -5, 9], 3: [70], 4: [2]}
+    sets = spark.createDataFrame([(k, np.array(v, np.int64).tobytes()) for k, v in held.items()], "node long, shingles binary")
+    small = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # as for many shingles
+    try:
+        found = neardup._shared_profiles(sets, spark.createDataFrame([(1,), (2,), (3,)], "node long"))
+        found.collect()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", small)
+    assert {r.node: (r.s0, r.s15) for r in found.collect()} == {1: (1, 1), 2: (1, 1)}
+    ran = plan_text(found).split("Initial Plan")[0].split("\n")
+    dealt = [line for line in ran if "Exchange hashpartitioning(shingle" in line and "ReusedExchange" not in line]
+    assert len(dealt) == 1, ran
