@@ -8,7 +8,7 @@ from pyspark.sql.window import Window
 
 from hopgraph.model import NO_LIMIT, PropertyGraph
 from hopgraph.operators import bits, held
-from hopgraph.operators.ingest import degrees, normalize
+from hopgraph.operators.ingest import degrees, normalize, reindex
 from hopgraph.operators.layout import by_source
 from hopgraph.session import discard, stage
 
@@ -44,14 +44,23 @@ def clustering(graph: PropertyGraph) -> DataFrame:
     return closed.select("v", F.when(F.col("d") > 1, 2 * F.coalesce("n", F.lit(0)) / (F.col("d") * (F.col("d") - 1))).otherwise(F.lit(0.0)).alias("coefficient"))
 
 
-def hop_plot(graph: PropertyGraph, sources: DataFrame) -> DataFrame:
+def _all_sources(graph: PropertyGraph) -> DataFrame:
+    return reindex(graph.vertex_ids().withColumnRenamed("id", "ext_id")).select(F.col("id").alias("tid"), F.col("ext_id").alias("v"))
+
+
+def hop_plot(graph: PropertyGraph, sources: DataFrame | None = None) -> DataFrame:
     """(depth, n_pairs, cum_share): pairs by distance, from bit counts alone; pairs at distance 0 included.
 
-    sources (tid, v) are all vertices, tid dense from 0, or a sample of them. Pairs number the square of the vertices, so
-    where tasks can hold the edges, searches stay within a task and only counts leave it.
+    sources (tid, v) are a sample of the vertices, tid dense from 0; without them, all vertices. Pairs number the square of
+    the vertices, so where tasks can hold the edges, searches stay within a task and only counts leave it.
     """
+    if sources is None and graph.vertices is not None:
+        sources = _all_sources(graph)
     found = held.level_totals(graph, sources)
-    per = stage(bits.totals(bits.khop_bits(graph, sources, NO_LIMIT)) if found is None else found, "plot")
+    if found is None:
+        sources = _all_sources(graph) if sources is None else sources
+        found = bits.totals(bits.khop_bits(by_source(graph), sources, NO_LIMIT))
+    per = stage(found, "plot")
     whole = Window.orderBy("depth")  # a row a level
     total = F.sum("n").over(Window.partitionBy())
     return per.select("depth", F.col("n").alias("n_pairs"), (F.sum("n").over(whole) / total).alias("cum_share"))

@@ -1,3 +1,4 @@
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -167,3 +168,34 @@ def test_effective_diameter_of_held_searches(spark, knotty, monkeypatch):
     found = analytics.effective_diameter(analytics.hop_plot(knotty, asked)).collect()
     monkeypatch.setattr(held, "HELD_EDGES", 10)
     assert found == analytics.effective_diameter(analytics.hop_plot(knotty, asked)).collect() and found[0].diameter > 3
+
+
+def test_vertices_with_one_way_out_hang_on_others(spark, monkeypatch):
+    """All vertices as sources: long chains, circles with and without a way out, loops, and hubs, by kinds large and small."""
+    chains = [(i, i + 1) for i in range(0, 40)] + [(40, 3), (40, 60), (100, 101), (101, 102), (102, 100), (103, 100), (7, 7), (104, 104)]
+    stars = [(200 + i, 60 + i % 5) for i in range(80)] + [(60 + i, 61 + i * 2) for i in range(5)] + [(60, 0), (61, 0), (61, 200), (60, 300)]
+    g = PropertyGraph(spark.createDataFrame(chains + stars, "src long, dst long"))
+    plots = []
+    for least, led, task in ((1, 4, 7), (4, 2, 1000), (1000, 4, 64)):
+        for name, x in (("LEAST_SPARED", least), ("MOST_LED", led), ("TASK_TRAVERSALS", task), ("BLOCK_ROWS", 32)):
+            monkeypatch.setattr(held, name, x)
+        plots.append(rows(held.level_totals(g), "depth", "n"))
+    found = analytics.effective_diameter(analytics.hop_plot(g)).collect()
+    monkeypatch.setattr(held, "HELD_EDGES", 10)
+    assert held.level_totals(g) is None
+    by_levels = analytics.hop_plot(g)
+    assert plots == [rows(by_levels, "depth", "n_pairs")] * 3
+    assert found == analytics.effective_diameter(by_levels).collect() and found[0].diameter > 40
+
+
+def test_searches_of_near_sources_touch_the_blocks_about_their_frontier(monkeypatch):
+    """A ring of 2**14 vertices, each with edges to the next two: a level pulls for a block or two, not for all 512."""
+    n = 1 << 14
+    at = np.arange(n)
+    monkeypatch.setattr(held, "BLOCK_ROWS", 32)
+    src, dst = np.concatenate([at, at]), np.concatenate([(at + 1) % n, (at + 2) % n])
+    order = np.lexsort((src, dst))
+    p, pulled = held.pulls(held.Held(at, src[order], dst[order], None)), []
+    monkeypatch.setattr(held.np, "take", lambda *a, take=np.take, **b: pulled.append(1) or take(*a, **b))
+    found = [n for _, n, _ in held._search(p, p.rows[:64], np.arange(64), 64, 100)]
+    assert found == [128] * 100 and len(pulled) < 100 * 2 * 10
